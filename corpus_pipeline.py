@@ -11,7 +11,7 @@ from ctxseek import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm import bpe, decontaminate, secrets, simhash, toxicity
+from ctxseek.llm import bpe, decontaminate, secretscan, simhash, toxicity
 from ctxseek.llm.common import materialise, read
 
 #: SQL has no form of these stages; tests hold the pipeline against a plain version.
@@ -36,8 +36,8 @@ def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, with every secret replaced by a mark and the character count of the new text."""
-    ledger = materialise(secrets.update(docs), "secrets")
-    clean = secrets.redact(docs, ledger)
+    ledger = materialise(secretscan.update(docs), "secrets")
+    clean = secretscan.redact(docs, ledger)
     return clean.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
 
 

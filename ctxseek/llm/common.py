@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+import zipfile
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
@@ -22,6 +24,23 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def ship_code(spark: SparkSession) -> None:
+    """Send this package's modules to the executors once, so that they need no installed copy."""
+    context = spark.sparkContext
+    if getattr(context, "_ctxseek_shipped", False):
+        return
+    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    path = os.path.join(os.path.realpath(tempfile.mkdtemp(prefix="ctxseek-")), "ctxseek_code.zip")
+    with zipfile.ZipFile(path, "w") as z:
+        for folder, _, names in os.walk(top):
+            for name in names:
+                if name.endswith(".py"):
+                    full = os.path.join(folder, name)
+                    z.write(full, os.path.join("ctxseek", os.path.relpath(full, top)))
+    context.addPyFile(path)
+    context._ctxseek_shipped = True
+
+
 def stream_rows(
     df: DataFrame, columns: list, make: Callable[[], Callable[..., Iterable[tuple] | None]], schema: str | T.StructType
 ) -> DataFrame:
@@ -36,6 +55,7 @@ def stream_rows(
     spark = df.sparkSession
     if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > ROWS_PER_BATCH:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ROWS_PER_BATCH))
+    ship_code(spark)
     struct = schema if isinstance(schema, T.StructType) else T._parse_datatype_string(schema)
     arrow = to_arrow_schema(struct)
 

@@ -7,9 +7,11 @@ from importlib import import_module
 #: Query name to module; each module has a function ``query(spark, sf_dir)``.
 MODULES = {
     "op1_bpe_round_trip": "bpe",
-    "op2_secret_ledger": "secrets",
+    "op2_secret_ledger": "secretscan",
     "op5_benchmark_leaks": "decontaminate",
+    "op6_quality_llr": "quality",
     "op7_toxicity_weak": "toxicity",
+    "op8_main_text": "maintext",
     "op10_simhash_balls": "simhash",
 }
 

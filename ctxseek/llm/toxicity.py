@@ -31,6 +31,8 @@ from ctxseek.llm.common import read, stream_rows
 FIT_ROWS = 6000
 #: Hashed features, and lengths of word beginnings that are features.
 BUCKETS, BEGINNINGS = 1 << 18, (4, 5, 6, 7, 8)
+#: Features that the classifier keeps, those with the strongest odds first.
+FEATURES = 3000
 #: Words that insult.
 LEXICON = (
     "idiot", "stupid", "moron", "loser", "trash", "scum", "pathetic", "worthless", "disgusting", "clown",
@@ -126,7 +128,7 @@ def label_model(votes: np.ndarray, gold: np.ndarray, rounds: int = 25) -> tuple[
     return post, share
 
 
-def train(rows_: np.ndarray, cols: np.ndarray, vals: np.ndarray, n: int, m: int, target: np.ndarray, l2: float = 2e-4, steps: int = 150) -> tuple[np.ndarray, float]:
+def train(rows_: np.ndarray, cols: np.ndarray, vals: np.ndarray, n: int, m: int, target: np.ndarray, l2: float = 2e-3, steps: int = 150) -> tuple[np.ndarray, float]:
     """Logistic regression on soft targets by accelerated gradient steps over a sparse matrix."""
     w, b = np.zeros(m), float(np.log(max(target.mean(), 1e-3) / max(1 - target.mean(), 1e-3)))
     mw, vw, mb, vb = np.zeros(m), np.zeros(m), 0.0, 0.0
@@ -186,7 +188,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Model:
     mined = sorted((f for f, x in odds.items() if f and x >= math.log(MIN_ODDS)), key=lambda f: (-odds[f] * math.sqrt(seen[f][1]), f))[:MINED]
     voters = {f: i for i, f in enumerate(dict.fromkeys([*LEXICON, *mined, "p:shouting", "p:marks", "p:repeated_insult"]))}
     votes = np.zeros((len(got), len(voters)))
-    used = {f: i for i, f in enumerate(sorted((f for f in odds if f), key=lambda f: (-abs(odds[f]) * math.sqrt(sum(seen[f])), f))[:30000])}
+    used = {f: i for i, f in enumerate(sorted((f for f in odds if f), key=lambda f: (-abs(odds[f]) * math.sqrt(sum(seen[f])), f))[:FEATURES])}
     ri, ci, va = [], [], []
     for i, r in enumerate(got):
         for line in r["features"].split("\n"):
