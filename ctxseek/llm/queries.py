@@ -8,10 +8,13 @@ from importlib import import_module
 MODULES = {
     "op1_bpe_round_trip": "bpe",
     "op2_secret_ledger": "secretscan",
+    "op3_url_filter": "urls",
+    "op4_license_diagonals": "licenses",
     "op5_benchmark_leaks": "decontaminate",
     "op6_quality_llr": "quality",
     "op7_toxicity_weak": "toxicity",
     "op8_main_text": "maintext",
+    "op9_pii_weak": "pii",
     "op10_simhash_balls": "simhash",
 }
 
