@@ -179,7 +179,23 @@ def ek_local(ctx: Engine, q: Query, lossy: bool = False, where: DataFrame | None
     return _barred(ctx, q, _finish(out, q))
 
 
-PLANS = ("page_scan", "document_keyed", "document_packed", "term_broadcast", "entity_keyed", "auto")
+def ek_packed(ctx: Engine, q: Query) -> DataFrame:
+    """Matches from packed context lists: one row for each word and mention, positions tested inside arrays."""
+    half = ctx.contexts.get(q.etype, index.HALF_WINDOW)
+    if not check_reach(q, half):
+        raise ReachError(f"the pattern reaches beyond {half} words, or there is no word")
+    out = None
+    for i, t in enumerate(q.terms):
+        one = ctx.context_list(q.etype, t, q.min_conf).groupBy("entity", "doc", "epos").agg(F.sort_array(F.collect_list("pos")).alias(f"a{i}"), F.max("conf").alias("conf"))
+        out = one if out is None else out.join(one.drop("conf"), ["entity", "doc", "epos"])
+    for i in range(len(q.terms)):
+        out = out.withColumn(f"p{i}", F.explode(F.filter(f"a{i}", _near_in_array(q, i)))).drop(f"a{i}")
+        for j in range(i):
+            out = out.where(_pairwise(q, j, i))
+    return _barred(ctx, q, _finish(out, q))
+
+
+PLANS = ("page_scan", "document_keyed", "document_packed", "term_broadcast", "entity_keyed", "entity_packed", "auto")
 
 
 @dataclass(frozen=True)
@@ -204,7 +220,7 @@ def choose(ctx: Engine, q: Query) -> Choice:
 def matches(ctx: Engine, q: Query, plan: str = "auto", **options) -> DataFrame:
     if plan == "auto":
         plan = choose(ctx, q).plan
-    run = {"page_scan": ps_matches, "document_keyed": dk_local, "document_packed": dk_packed, "term_broadcast": tb_matches, "entity_keyed": ek_local}
+    run = {"page_scan": ps_matches, "document_keyed": dk_local, "document_packed": dk_packed, "term_broadcast": tb_matches, "entity_keyed": ek_local, "entity_packed": ek_packed}
     if plan not in run:
         raise ValueError(f"unknown plan {plan!r}")
     return run[plan](ctx, q, **options)
