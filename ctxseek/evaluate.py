@@ -59,7 +59,8 @@ def keyword_selectivity(ctx: Engine, etypes: tuple[str, ...], terms: tuple[str,
 
 def known_item_eval(queries: DataFrame, answers: DataFrame, k: int = 5) -> DataFrame:
     """(n, found, hit_at_k, mrr): how well known answers are ranked; answers are (qid, entity, rank)."""
-    own = queries.join(answers, (queries["qid"] == answers["qid"]) & (queries["truth"] == answers["entity"]), "left").select(queries["qid"], "rank")
+    known = queries.select(F.col("qid").alias("_q"), F.col("truth").alias("_t"))
+    own = known.join(answers, (F.col("_q") == F.col("qid")) & (F.col("_t") == F.col("entity")), "left").select("rank")
     return own.agg(
         F.count("*").alias("n"), F.count("rank").alias("found"), F.count_if(F.col("rank") <= k).alias("hit_at_k"),
         F.round(F.avg(F.coalesce(1 / F.col("rank"), F.lit(0.0))), 6).alias("mrr"),
