@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 
 from ctxseek.functions.pattern import Query
 from ctxseek.functions.scoring import fold
-from ctxseek.operators.ranking import page_search, rank
+from ctxseek.operators.ranking import page_search, positions, rank
 from ctxseek.plans.engine import Engine
 from ctxseek.plans.search import dk_local
 
@@ -17,9 +17,8 @@ def topk_curve(ctx: Engine, q: Query, percents: tuple[int, ...] = (10, 20, 40, 6
     """(percent, overlap): the share of the full top answers that remains if only so many percent of the
     pages found, best first, are read."""
     found = page_search(ctx, q.terms)
-    order = [F.desc("score"), F.asc("doc")]
-    # pages in rank order: the position is exact, and the window runs over the pages found only
-    ranked = found.withColumn("_r", F.row_number().over(Window.orderBy(*order))).withColumn("_n", F.count("*").over(Window.partitionBy()))
+    total = found.agg(F.count("*").alias("_n"))
+    ranked = positions(found).withColumnRenamed("position", "_r").crossJoin(F.broadcast(total))  # one row
     cuts = ctx.spark.range(1).select(F.explode(F.array(*(F.lit(p) for p in percents))).alias("percent"))
     kept = ranked.join(F.broadcast(cuts), F.col("_r") <= F.ceil(F.col("_n") * F.col("percent") / 100)).select("percent", "doc")
     hits = dk_local(ctx, q).join(kept, "doc")

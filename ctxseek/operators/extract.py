@@ -6,6 +6,7 @@ document store with its mentions is made without any shuffle.
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -47,14 +48,17 @@ BROADCAST_ROWS = 1_000_000
 def with_mentions(store: DataFrame, rules=RULES, words: dict[str, tuple[str, ...]] | None = None) -> DataFrame:
     """The store with ``mentions``, array<struct<etype, pos, entity, conf>>, by rules and small word lists."""
     words = {"insult": INSULTS} if words is None else words
-    one = lambda etype, t, i: F.struct(F.lit(etype).alias("etype"), i.alias("pos"), t.alias("entity"), F.lit(1.0).alias("conf"))
+    one = lambda etype, x: F.struct(F.lit(etype).alias("etype"), x["i"].alias("pos"), x["t"].alias("entity"), F.lit(1.0).alias("conf"))
+    # one pattern finds the few tokens that have a type at all; only those are asked for each type
+    any_type = "|".join([f"(?:{r.pattern})" for r in rules] + [f"^(?:{'|'.join(re.escape(w) for w in ws)})$" for ws in words.values()])
+    hits = F.filter(F.transform("tokens", lambda t, i: F.struct(t.alias("t"), i.alias("i"))), lambda x: x["t"].rlike(any_type))
 
-    def found(t, i):
-        hits = [F.when(t.rlike(r.pattern), one(r.etype, t, i)) for r in rules]
-        hits += [F.when(t.isin(*w), one(e, t, i)) for e, w in words.items()]
-        return F.array_compact(F.array(*hits))
+    def found(x):
+        kinds = [F.when(x["t"].rlike(r.pattern), one(r.etype, x)) for r in rules]
+        kinds += [F.when(x["t"].isin(*w), one(e, x)) for e, w in words.items()]
+        return F.array_compact(F.array(*kinds))
 
-    return store.withColumn("mentions", F.flatten(F.transform("tokens", found)))
+    return store.withColumn("mentions", F.flatten(F.transform(hits, found)))
 
 
 def extract_rules(tokens: DataFrame, rules=RULES) -> DataFrame:

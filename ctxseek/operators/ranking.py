@@ -55,11 +55,23 @@ def page_search(ctx, terms: tuple[str, ...], scorer: str = "tf", k1: float = 1.2
     return rows.groupBy("doc").agg(F.count("*").alias("_w"), score.alias("score")).where(F.col("_w") == len(names)).select("doc", "score")
 
 
+def positions(found: DataFrame, key: str = "doc") -> DataFrame:
+    """The rows with ``position``, from 1, by score downwards and then by key.
+
+    Counts of distinct scores give every score's first position; only rows of equal score are sorted
+    together, so no task gets all rows.
+    """
+    per = found.groupBy("score").agg(F.count("*").alias("_n"))
+    above = F.sum("_n").over(Window.orderBy(F.desc("score")).rowsBetween(Window.unboundedPreceding, -1))
+    starts = per.select("score", F.coalesce(above, F.lit(0)).alias("_above"))  # a row for each score
+    within = F.row_number().over(Window.partitionBy("score").orderBy(key))
+    return found.join(starts, "score").withColumn("position", F.col("_above") + within).drop("_above")
+
+
 def best_pages(ctx, terms: tuple[str, ...], top_k: int | None = None, top_percent: int | None = None, scorer: str = "tf") -> DataFrame:
     """(doc): the best pages of a page search, a number of them or a share of those found."""
     found = page_search(ctx, terms, scorer)
-    order = [F.desc("score"), F.asc("doc")]
     if top_k is not None:
-        return found.orderBy(*order).limit(top_k).select("doc")
+        return found.orderBy(F.desc("score"), F.asc("doc")).limit(top_k).select("doc")
     n = found.count()
-    return found.orderBy(*order).limit(-(-n * (top_percent or 100) // 100)).select("doc")
+    return positions(found).where(F.col("position") <= -(-n * (top_percent or 100) // 100)).select("doc")

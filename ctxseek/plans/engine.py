@@ -69,19 +69,26 @@ class Engine:
         rows = self._tokens.where(F.col("term").isin(*terms)).groupBy("term").count().collect() if terms else []
         return {t: 0 for t in terms} | {r["term"]: r["count"] for r in rows}
 
-    def save(self, prefix: str, contexts: dict[str, int] | None = None, nodes: int | None = None) -> Engine:
-        """Write all lists as bucketed tables named by the prefix, and return an engine over them."""
+    def save(self, prefix: str, contexts: dict[str, int] | None = None, nodes: int | None = None, dealt: bool = False) -> Engine:
+        """Write all lists as bucketed tables named by the prefix, and return an engine over them.
+
+        dealt: the store's documents are already dealt out over as many partitions by their id.
+        """
         p = nodes or self.nodes
         kinds = contexts if contexts is not None else self.contexts
-        tables.write_doc_partitioned(self._tokens, f"{prefix}_terms", p)
-        tables.write_doc_partitioned(self._mentions, f"{prefix}_types", p, ("etype", "doc", "pos"))
-        if self.store is not None:
-            tables.write_doc_partitioned(self.store.select("doc", "tokens", "mentions"), f"{prefix}_store", p, ("doc",))
+        store, tokens, mentions = self.store, self._tokens, self._mentions
+        if store is not None:
+            # texts are cut into tokens once; all lists are made from the stored arrays, bucket by bucket
+            tables.write_doc_partitioned(store.select("doc", "tokens", "mentions"), f"{prefix}_store", p, ("doc",), dealt)
+            store = self.spark.table(f"{prefix}_store")
+            tokens, mentions = index.build_term_postings(store), index.build_type_postings(store)
+        tables.write_doc_partitioned(tokens, f"{prefix}_terms", p, dealt=store is not None)
+        tables.write_doc_partitioned(mentions, f"{prefix}_types", p, ("etype", "doc", "pos"), dealt=store is not None)
         if kinds:
             built = None
             for half in sorted(set(kinds.values())):
                 names = [e for e, h in kinds.items() if h == half]
-                part = index.build_context_postings(self.store, names, half) if self.store is not None else context_join(self._tokens, self._mentions.where(F.col("etype").isin(*names)), half)
+                part = index.build_context_postings(store, names, half) if store is not None else context_join(tokens, mentions.where(F.col("etype").isin(*names)), half)
                 built = part if built is None else built.unionByName(part)
             tables.write_entity_partitioned(built, f"{prefix}_contexts", p)
         return Engine.open(self.spark, prefix, kinds, p, self.store is not None)
@@ -118,8 +125,8 @@ def context_join(tokens: DataFrame, mentions: DataFrame, half: int) -> DataFrame
     return t.join(m, on).select("etype", "term", "doc", "epos", "entity", "pos", "conf")
 
 
-def documents_engine(spark: SparkSession, sf_dir: str, contexts: dict[str, int] | None = None) -> Engine:
+def documents_engine(spark: SparkSession, sf_dir: str, contexts: dict[str, int] | None = None, deal: int | None = None) -> Engine:
     """An engine over ``documents`` with the rule and small dictionary types."""
     from ctxseek.operators.extract import with_mentions
 
-    return Engine(with_mentions(corpus.from_documents(spark, sf_dir)), contexts=contexts)
+    return Engine(with_mentions(corpus.from_documents(spark, sf_dir, deal)), contexts=contexts)

@@ -33,8 +33,10 @@ def from_text(df: DataFrame, key: str = "doc_id", text: str = "text", keep: tupl
     return df.select(F.col(key).cast("bigint").alias("doc"), token_array(F.col(text)).alias("tokens"), *keep)
 
 
-def from_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return from_text(load(spark, sf_dir, "documents"), keep=("lang", "source"))
+def from_documents(spark: SparkSession, sf_dir: str, deal: int | None = None) -> DataFrame:
+    """deal: texts are dealt out by document before they are cut, so that buckets of lists need no second shuffle."""
+    docs = load(spark, sf_dir, "documents").select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", "lang", "source")
+    return from_text(docs.repartition(deal, "doc_id") if deal else docs, keep=("lang", "source"))
 
 
 def from_pages(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+#: Bytes of a row group of a list: small enough that the statistics of a sorted list skip most of it.
+ROW_GROUP = 16 << 20
 #: Fixed value: the formats that ``read_any`` and ``write_any`` know.
 FORMATS = ("parquet", "orc", "json", "csv", "text")
 
@@ -28,14 +30,17 @@ def write_partitioned(df: DataFrame, path: str, columns: list[str], mode: str =
     df.write.partitionBy(*columns).mode(mode).parquet(path)
 
 
-def write_doc_partitioned(df: DataFrame, table: str, p: int, order=("term", "doc", "pos")) -> None:
-    """Buckets by document: exactly one file for each, in list order."""
-    df.repartition(p, "doc").write.bucketBy(p, "doc").sortBy(*order).mode("overwrite").saveAsTable(table)
+def write_doc_partitioned(df: DataFrame, table: str, p: int, order=("term", "doc", "pos"), dealt: bool = False) -> None:
+    """Buckets by document: exactly one file for each, in list order.
+
+    dealt: the frame comes from a table with the same buckets and is not dealt out again.
+    """
+    (df if dealt else df.repartition(p, "doc")).write.option("parquet.block.size", ROW_GROUP).bucketBy(p, "doc").sortBy(*order).mode("overwrite").saveAsTable(table)
 
 
 def write_entity_partitioned(df: DataFrame, table: str, p: int, order=("etype", "term", "doc", "epos", "pos")) -> None:
     """Buckets by thing: a thing's postings share a bucket, so joins and folds need no exchange."""
-    df.repartition(p, "entity").write.bucketBy(p, "entity").sortBy(*order).mode("overwrite").saveAsTable(table)
+    df.repartition(p, "entity").write.option("parquet.block.size", ROW_GROUP).bucketBy(p, "entity").sortBy(*order).mode("overwrite").saveAsTable(table)
 
 
 CATALOG = T.StructType(
