@@ -224,16 +224,16 @@ add("j5_shuffle_hash", _J14)(
 add("a1_salted_fold", f"{T}, hit AS ({ref.match_sql(Q)}) SELECT entity, CAST(sum(mscore) AS BIGINT) AS score FROM hit GROUP BY entity")(lambda s, d: relational.salted_fold(plans.dk_local(_docs(s, d), Q), "entity", F.sum("mscore")))
 add("a4_distinct", f"{T} SELECT etype, count(DISTINCT entity) AS entities, count(DISTINCT doc) AS docs FROM men GROUP BY etype")(
     lambda s, d: _docs(s, d).type_postings().groupBy("etype").agg(F.countDistinct("entity").alias("entities"), F.countDistinct("doc").alias("docs")))
-_LEN = [F.count("*").alias("n"), F.sum("n_chars").alias("chars")]
-add("a5_rollup", "SELECT lang, source, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars, grouping_id(lang, source) AS gid FROM documents GROUP BY ROLLUP (lang, source)")(lambda s, d: relational.grouping(load(s, d, "documents"), "rollup", ["lang", "source"], _LEN))
-add("a5_cube", "SELECT lang, source, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars, grouping_id(lang, source) AS gid FROM documents GROUP BY CUBE (lang, source)")(lambda s, d: relational.grouping(load(s, d, "documents"), "cube", ["lang", "source"], _LEN))
+_LEN = lambda: [F.count("*").alias("n"), F.sum("n_chars").alias("chars")]
+add("a5_rollup", "SELECT lang, source, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars, grouping_id(lang, source) AS gid FROM documents GROUP BY ROLLUP (lang, source)")(lambda s, d: relational.grouping(load(s, d, "documents"), "rollup", ["lang", "source"], _LEN()))
+add("a5_cube", "SELECT lang, source, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars, grouping_id(lang, source) AS gid FROM documents GROUP BY CUBE (lang, source)")(lambda s, d: relational.grouping(load(s, d, "documents"), "cube", ["lang", "source"], _LEN()))
 add("a7_statistics", "SELECT lang, round(median(n_chars), 6) AS med, round(stddev_samp(n_chars), 4) AS sd, round(avg(n_chars), 6) AS mean FROM documents GROUP BY lang")(
     lambda s, d: load(s, d, "documents").groupBy("lang").agg(F.round(F.percentile("n_chars", F.lit(0.5)), 6).alias("med"), F.round(F.stddev_samp("n_chars"), 4).alias("sd"), F.round(F.avg("n_chars"), 6).alias("mean")))
 add("a8_conditional", "SELECT event_type, count(*) FILTER (value > 50) AS high, arg_max(event_id, (ts, event_id)) AS latest FROM events GROUP BY event_type")(
     lambda s, d: load(s, d, "events").groupBy("event_type").agg(F.count_if(F.col("value") > 50).alias("high"), F.max_by("event_id", F.struct("ts", "event_id")).alias("latest")))
-_W = Window.partitionBy("o_orderpriority").orderBy("o_orderdate", "o_orderkey")
+_W = lambda: Window.partitionBy("o_orderpriority").orderBy("o_orderdate", "o_orderkey")
 add("w1_ranks", "SELECT o_orderkey, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER w AS nt FROM orders WINDOW w AS (PARTITION BY o_orderpriority ORDER BY o_orderdate, o_orderkey)")(
-    lambda s, d: load(s, d, "orders").select("o_orderkey", *(f.over(_W).cast("bigint").alias(a) for f, a in ((F.row_number(), "rn"), (F.rank(), "rk"), (F.dense_rank(), "dr"), (F.ntile(4), "nt")))))
+    lambda s, d: load(s, d, "orders").select("o_orderkey", *(f.over(_W()).cast("bigint").alias(a) for f, a in ((F.row_number(), "rn"), (F.rank(), "rk"), (F.dense_rank(), "dr"), (F.ntile(4), "nt")))))
 add("w2_lead_lag", "SELECT event_id, lag(event_type) OVER w AS before, lead(event_type) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")(
     lambda s, d: load(s, d, "events").select("event_id", F.lag("event_type").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("before"), F.lead("event_type").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("after")))
 add("w4_sliding_rows", f"{T} SELECT doc, pos, count(*) OVER (PARTITION BY doc ORDER BY pos ROWS BETWEEN 3 PRECEDING AND 3 FOLLOWING) AS near FROM men WHERE etype = 'suffixadv'")(
