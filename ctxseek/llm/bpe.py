@@ -22,7 +22,7 @@ import tiktoken
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import read, stream_rows
+from ctxseek.llm.common import read, stream_rows, type_of
 
 #: Characters of text that one call of the encoder gets, give or take the way to the next safe boundary.
 PIECE_CHARS = 1 << 16
@@ -71,7 +71,7 @@ class Codec:
             enc = load()
             return lambda k, t: [(k, encode_text(enc, t))]
 
-        return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {docs.schema[key].dataType.simpleString()}, ids binary")
+        return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, ids binary")
 
     def decode(self, encoded: DataFrame, key: str = "doc_id", ids: str = "ids") -> DataFrame:
         """(key, decoded): the raw bytes of packed ids."""
@@ -81,7 +81,7 @@ class Codec:
             enc = load()
             return lambda k, packed: [(k, decode_ids(enc, packed))]
 
-        return stream_rows(encoded, [F.col(key), F.col(ids)], make, f"{key} {encoded.schema[key].dataType.simpleString()}, decoded binary")
+        return stream_rows(encoded, [F.col(key), F.col(ids)], make, f"{key} {type_of(encoded, key)}, decoded binary")
 
     def encode_checked(self, docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
         """(key, n_tokens, ids, exact): ids as array<bigint>, and whether they decode to the text's bytes."""
@@ -97,7 +97,7 @@ class Codec:
 
             return step
 
-        return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {docs.schema[key].dataType.simpleString()}, n_tokens bigint, ids array<bigint>, exact boolean")
+        return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, n_tokens bigint, ids array<bigint>, exact boolean")
 
     def round_trip(self, docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
         """(key, ids, decoded) in one pass over the texts."""
@@ -112,7 +112,7 @@ class Codec:
 
             return step
 
-        return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {docs.schema[key].dataType.simpleString()}, ids binary, decoded binary")
+        return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, ids binary, decoded binary")
 
 
 def encode_text(enc: tiktoken.Encoding, text: str | None) -> bytes:

@@ -87,6 +87,23 @@ def stream_rows(
     return df.select(*columns).mapInArrow(run, struct)
 
 
+def whole_rows(df: DataFrame) -> list:
+    """All columns of a frame by name, whatever characters the names hold."""
+    return [F.col(f"`{c.replace('`', '``')}`") for c in df.columns]
+
+
+def own_name(df: DataFrame, label: str) -> str:
+    """A column name that the frame doesn't have."""
+    name = f"_{label}"
+    while name in df.columns:
+        name = f"_{name}"
+    return name
+
+
+def type_of(df: DataFrame, column: str) -> str:
+    return df.schema[column].dataType.simpleString()
+
+
 def scratch_root(spark: SparkSession) -> str:
     """The shared folder that the cluster names; a temporary one only where none is named."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
@@ -111,7 +128,7 @@ def forget(df: DataFrame) -> None:
     if path:
         jvm = df.sparkSession._jvm
         target = jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(df.sparkSession._jsc.hadoopConfiguration() if hasattr(df.sparkSession, "_jsc") else df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+        target.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
 def ascii_lower(column):

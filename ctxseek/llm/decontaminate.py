@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import read, stream_rows
+from ctxseek.llm.common import read, stream_rows, type_of, whole_rows
 
 #: ASCII letters, digits and everything beyond ASCII make words; all else parts them.
 _PARTING = bytes(b if chr(b).isalnum() or b >= 128 else 32 for b in range(256))
@@ -194,7 +194,7 @@ def item_blocks(items: DataFrame, key: str, text: str, limit: int = INDEX_CHARS)
 
 def leaks(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", limit: int = INDEX_CHARS) -> DataFrame:
     """(key, item, score, question_overlap, answer_overlap, first_word) for every leaked item of every document."""
-    schema = f"{key} bigint, {item} bigint, score double, question_overlap double, answer_overlap double, first_word bigint"
+    schema = f"{key} {type_of(docs, key)}, {item} {type_of(items, item)}, score double, question_overlap double, answer_overlap double, first_word bigint"
     out = None
     for rows, df, n in item_blocks(items, item, item_text, limit):
         shipped = docs.sparkSession.sparkContext.broadcast((rows, df, n))
@@ -219,7 +219,7 @@ def clean(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "t
             index, at = Index(*shipped.value), columns.index(text)
             return lambda *row: [] if index.matches(row[at]) else [row]
 
-        out = stream_rows(out, [F.col(c) for c in columns], make, docs.schema)
+        out = stream_rows(out, whole_rows(docs), make, docs.schema)
     return out
 
 

@@ -20,7 +20,7 @@ import re
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import read, stream_rows
+from ctxseek.llm.common import read, stream_rows, type_of
 
 #: Words from which a block is long, stop-word shares of good and near-good blocks, share of linked characters.
 LONG_WORDS, STOP_HIGH, STOP_LOW, LINK_SHARE = 20, 0.25, 0.12, 0.5
@@ -197,7 +197,7 @@ def extract(pages: DataFrame, key: str = "page_id", html: str = "html") -> DataF
     def make():
         return lambda k, u, h: [(k, u, main_text(h))]
 
-    return stream_rows(pages, [F.col(key), F.col("url"), F.col(html)], make, f"{key} {pages.schema[key].dataType.simpleString()}, url string, text string")
+    return stream_rows(pages, [F.col(key), F.col("url"), F.col(html)], make, f"{key} {type_of(pages, key)}, url string, text string")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import read, stream_rows
+from ctxseek.llm.common import read, stream_rows, type_of
 
 #: Buckets of the hashed n-grams, and labelled rows used for target and threshold at most.
 BUCKETS, FIT_ROWS = 1 << 14, 6000
@@ -182,7 +182,7 @@ def judge(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text"
 
         return step
 
-    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {docs.schema[key].dataType.simpleString()}, {SCHEMA}")
+    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, {SCHEMA}")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -18,7 +18,7 @@ from collections import Counter
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import materialise, read, stream_rows
+from ctxseek.llm.common import materialise, own_name, read, stream_rows
 
 #: The three base rules.
 ASSIGN = r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -141,10 +141,11 @@ def findings_by_path(docs: DataFrame, ledger: DataFrame, key: str = "doc_id", te
 
 def redact(docs: DataFrame, ledger: DataFrame, text: str = "text", mark: str = "[SECRET]") -> DataFrame:
     """The documents, every span of a finding replaced by a mark; all other columns stay."""
-    hits = ledger.where((F.col("rule_version") == RULE_VERSION) & (F.col("spans") != "")).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
-    joined_ = docs.withColumn("_b", F.sha2(F.coalesce(F.col(text), F.lit("")), 256)).join(hits, F.col("_b") == F.col("_blob"), "left")
+    blob, own, spans = own_name(docs, "blob"), own_name(docs, "own"), own_name(docs, "spans")
+    hits = ledger.where((F.col("rule_version") == RULE_VERSION) & (F.col("spans") != "")).select(F.col("blob").alias(blob), F.col("spans").alias(spans))
+    joined_ = docs.withColumn(own, F.sha2(F.coalesce(F.col(text), F.lit("")), 256)).join(hits, F.col(own) == F.col(blob), "left")
     cut = F.aggregate(
-        F.array_sort(F.transform(F.split("_spans", ","), lambda s: F.struct(F.split(s, ":")[1].cast("int").alias("a"), F.split(s, ":")[2].cast("int").alias("b")))),
+        F.array_sort(F.transform(F.split(spans, ","), lambda s: F.struct(F.split(s, ":")[1].cast("int").alias("a"), F.split(s, ":")[2].cast("int").alias("b")))),
         F.struct(F.lit("").alias("out"), F.lit(0).alias("at")),
         lambda acc, s: F.when(
             s["a"] >= acc["at"],
@@ -152,7 +153,7 @@ def redact(docs: DataFrame, ledger: DataFrame, text: str = "text", mark: str = "
         ).otherwise(F.struct(acc["out"].alias("out"), F.greatest(acc["at"], s["b"]).alias("at"))),
         lambda acc: F.concat(acc["out"], F.substring(F.col(text), acc["at"] + 1, F.length(F.col(text)))),
     )
-    return joined_.withColumn(text, F.when(F.col("_spans").isNotNull(), cut).otherwise(F.col(text))).drop("_b", "_blob", "_spans")
+    return joined_.withColumn(text, F.when(F.col(spans).isNotNull(), cut).otherwise(F.col(text))).drop(own, blob, spans)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

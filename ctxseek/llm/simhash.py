@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ctxseek.llm.common import forget, materialise, read, stream_rows
+from ctxseek.llm.common import forget, materialise, own_name, read, stream_rows, whole_rows, type_of
 
 SEED = 42
 #: Words in a shingle and bits that linked fingerprints may differ in.
@@ -59,7 +59,7 @@ def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", size:
 
         return step
 
-    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {docs.schema[key].dataType.simpleString()}, fp bigint")
+    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, fp bigint")
 
 
 def _masks(bits: int) -> list[int]:
@@ -129,11 +129,12 @@ def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     Repeated rows count as copies, so one of them stays.
     """
     found = near_duplicates(docs, key, text)
-    stay = found.where(F.col(key).eqNullSafe(F.col("component_id"))).select(F.col(key).alias("_key")).distinct()
-    kept = docs.join(stay.hint("shuffle_hash"), docs[key].eqNullSafe(stay["_key"]), "left_semi")
-    order = [F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.xxhash64(*(F.col(c) for c in docs.columns))]
+    stay = found.where(F.col(key).eqNullSafe(F.col("component_id"))).select(F.col(key).alias(own_name(docs, "stay"))).distinct()
+    kept = docs.join(stay.hint("shuffle_hash"), docs[key].eqNullSafe(stay[stay.columns[0]]), "left_semi")
+    n = own_name(docs, "n")
+    order = [F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.xxhash64(*whole_rows(docs))]
     w = Window.partitionBy(key).orderBy(*order)
-    return kept.withColumn("_n", F.row_number().over(w)).where(F.col("_n") == 1).drop("_n")
+    return kept.withColumn(n, F.row_number().over(w)).where(F.col(n) == 1).drop(n)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

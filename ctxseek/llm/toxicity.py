@@ -25,7 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import read, stream_rows
+from ctxseek.llm.common import read, stream_rows, whole_rows, type_of
 
 #: Labelled rows that the models are fitted on, at most.
 FIT_ROWS = 6000
@@ -146,6 +146,30 @@ def train(rows_: np.ndarray, cols: np.ndarray, vals: np.ndarray, n: int, m: int,
     return w, float(b)
 
 
+def held_scores(ri: np.ndarray, ci: np.ndarray, va: np.ndarray, n: int, m: int, target: np.ndarray, folds: int = 3) -> np.ndarray:
+    """Log odds of every row by a model that was trained without it."""
+    out = np.zeros(n)
+    fold = np.arange(n) % folds
+    for k in range(folds):
+        mine = fold[ri] != k
+        rows_ = np.flatnonzero(fold != k)
+        place = np.full(n, -1)
+        place[rows_] = np.arange(len(rows_))
+        w, b = train(place[ri[mine]], ci[mine], va[mine], len(rows_), m, target[rows_], steps=100)
+        rest = ~mine
+        z = np.bincount(ri[rest], weights=va[rest] * w[ci[rest]], minlength=n) + b
+        out[fold == k] = z[fold == k]
+    return out
+
+
+def best_cut(z: np.ndarray, gold: np.ndarray, most: float = 3.0) -> float:
+    """The middle of the log odds at which the fewest rows are judged against their label."""
+    cuts = np.linspace(-most, most, 121)
+    right = np.array([((z >= c) == (gold == 1)).sum() for c in cuts])
+    best = cuts[right == right.max()]
+    return float(best[len(best) // 2])
+
+
 class Model:
     """Weights of hashed features; a word's weight is the sum over its features, so texts are scored by word."""
 
@@ -200,7 +224,9 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Model:
         for f in filter(None, r["fired"].split("\n")):
             votes[i, voters[f]] = 1
     post, _ = label_model(votes, gold)
-    w, b = train(np.array(ri, dtype=np.int64), np.array(ci, dtype=np.int64), np.array(va), len(got), len(used), post)
+    ri, ci, va = np.array(ri, dtype=np.int64), np.array(ci, dtype=np.int64), np.array(va)
+    w, b = train(ri, ci, va, len(got), len(used), post)
+    b -= best_cut(held_scores(ri, ci, va, len(got), len(used), post), gold)
     weights = {bucket(x): 1.0 for x in LEXICON if x not in used}
     for f, i in used.items():
         if abs(w[i]) > 1e-4:
@@ -216,7 +242,7 @@ def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text"
         f = shipped.value.scorer()
         return lambda k, t: [(k, f(t))]
 
-    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {docs.schema[key].dataType.simpleString()}, score double")
+    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, score double")
 
 
 def keep_clean(docs: DataFrame, model: Model, text: str = "text", cut: float = 0.5) -> DataFrame:
@@ -227,7 +253,7 @@ def keep_clean(docs: DataFrame, model: Model, text: str = "text", cut: float = 0
         f, at = shipped.value.scorer(), columns.index(text)
         return lambda *row: [] if f(row[at]) >= cut else [row]
 
-    return stream_rows(docs, [F.col(c) for c in columns], make, docs.schema)
+    return stream_rows(docs, whole_rows(docs), make, docs.schema)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

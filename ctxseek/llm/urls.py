@@ -20,7 +20,7 @@ import re
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import ascii_lower, read, stream_rows
+from ctxseek.llm.common import ascii_lower, read, stream_rows, type_of
 
 #: Fixed values: (host, path, verdict) of the rules.
 RULES = (
@@ -187,7 +187,7 @@ def judge(pages: DataFrame, model: Model | None = None, key: str = "page_id", ur
 
         return step
 
-    schema = f"{key} {pages.schema[key].dataType.simpleString()}, host string, path string, rule string, verdict string, odds double"
+    schema = f"{key} {type_of(pages, key)}, host string, path string, rule string, verdict string, odds double"
     return stream_rows(parsed, [F.col(key), F.col("host"), F.col("path"), F.col("rule"), F.col("_ruled")], make, schema)
 
 
