@@ -84,7 +84,9 @@ def stream_rows(
         if rows:
             yield pack()
 
-    return df.select(*columns).mapInArrow(run, struct)
+    # plain names, since mapInArrow looks its input columns up by name
+    named = [(F.col(c) if isinstance(c, str) else c).alias(f"c{i}") for i, c in enumerate(columns)]
+    return df.select(*named).mapInArrow(run, struct)
 
 
 def whole_rows(df: DataFrame) -> list:

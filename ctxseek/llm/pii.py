@@ -47,6 +47,8 @@ COUNTRIES = "DE FR ES GB IT NL BE AT CH IE PT".split()
 FOR_WORDS = r"(?i)(phone|call|tel|mobile|fax|contact|mail|write|reach|ssn|social|card|visa|iban|account|whatsapp)"
 AGAINST_WORDS = r"(?i)(version|isbn|order|serial|ref|invoice|build|figure|chapter|range|sku)"
 CONTEXT = 40
+#: Votes that each labeler is held to have cast rightly before any is seen, on either class.
+PRIOR = 30.0
 LABELERS = ("shape", "gazetteer", "context", "embedded", "variety")
 
 
@@ -107,7 +109,7 @@ def _votes(kind: str, text: str, s):
         "tel": F.when(value.rlike(r"^\([0-9]{3}\)|^([0-9]{3})([.-])[0-9]{3}\2"), yes).otherwise(no),
         "iban": F.when(F.length(F.regexp_replace(value, " ", "")).between(15, 34), yes).otherwise(no),
         "mail": F.when(value.rlike(r"\.[A-Za-z]{2,6}$"), yes).otherwise(no),
-    }.get(kind, yes)
+    }.get(kind, F.when(_valid(kind, value), yes).otherwise(no))
     ends = "|".join(DOMAINS)
     gazetteer = {
         "email": F.when(value.rlike(rf"(?i)\.({ends})$"), yes).otherwise(none),
@@ -124,13 +126,16 @@ def _votes(kind: str, text: str, s):
 
 
 def candidates(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, spans): every candidate as struct<start, kind, end, votes...>; kind is its number as listed."""
+    """(key, spans): every candidate as struct<start, kind, end, votes...>; kind is its number as listed.
+
+    A base candidate that fails its check has a vote against from ``shape``: it is no span, but an
+    example of what is no personal data.
+    """
     clean = docs.select(key, F.coalesce(F.col(text), F.lit("")).alias("_t"))
     raw = clean.select(key, "_t", *(_spans("_t", k).alias(f"_{k}") for k in KINDS))
 
     def judged(kind: str):
-        fit = F.filter(F.col(f"_{kind}"), lambda s: _valid(kind, s["value"]))
-        return F.transform(fit, lambda s: F.struct(s["start"].alias("start"), F.lit(KINDS.index(kind)).alias("kind"), s["end"].alias("end"), *_votes(kind, "_t", s)))
+        return F.transform(F.col(f"_{kind}"), lambda s: F.struct(s["start"].alias("start"), F.lit(KINDS.index(kind)).alias("kind"), s["end"].alias("end"), *_votes(kind, "_t", s)))
 
     return raw.select(key, F.array_sort(F.concat(*(judged(k) for k in KINDS))).alias("spans"))
 
@@ -144,25 +149,26 @@ def pattern_counts(found: DataFrame) -> list:
 def label_model(patterns: list[tuple[int, tuple[int, ...], int]], rounds: int = 60) -> list[float]:
     """Posterior that each pattern's spans are personal data; EM over each labeler's votes by class.
 
-    Verified base kinds start high, others at the majority of their votes.
+    Verified base kinds start high, failed ones low, others at the sum of their votes.
     """
-    n_base = len(PATTERNS)
-    post = [0.95 if k < n_base else min(0.9, max(0.1, 0.5 + 0.2 * sum(v))) for k, v, _ in patterns]
+    # verified base spans lean to one side, failed ones to the other, in log odds
+    lean = [(2.0 if v[0] > 0 else -2.0) if k < len(PATTERNS) else 0.0 for k, v, _ in patterns]
+    post = [1 / (1 + math.exp(-(1.5 * x or 0.8 * sum(v)))) for (_, v, _), x in zip(patterns, lean)]
     m = len(LABELERS)
     for _ in range(rounds):
         mass = [1.0, 1.0]
         seen = [[{-1: 0.5, 0: 0.5, 1: 0.5} for _ in range(m)] for _ in range(2)]
         for j in range(m):  # a vote against is held to be likelier on what is no personal data
-            seen[0][j][-1] += 2.0
-            seen[1][j][1] += 2.0
-        for (k, v, c), p in zip(patterns, post):
+            seen[0][j][-1] += PRIOR
+            seen[1][j][1] += PRIOR
+        for (_, v, c), p in zip(patterns, post):
             for y, share in ((0, 1 - p), (1, p)):
                 mass[y] += c * share
                 for j in range(m):
                     seen[y][j][v[j]] += c * share
         new = []
-        for k, v, _ in patterns:
-            z = math.log((mass[1] + 10) / (mass[0] + 10)) + (1.0 if k < n_base else 0.0)
+        for (_, v, _), x in zip(patterns, lean):
+            z = math.log((mass[1] + 10) / (mass[0] + 10)) + x
             for j in range(m):
                 z += math.log(seen[1][j][v[j]] / sum(seen[1][j].values())) - math.log(seen[0][j][v[j]] / sum(seen[0][j].values()))
             new.append(1 / (1 + math.exp(-max(-20.0, min(20.0, z)))))
@@ -226,8 +232,9 @@ def scan(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, n_email, n_ip, n_card, n_phone, base_sha256, spans) of every whole text."""
     found = materialise(candidates(docs, key, text), "pii")
     weights = fit(found)
-    base = F.filter("spans", lambda s: s["kind"] < len(PATTERNS))
+    verified = lambda s: (s["kind"] < len(PATTERNS)) & (s["shape"] == 1)
+    base = F.filter("spans", verified)
     inside = lambda s: F.exists(base, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
-    final = F.filter("spans", lambda s: (s["kind"] < len(PATTERNS)) | (_accepted(s, weights) & ~inside(s)))
-    count = lambda k: F.size(F.filter("spans", lambda s: s["kind"] == KINDS.index(k))).cast("bigint").alias(f"n_{k}")
+    final = F.filter("spans", lambda s: verified(s) | ((s["kind"] >= len(PATTERNS)) & _accepted(s, weights) & ~inside(s)))
+    count = lambda k: F.size(F.filter("spans", lambda s: verified(s) & (s["kind"] == KINDS.index(k)))).cast("bigint").alias(f"n_{k}")
     return found.select(key, *(count(k) for k in PATTERNS), F.sha2(_joined(base), 256).alias("base_sha256"), _joined(final).alias("spans"))

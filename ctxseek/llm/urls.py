@@ -1,7 +1,7 @@
 """URL filters: longest-match rules first, then segmented words and multinomial naive Bayes.
 
 Host labels are parted into words by a unigram Viterbi search over a lexicon whose counts come
-from all pages. A naive Bayes model over segmented host and path tokens, with counts from all pages,
+from the hosts of all pages. A naive Bayes model over segmented host and path tokens, with counts from all pages,
 gives the verdict where no rule fits; its classes are labelled by words of a given list.
 
 Lexicon and token table hold at most ``LEXICON_WORDS`` and ``MODEL_TOKENS`` entries, the size of
@@ -38,6 +38,8 @@ BLOCK_WORDS = frozenset(
 COMMON_WORDS = frozenset(
     "cheap free win best online buy shop store farm news blog mail home page site web world money cash credit bank deal deals sale click link top hot new my the get go now live game games play video photo music book travel hotel health food tech data cloud code dev app mobile car auto home".split()
 )
+#: Hosts that a word of the lexicon needs.
+MIN_HOSTS = 3
 #: Entries of the lexicon and of the token table, counts that given words start with, letters of a word.
 LEXICON_WORDS, MODEL_TOKENS, GIVEN_COUNT, LONGEST = 50_000, 100_000, 50, 24
 _TOKEN = re.compile(r"[^\W\d_]+")
@@ -117,19 +119,30 @@ def tokens(segmenter: Segmenter, host: str | None, path: str | None) -> list[str
     return out + [f"p:{w}" for w in p]
 
 
+def joins_given(name: str) -> bool:
+    """Whether a name is nothing but two or more given words of three letters or more."""
+    given = {w for w in BLOCK_WORDS | COMMON_WORDS if len(w) >= 3}
+    whole = [True] + [False] * len(name)
+    for i in range(1, len(name) + 1):
+        whole[i] = any(whole[j] and name[j:i] in given for j in range(max(0, i - LONGEST), i) if not (j == 0 and i == len(name)))
+    return whole[-1]
+
+
 def count_names(parsed: DataFrame) -> dict[str, int]:
-    """The lexicon: counts of letter runs in all hosts and paths, the most frequent first."""
+    """The lexicon: in how many hosts each letter run occurs, the most frequent first.
 
-    def make():
-        def step(host, path):
-            h, p = name_tokens(host, path)
-            return [(w,) for w in h + p if len(w) <= LONGEST]
+    Hosts count once, whatever their pages; a word of fewer than ``MIN_HOSTS`` hosts and one that given
+    words make up are no entries, so that a joined name is not taken for a word of its own.
+    """
 
-        return step
+    def make():
+        return lambda host: [(w,) for w in set(name_tokens(host, "")[0]) if len(w) <= LONGEST]
 
-    words = stream_rows(parsed, [F.col("host"), F.col("path")], make, "word string").groupBy("word").count()
+    hosts = parsed.select("host").distinct()
+    words = stream_rows(hosts, [F.col("host")], make, "word string").groupBy("word").count().where(F.col("count") >= MIN_HOSTS)
     counts = {r["word"]: r["count"] for r in words.orderBy(F.desc("count"), "word").limit(LEXICON_WORDS).collect()}
     total = sum(counts.values())
+    counts = {w: c for w, c in counts.items() if not joins_given(w)}
     for w in BLOCK_WORDS | COMMON_WORDS:
         counts[w] = counts.get(w, 0) + max(GIVEN_COUNT, total // 2000)
     return counts
