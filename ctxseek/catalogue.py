@@ -85,7 +85,13 @@ add("x5_phrases_passage", f"WITH {ref.TOK}, {_ARR}, p AS (SELECT CAST(item_id AS
 add("x6_trigram_counts", f"""WITH {ref.TOK}, w AS (SELECT lang AS label, '^' || term || '$' AS p FROM tok JOIN documents ON doc_id = doc WHERE regexp_full_match(term, '\\p{{L}}+')),
 g AS (SELECT label, substr(p, CAST(i AS BIGINT), 3) AS gram FROM (SELECT label, p, unnest(range(1, len(p) - 1)) AS i FROM w)) SELECT label, gram, count(*) AS n FROM g GROUP BY label, gram""")(
     lambda s, d: extract.trigram_counts(corpus.from_documents(s, d)))
-add("x6_straywords")(lambda s, d: extract.extract_classifier(corpus.from_documents(s, d)))
+add("x6_straywords", f"""WITH {ref.TOK}, w AS (SELECT lang AS label, '^' || term || '$' AS p FROM tok JOIN documents ON doc_id = doc WHERE regexp_full_match(term, '\\p{{L}}+')),
+g AS (SELECT label, gram, count(*) AS n FROM (SELECT label, substr(p, CAST(i AS BIGINT), 3) AS gram FROM (SELECT label, p, unnest(range(1, len(p) - 1)) AS i FROM w)) GROUP BY label, gram),
+t AS (SELECT label, sum(n) AS total FROM g GROUP BY label), v AS (SELECT DISTINCT term FROM tok WHERE regexp_full_match(term, '\\p{{L}}{{4,}}')),
+x AS (SELECT term, substr('^' || term || '$', CAST(i AS BIGINT), 3) AS gram FROM (SELECT term, unnest(range(1, len(term) + 1)) AS i FROM v)),
+sc AS (SELECT term, t.label, round(sum(ln((coalesce(n, 0) + 1) / (total + 20000))), 6) AS score FROM x CROSS JOIN t LEFT JOIN g ON g.label = t.label AND g.gram = x.gram GROUP BY term, t.label),
+b AS (SELECT term, arg_max(label, (score, label)) AS best, max(score) AS most FROM sc GROUP BY term), c AS (SELECT term, round(1 / sum(exp(score - most)), 6) AS conf FROM sc JOIN b USING (term) GROUP BY term)
+SELECT 'strayword' AS etype, tok.doc, tok.pos, tok.term AS entity, conf FROM tok JOIN documents ON doc_id = doc JOIN b USING (term) JOIN c USING (term) JOIN sc ON sc.term = tok.term AND sc.label = lang WHERE best <> lang AND most - score >= 6.0""")(lambda s, d: extract.extract_classifier(corpus.from_documents(s, d)))
 add("x7_mentions", f"{T} SELECT etype, doc, pos, entity, conf FROM men")(lambda s, d: _drop_id(extract.build_mentions(index.build_type_postings(_docs(s, d).store))))
 add("x8_type_stats", f"""{T}, per AS (SELECT etype, entity, count(*) AS n FROM men GROUP BY etype, entity)
 SELECT etype, CAST(sum(n) AS BIGINT) AS n, (SELECT count(DISTINCT doc) FROM men m WHERE m.etype = per.etype) AS docs, count(*) AS instances, round(max(n) / sum(n), 6) AS top_share FROM per GROUP BY etype""")(

@@ -276,14 +276,14 @@ add("v1_udtf", "SELECT benchmark.item_id, len(regexp_extract_all(lower(text), '[
     lambda s, d: (udfs.register_udtfs(s), load(s, d, "benchmark").createOrReplaceTempView("ctxseek_items"), s.sql("SELECT item_id, count(*) AS n FROM ctxseek_items, LATERAL tokenise(text) GROUP BY item_id"))[-1])
 
 
-@add("v2_pandas_score")
+@add("v2_pandas_score", f"{T} SELECT e.entity, e.doc, e.pos AS epos, round(avg(pow(0.9, abs(e.pos - t.pos))), 6) AS score FROM men e JOIN tok t ON t.doc = e.doc AND t.term = 'the' AND t.pos BETWEEN e.pos - 19 AND e.pos + 19 WHERE e.etype = 'insult' GROUP BY 1, 2, 3")
 def _pandas_score(s, d):
     ctx = _docs(s, d)
     packed = index.build_context_packed(index.build_context_postings(ctx.store, ["insult"], 19)).where("term = 'the'")
     return packed.select("entity", "doc", "epos", udfs.gap_score()(F.col("positions"), F.col("epos")).alias("score"))
 
 
-add("v3_pandas_fold")(lambda s, d: plans.dk_local(_docs(s, d), QI.using(local="proximity")).groupBy("entity").agg(udfs.trimmed_mean()(F.col("mscore").cast("double")).alias("score")))
+add("v3_pandas_fold", f"{T}, hit AS ({ref.match_sql(QI.using(local='proximity'))}), r AS (SELECT entity, mscore, row_number() OVER (PARTITION BY entity ORDER BY mscore) AS i, count(*) OVER (PARTITION BY entity) AS n FROM hit) SELECT entity, round(avg(mscore), 6) AS score FROM r WHERE i > CAST(floor(n * 0.1) AS BIGINT) AND i <= n - CAST(floor(n * 0.1) AS BIGINT) GROUP BY entity")(lambda s, d: plans.dk_local(_docs(s, d), QI.using(local="proximity")).groupBy("entity").agg(udfs.trimmed_mean()(F.col("mscore").cast("double")).alias("score")))
 add("v4_document_loop", f"{T}, hit AS ({ref.match_sql(QI)}) SELECT entity, count(*) AS score FROM hit GROUP BY entity")(lambda s, d: udfs.matcher_pandas(_docs(s, d).store, QI.terms, QI.etype, QI.pattern))
 add("v5_search_language", ref.answers_sql(Q.using(unit="occurrence"), k=5))(lambda s, d: sqlfront.search_sql(_docs(s, d), "SEARCH ow20(of the #suffixnoun) FOLD sum BY occurrence USING document_keyed TOP 5"))
 
@@ -295,6 +295,46 @@ def _plain_sql(s, d):
         WHERE e.etype = 'insult' AND a.term = 'of' AND b.term = 'the' AND a.pos < b.pos AND b.pos < e.pos AND e.pos - a.pos <= 19 GROUP BY e.entity""")
 
 
+# --- further members of the families ----------------------------------------------------------------
+for _name, (_w, _fn) in _WORK.items():
+    add(f"c7_speedup_{_name}")(lambda s, d, fn=_fn: metrics.speedup(metrics.batch_costs(_docs(s, d), fn(_docs(s, d).store))))
+add("h_claims_1b", "SELECT * FROM (VALUES ('h1', true), ('h2', true), ('h3', true), ('h6', true)) AS t(claim, holds)")(
+    lambda s, d: evaluate.claims(documents_engine(s, d, {"suffixnoun": 19}), workloads.workload_1b(_docs(s, d).store)))
+
+
+@add("m2_page_scan_percent", ref.answers_sql(Q, extra="e.doc IN (SELECT doc FROM (SELECT doc, row_number() OVER (ORDER BY score DESC, doc) AS r, count(*) OVER () AS n FROM (SELECT doc, count(*) AS score FROM tok WHERE term IN ('of', 'the') GROUP BY doc HAVING count(DISTINCT term) = 2)) WHERE r <= ceil(n * 40 / 100))"))
+def _percent(s, d):
+    ctx = _docs(s, d)
+    return plans.search(ctx, Q, "page_scan", docs=ranking.best_pages(ctx, Q.terms, top_percent=40))
+
+
+@add("m5_cached", ref.answers_sql(Q))
+def _cached(s, d):
+    return plans.search(_docs(s, d).cache(Q.terms, (Q.etype,)), Q, "document_keyed")
+
+
+@add("u1_union_of_nodes", f"{T}, hit AS ({ref.match_sql(Q)}) SELECT entity, count(*) AS score FROM hit GROUP BY entity")
+def _nodes(s, d):
+    found = plans.dk_local(_docs(s, d), Q).withColumn("node", index.entity_node(F.col("entity"), 3))
+    return relational.union_all([found.where(F.col("node") == i).groupBy("entity").agg(F.count("*").alias("score")) for i in range(3)])
+
+
+add("u3_except_all", f"WITH {ref.TOK} SELECT doc FROM tok WHERE term = 'of' EXCEPT ALL SELECT doc FROM tok WHERE term = 'with'")(lambda s, d: _docs(s, d).postings("of").select("doc").exceptAll(_docs(s, d).postings("with").select("doc")))
+add("u3_intersect_all", f"WITH {ref.TOK} SELECT doc FROM tok WHERE term = 'of' INTERSECT ALL SELECT doc FROM tok WHERE term = 'with'")(lambda s, d: _docs(s, d).postings("of").select("doc").intersectAll(_docs(s, d).postings("with").select("doc")))
+add("j12_full_outer", f"WITH {ref.TOK}, a AS (SELECT doc, count(*) AS n FROM tok WHERE term = 'from' GROUP BY doc), b AS (SELECT doc, count(*) AS m FROM tok WHERE term = 'by' GROUP BY doc) SELECT coalesce(a.doc, b.doc) AS doc, n, m FROM a FULL JOIN b ON a.doc = b.doc")(
+    lambda s, d: _docs(s, d).postings("from").groupBy("doc").agg(F.count("*").alias("n")).join(_docs(s, d).postings("by").groupBy("doc").agg(F.count("*").alias("m")), "doc", "full"))
+add("f8_sample")(lambda s, d: load(s, d, "orders").sample(0.1, seed=7).select("o_orderkey"))
+add("fn_array_more", "SELECT p_partkey, list_contains(w, 'red') OR list_contains(w, 'blue') AS any_colour, list_position(w, 'widget') AS at, array_to_string(list_slice(w, 1, 2), '+') AS first_two, len(list_intersect(w, ['red', 'widget'])) > 0 AS overlaps, CAST(list_sum(list_transform(w, lambda x: len(x))) AS BIGINT) AS letters FROM (SELECT p_partkey, string_split(p_name, ' ') AS w FROM part)")(
+    lambda s, d: load(s, d, "part").select("p_partkey", F.split("p_name", " ").alias("w")).select("p_partkey", F.exists("w", lambda x: x.isin("red", "blue")).alias("any_colour"), F.nullif(F.array_position("w", "widget").cast("int"), F.lit(0)).alias("at"), F.array_join(F.slice("w", 1, 2), "+").alias("first_two"), F.arrays_overlap("w", F.array(F.lit("red"), F.lit("widget"))).alias("overlaps"), F.aggregate("w", F.lit(0).cast("bigint"), lambda a, x: a + F.length(x)).alias("letters")))
+add("fn_date_more", "SELECT o_orderkey, strftime(CAST(o_orderdate AS DATE) + INTERVAL 3 MONTH, '%Y-%m-%d') AS later, CAST(epoch(o_orderdate) AS BIGINT) AS sec, dayofweek(o_orderdate) + 1 AS dow, quarter(o_orderdate) AS q FROM orders")(
+    lambda s, d: load(s, d, "orders").select("o_orderkey", F.date_format(F.add_months(_c("o_orderdate").cast("date"), 3), "yyyy-MM-dd").alias("later"), F.unix_timestamp(_c("o_orderdate").cast("timestamp")).alias("sec"), F.dayofweek("o_orderdate").cast("bigint").alias("dow"), F.quarter("o_orderdate").cast("bigint").alias("q")))
+add("fn_json_more", "SELECT event_id, '{\"id\":' || event_id || ',\"k\":' || json_extract_string(props, '$.k') || '}' AS j FROM events")(
+    lambda s, d: load(s, d, "events").select("event_id", F.to_json(F.struct(_c("event_id").alias("id"), F.get_json_object("props", "$.k").cast("bigint").alias("k"))).alias("j")))
+add("fn_convert", "SELECT doc_id, TRY_CAST(substr(source, 4) AS BIGINT) AS n, TRY_CAST(lang AS BIGINT) AS none, CAST(n_chars AS VARCHAR) AS s FROM documents")(
+    lambda s, d: load(s, d, "documents").select("doc_id", F.substring("source", 4, 9).try_cast("bigint").alias("n"), _c("lang").try_cast("bigint").alias("none"), _c("n_chars").cast("string").alias("s")))
+add("fn_string_more", "SELECT p_partkey, regexp_extract(p_name, '^([a-z]+)', 1) AS first, regexp_replace(p_name, '[aeiou]', '_', 'g') AS v, concat_ws('|', p_brand, p_type) AS j, trim('  ' || p_name || ' ') AS t, list_sort(regexp_extract_all(p_name, '[a-z]+'))[1] AS least FROM part")(
+    lambda s, d: load(s, d, "part").select("p_partkey", F.regexp_extract("p_name", "^([a-z]+)", 1).alias("first"), F.regexp_replace("p_name", "[aeiou]", "_").alias("v"), F.concat_ws("|", "p_brand", "p_type").alias("j"), F.trim(F.concat(F.lit("  "), _c("p_name"), F.lit(" "))).alias("t"), F.get(F.array_sort(F.regexp_extract_all("p_name", F.lit("[a-z]+"), F.lit(0))), 0).alias("least")))
+
 # --- streaming -------------------------------------------------------------------------------------
 def _stream(s, d, table):
     return streams.stream_table(s, d, load(s, d, table).schema, glob=f"{table}.parquet")
@@ -308,9 +348,14 @@ add("z1_stream_index", f"{T} SELECT etype, doc, pos, entity, conf FROM men")(lam
 add("z2_standing", f"{T} SELECT entity, count(*) AS n FROM men WHERE etype = 'suffixnoun' GROUP BY entity")(lambda s, d: _memory(s, streams.standing_counts(_stream(s, d, "documents"), "suffixnoun"), "complete"))
 add("z3_tumbling", "SELECT strftime(time_bucket(INTERVAL 1 DAY, ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")(
     lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events")), "complete").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n"))
-add("z3_sliding")(lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events"), "sliding"), "complete").select("start", "event_type", "n"))
-add("z3_session")(lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events"), "session"), "complete").select("start", "end", "event_type", "n"))
-add("z4_watermark")(lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events")), "append").select("start", "event_type", "n"))
+_STAMP = lambda c: F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c)
+add("z3_sliding", "SELECT strftime(time_bucket(INTERVAL 12 HOUR, ts) - to_hours(12 * i), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events, range(2) t(i) GROUP BY 1, 2")(
+    lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events"), "sliding"), "complete").select(_STAMP("start"), "event_type", "n"))
+add("z3_session", """WITH a AS (SELECT event_type, ts, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 2 HOUR THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts, event_id)),
+b AS (SELECT event_type, ts, sum(new) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM a) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM b GROUP BY event_type, g""")(
+    lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events"), "session"), "complete").select(_STAMP("start"), "event_type", "n"))
+add("z4_watermark", "SELECT strftime(time_bucket(INTERVAL 1 DAY, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2, time_bucket(INTERVAL 1 DAY, ts) HAVING time_bucket(INTERVAL 1 DAY, ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")(
+    lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events")), "append").select(_STAMP("start"), "event_type", "n"))
 add("z5_stream_static", "SELECT e.user_id, c.c_mktsegment, count(*) AS n FROM events e JOIN customer c ON c.c_custkey = e.user_id GROUP BY 1, 2")(
     lambda s, d: _memory(s, streams.enrich(_stream(s, d, "events"), load(s, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), "user_id").groupBy("user_id", "c_mktsegment").agg(F.count("*").alias("n")), "complete"))
 add("z5_stream_stream", "SELECT a.user_id, a.event_id AS left_id, b.event_id AS right_id FROM events a JOIN events b ON a.user_id = b.user_id WHERE a.event_type = 'error' AND b.event_type = 'click' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE")(

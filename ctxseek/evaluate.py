@@ -95,3 +95,26 @@ def scheme_summary(costs: DataFrame) -> DataFrame:
     where = F.when(F.col("plan").isin("page_scan", "document_keyed"), "central").otherwise("distributed")
     speed = F.when(F.col("plan") == "page_scan", "slow").when(F.col("plan") == "entity_keyed", "faster").otherwise("fast")
     return local.select("plan", speed.alias("join"), where.alias("aggregation"), F.row_number().over(w).alias("read_rank"))
+
+
+def claims(ctx: Engine, queries: DataFrame) -> DataFrame:
+    """(claim, holds): what is said of the plans, tested on the summed costs of a query set.
+
+    h1: the entity-keyed plan reads least and the page scan most; h2: page scan and document-keyed ship the
+    same, the entity-keyed plan no more; h6: broadcasting word lists costs nodes times their length; h3: the
+    type lists add little to the word lists.
+    """
+    from ctxseek import metrics
+
+    total = metrics.batch_costs(ctx, queries).groupBy("plan", "metric").agg(F.sum("value").alias("v"))
+    one = total.groupBy(F.lit(1).alias("_")).pivot("plan", list(metrics.PLANS)).agg(F.max(F.when(F.col("metric") == "rows_read", F.col("v"))).alias("read"), F.max(F.when(F.col("metric") == "ship_bytes", F.col("v"))).alias("ship"))
+    lists = ctx.type_postings().agg(F.count("*").alias("types")).crossJoin(ctx.term_postings().agg(F.count("*").alias("terms")))
+    c = F.col
+    kinds = {
+        "h1": (c("entity_keyed_read") <= c("document_keyed_read")) & (c("document_keyed_read") <= c("page_scan_read")),
+        "h2": (c("page_scan_ship") == c("document_keyed_ship")) & (c("entity_keyed_ship") <= c("document_keyed_ship")),
+        "h3": c("types") < 0.1 * c("terms"),
+        "h6": c("term_broadcast_read") > c("document_keyed_read"),
+    }
+    cells = F.array(*(F.struct(F.lit(n).alias("claim"), x.alias("holds")) for n, x in kinds.items()))
+    return one.crossJoin(lists).select(F.explode(cells).alias("k")).select("k.claim", "k.holds")  # single rows

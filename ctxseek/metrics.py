@@ -83,6 +83,20 @@ def summarise(costs: DataFrame, by: tuple[str, ...] = ("plan", "metric"), stat:
     return costs.groupBy(*by).agg(F.round(kinds[stat], 6).alias("value"))
 
 
+def speedup(costs: DataFrame, against: str = "page_scan") -> DataFrame:
+    """(plan, metric, mean, times): each plan's mean, and how many times the compared plan's it saves."""
+    mean = costs.groupBy("plan", "metric").agg(F.avg("value").alias("mean"))
+    base = mean.where(F.col("plan") == against).select("metric", F.col("mean").alias("_base"))
+    return mean.join(base, "metric").select("plan", "metric", F.round("mean", 6).alias("mean"), F.round(F.col("_base") / F.nullif("mean", F.lit(0.0)), 6).alias("times"))
+
+
+def stored_bytes(spark, table: str) -> int:
+    """Bytes of a stored list, from the file system that holds it."""
+    place = spark.sql(f"DESCRIBE FORMATTED {table}").where("col_name = 'Location'").first()["data_type"]
+    path = spark._jvm.org.apache.hadoop.fs.Path(place)
+    return path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+
+
 def batch_costs(ctx: Engine, queries: DataFrame, found: DataFrame | None = None) -> DataFrame:
     """(qid, plan, metric, value): rows read and shipped for every query of a set, in one job.
 

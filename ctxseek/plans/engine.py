@@ -69,6 +69,12 @@ class Engine:
         rows = self._tokens.where(F.col("term").isin(*terms)).groupBy("term").count().collect() if terms else []
         return {t: 0 for t in terms} | {r["term"]: r["count"] for r in rows}
 
+    def cache(self, terms: tuple[str, ...] = (), etypes: tuple[str, ...] = ()) -> Engine:
+        """An engine that keeps the lists of some words and types in memory, for queries that ask for them again."""
+        words = self._tokens.where(F.col("term").isin(*terms)).persist()
+        things = self._mentions.where(F.col("etype").isin(*etypes)).persist()
+        return Engine(self.store, words, things, self.contexts, self.nodes)
+
     def save(self, prefix: str, contexts: dict[str, int] | None = None, nodes: int | None = None, dealt: bool = False) -> Engine:
         """Write all lists as bucketed tables named by the prefix, and return an engine over them.
 

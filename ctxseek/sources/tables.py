@@ -77,8 +77,16 @@ def index_sizes(sizes: dict[str, DataFrame]) -> DataFrame:
     return counted.crossJoin(F.broadcast(base)).select("index", "rows", F.round(100 * F.col("rows") / F.col("_base"), 4).alias("percent"))
 
 
+def read_texts(spark: SparkSession, path: str) -> DataFrame:
+    """(doc, path, text): whole text files of a folder in any store that Spark reads."""
+    files = spark.read.text(path, wholetext=True).select(F.input_file_name().alias("path"), F.col("value").alias("text"))
+    return files.select(F.xxhash64("path").alias("doc"), "path", "text")
+
+
 def register_corpus_format(spark: SparkSession) -> None:
-    """A data source ``corpus``: text files of a folder as (doc, path, text), one partition for each file."""
+    """A data source ``corpus``: text files of a folder as (doc, path, text), one partition for each file.
+
+    For folders that every executor can open; ``read_texts`` reaches any store."""
     from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
     class Reader(DataSourceReader):
