@@ -49,7 +49,7 @@ def keyword_selectivity(ctx: Engine, etypes: tuple[str, ...], terms: tuple[str,
     alone = things.groupBy("etype").agg(F.count("*").alias("alone"))
     docs = ctx.term_postings().where(F.col("term").isin(*terms)).select("term", "doc").distinct()
     same = things.join(docs, "doc").groupBy("etype", "term").agg(F.count("*").alias("same_doc"))
-    near = ctx.context_postings(half).where(F.col("etype").isin(*etypes) & F.col("term").isin(*terms) & (F.abs(F.col("pos") - F.col("epos")) <= half))
+    near = ctx.context_postings(half, list(etypes)).where(F.col("term").isin(*terms) & (F.abs(F.col("pos") - F.col("epos")) <= half))
     inside = near.select("etype", "term", "doc", "epos").distinct().groupBy("etype", "term").agg(F.count("*").alias("in_context"))
     grid = alone.crossJoin(ctx.spark.range(1).select(F.explode(F.array(*(F.lit(t) for t in terms))).alias("term")))  # types by words
     zero = lambda c: F.coalesce(F.col(c), F.lit(0)).alias(c)

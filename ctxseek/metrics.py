@@ -112,7 +112,8 @@ def batch_costs(ctx: Engine, queries: DataFrame, found: DataFrame | None = None)
     scanned = holding.join(ctx.store.select("doc", F.size("tokens").alias("len")), "doc").groupBy("qid").agg(F.sum("len").alias("scanned"))
     types = ctx.type_postings().groupBy("etype").agg(F.count("*").alias("things"))
     widest = max(ctx.contexts.values(), default=100)
-    around = ctx.context_postings(widest).join(slots, ["etype", "term"]).groupBy("qid").agg(F.count("*").alias("around"))
+    asked = [r[0] for r in queries.select("etype").distinct().collect()]  # no more than there are types
+    around = ctx.context_postings(widest, asked).join(slots, ["etype", "term"]).groupBy("qid").agg(F.count("*").alias("around"))
     found = search_batch(ctx, queries) if found is None else found
     size = F.length("entity") + 8
     sent = found.groupBy("qid").agg(F.sum("n_tuples").alias("matches"), F.count("*").alias("groups"), F.sum(size * F.col("n_tuples")).alias("raw_bytes"), F.sum(size).alias("bytes"))

@@ -34,12 +34,14 @@ class Engine:
     def type_postings(self) -> DataFrame:
         return self._mentions
 
-    def context_postings(self, half: int | None = None) -> DataFrame:
+    def context_postings(self, half: int | None = None, etypes: list[str] | None = None) -> DataFrame:
+        """The context lists of some or all types; only those asked for are built where none are stored."""
         if self._contexts is not None:
-            return self._contexts
+            return self._contexts if etypes is None else self._contexts.where(F.col("etype").isin(*etypes))
         if self.store is None:
-            return context_join(self._tokens, self._mentions, half or index.HALF_WINDOW)
-        return index.build_context_postings(self.store, None, half or index.HALF_WINDOW)
+            own = self._mentions if etypes is None else self._mentions.where(F.col("etype").isin(*etypes))
+            return context_join(self._tokens, own, half or index.HALF_WINDOW)
+        return index.build_context_postings(self.store, etypes, half or index.HALF_WINDOW)
 
     def postings(self, term: str) -> DataFrame:
         """(doc, pos) of one word."""

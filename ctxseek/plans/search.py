@@ -252,6 +252,7 @@ def search_batch(ctx: Engine, queries: DataFrame, plan: str = "document_keyed",
     """
     base = base or Query((), "")
     sizes = [r[0] for r in queries.select(F.size("terms").alias("m")).distinct().orderBy("m").collect()]
+    types = [r[0] for r in queries.select("etype").distinct().collect()]  # no more than there are types
     slots = queries.select("qid", "etype", F.size("terms").alias("_m"), F.posexplode("terms").alias("_slot", "term"))
     out = None
     for m in sizes:
@@ -262,7 +263,7 @@ def search_batch(ctx: Engine, queries: DataFrame, plan: str = "document_keyed",
             joined = ctx.type_postings().join(q, "etype").select("qid", "entity", "doc", F.col("pos").alias("epos"), "conf")
         elif plan == "entity_keyed":
             wide = max(ctx.contexts.values(), default=index.HALF_WINDOW)
-            hits = ctx.context_postings(wide).join(F.broadcast(mine) if _few(mine) else mine, ["etype", "term"])
+            hits = ctx.context_postings(wide, types).join(F.broadcast(mine) if _few(mine) else mine, ["etype", "term"])
             joined = None
             for i in range(m):
                 one = hits.where(F.col("_slot") == i).where(base.pattern.near(F.col("pos"), F.col("epos"), i, m))
