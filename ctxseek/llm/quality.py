@@ -15,6 +15,7 @@ from __future__ import annotations
 import math
 import re
 import zlib
+from itertools import count
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -37,11 +38,11 @@ def repeated_words(words: list[bytes], window: int = 3) -> int:
     n = len(words) - window + 1
     if n < 2:
         return 0
-    number: dict[bytes, int] = {}
-    ids = np.fromiter((number.setdefault(w, len(number)) for w in words), dtype=np.int64, count=len(words))
+    # a word's number is its first place, so that no word is looked up twice
+    ids = np.fromiter(map({}.setdefault, words, count()), dtype=np.int64, count=len(words))
     key = ids[:n]
     for i in range(1, window):
-        _, key = np.unique(key * len(number) + ids[i : i + n], return_inverse=True)
+        _, key = np.unique(key * len(words) + ids[i : i + n], return_inverse=True)
     again = np.bincount(key)[key] >= 2
     if not again.any():
         return 0
@@ -71,15 +72,15 @@ _SHAPES = ((re.compile(rb"[a-z\x80-\xff]+"), b"a"), (re.compile(rb"[A-Z]+"), b"A
 
 
 class Hasher(dict):
-    """Word to (hash of the word, hash of its shape), kept for the words seen last."""
+    """Word to its own hash and its shape's, 32 bits each in one number, kept for the words seen last."""
 
-    def __missing__(self, word: bytes) -> tuple[int, int]:
+    def __missing__(self, word: bytes) -> int:
         if len(self) > 200_000:
             self.clear()
         shape = word
         for pattern, mark in _SHAPES:
             shape = pattern.sub(mark, shape)
-        self[word] = out = (zlib.crc32(word.lower()), zlib.crc32(b"\x00" + shape[:8]))
+        self[word] = out = zlib.crc32(word.lower()) << 32 | zlib.crc32(b"\x00" + shape[:8])
         return out
 
 
@@ -87,7 +88,7 @@ def ngram_buckets(words: list[bytes], hasher: Hasher) -> np.ndarray:
     """Buckets of all unigrams and bigrams of words and of shapes, repeats included."""
     if not words:
         return np.zeros(0, dtype=np.int64)
-    both = np.fromiter((x for w in words for x in hasher[w]), dtype=np.uint32, count=2 * len(words)).reshape(-1, 2)
+    both = np.fromiter(map(hasher.__getitem__, words), dtype=np.uint64, count=len(words)).view(np.uint32).reshape(-1, 2)
     pair = both[:-1] ^ (both[1:] * _PRIME + np.uint32(1))
     pair ^= pair >> np.uint32(15)
     return (np.concatenate((both.ravel(), pair.ravel())) & np.uint32(BUCKETS - 1)).astype(np.int64)
