@@ -16,6 +16,7 @@ from __future__ import annotations
 
 import html as entities
 import re
+from collections import Counter
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -43,7 +44,12 @@ FURNITURE_TAGS = frozenset("nav header footer aside form menu head dialog button
 FURNITURE_WORDS = frozenset(
     "ad ads advert adverts advertisement advertising banner sponsor sponsored promo promotion nav navbar navigation menu breadcrumb breadcrumbs sidebar side aside footer foot header masthead topbar cookie cookies consent gdpr notice notices alert popup modal newsletter subscribe subscription signup login comment comments reply replies disqus respond share sharing social related recommended widget toolbar pagination pager search copyright legal disclaimer contentinfo complementary".split()
 )
-_MARKUP = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.DOTALL)
+#: A quote counts only after an equals sign; a tag that is not closed ends before the next one.
+_MARKUP = re.compile(
+    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[|<[!?][^>]*(?:>|\Z)"
+    r"|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:=\s*\"[^\"]*\"|=\s*'[^']*'|[^<>])*+)(?:>|\Z|(?=<))",
+    re.DOTALL,
+)
 _ATTRIBUTE = re.compile(r"(class|id|role|hidden|aria-hidden|style)\s*(?:=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?", re.IGNORECASE)
 _NAME = re.compile(r"[a-z]+")
 _SPACE = re.compile(r"\s+")
@@ -76,6 +82,7 @@ def blocks_of(page: str) -> list[Block]:
     out: list[Block] = []
     parts: list[tuple[str, bool]] = []
     stack: list[tuple[str, bool, bool]] = []  # tag, begins furniture, begins an article
+    opened: Counter[str] = Counter()  # so that stray closing tags don't search a deep stack
     furniture = article = links = headings = 0
 
     def close() -> None:
@@ -111,9 +118,10 @@ def blocks_of(page: str) -> list[Block]:
         if tag in BLOCK_TAGS:
             close()
         if closing:
-            for i in range(len(stack) - 1, -1, -1):
+            for i in range(len(stack) - 1, -1, -1) if opened[tag] else ():
                 if stack[i][0] == tag:
                     for t, f, a in stack[i:]:
+                        opened[t] -= 1
                         furniture -= f
                         article -= a
                         links -= t == "a"
@@ -126,9 +134,11 @@ def blocks_of(page: str) -> list[Block]:
             a = tag in ("article", "main")
             if tag in ("p", "li", "a", "option", "tr", "td", "dt", "dd") and stack and stack[-1][0] == tag:
                 t = stack.pop()
+                opened[tag] -= 1
                 furniture -= t[1]
                 links -= tag == "a"
             stack.append((tag, f, a))
+            opened[tag] += 1
             furniture += f
             article += a
             links += tag == "a"

@@ -72,6 +72,12 @@ def test_pages_without_an_article():
     assert maintext.main_text(page) == f"{text} Short one. {text}"
 
 
+def test_quotes_and_open_tags():
+    assert maintext.main_text("<article><p class=it's>one of us</p><p>it's two</p></article>") == "one of us it's two"
+    assert maintext.main_text("<article><p title=\"a > b\">kept</p><p title='x'>too</p></article>") == "kept too"
+    assert maintext.main_text("<article><p>a<b<i>c</i></b></p></article>") == "ac"
+
+
 def test_broken_pages(spark):
     odd = [None, "", "plain", "<", "<p", "<!-- open", "<script>never ends", "<p>a<p>b</div></p>", "</p></p>", "&#x41;&bogus;&#0;", "<a <b> c>", "<p title='>'>x</p>", "\x00<p>\ufffd</p>"]
     df = spark.createDataFrame([(i, "u", h) for i, h in enumerate(odd)], "page_id bigint, url string, html string")
