@@ -276,7 +276,7 @@ add("v1_udtf", "SELECT benchmark.item_id, len(regexp_extract_all(lower(text), '[
     lambda s, d: (udfs.register_udtfs(s), load(s, d, "benchmark").createOrReplaceTempView("ctxseek_items"), s.sql("SELECT item_id, count(*) AS n FROM ctxseek_items, LATERAL tokenise(text) GROUP BY item_id"))[-1])
 
 
-@add("v2_pandas_score", f"{T} SELECT e.entity, e.doc, e.pos AS epos, round(avg(pow(0.9, abs(e.pos - t.pos))), 6) AS score FROM men e JOIN tok t ON t.doc = e.doc AND t.term = 'the' AND t.pos BETWEEN e.pos - 19 AND e.pos + 19 WHERE e.etype = 'insult' GROUP BY 1, 2, 3")
+@add("v2_pandas_score", f"{T} SELECT e.entity, e.doc, e.pos AS epos, round(avg(exp(-abs(e.pos - t.pos) / 10.0)), 6) AS score FROM men e JOIN tok t ON t.doc = e.doc AND t.term = 'the' AND t.pos BETWEEN e.pos - 19 AND e.pos + 19 WHERE e.etype = 'insult' GROUP BY 1, 2, 3")
 def _pandas_score(s, d):
     ctx = _docs(s, d)
     packed = index.build_context_packed(index.build_context_postings(ctx.store, ["insult"], 19)).where("term = 'the'")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import re
 from itertools import product
 
@@ -33,12 +34,12 @@ def register_udtfs(spark: SparkSession) -> UserDefinedTableFunction:
     return fn
 
 
-def gap_score(decay: float = 0.9):
-    """A pandas UDF over (array of word positions, the thing's position): the mean of decay to the distance."""
+def gap_score(scale: float = 10.0):
+    """A pandas UDF over (array of word positions, the thing's position): the mean exponential of the distance."""
 
     @F.pandas_udf("double")
     def score(words: pd.Series, thing: pd.Series) -> pd.Series:
-        return pd.Series([round(float(sum(decay ** abs(t - w) for w in ws) / max(1, len(ws))), 6) for ws, t in zip(words, thing)])
+        return pd.Series([round(sum(math.exp(-abs(t - w) / scale) for w in ws) / max(1, len(ws)), 6) for ws, t in zip(words, thing)])
 
     return score
 
