@@ -8,6 +8,9 @@ by their bit count, and connected components follow from the links.
 A variant gathers at most as many fingerprints as its own ball holds (65 for one bit), since
 fingerprints are made distinct first: copies never meet in a task, however many there are.
 
+Near copies whose texts share four fifths of their five-word shingles lie farther apart than a ball
+reaches; ``representatives`` therefore adds the links of ``similar`` to those of the balls.
+
 Defined cases: null and wordless texts have fingerprint zero and are linked like any other;
 repeated rows give one row each; a null id takes part, and a component of null ids only has
 a null component; an empty table gives an empty table; further columns are ignored.
@@ -23,6 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ctxseek.llm import similar
 from ctxseek.llm.common import forget, materialise, own_name, read, stream_rows, whole_rows, type_of
 
 SEED = 42
@@ -49,17 +53,18 @@ def fingerprint(text: str | None, size: int = SHINGLE) -> int:
     return sum(1 << i for i in range(64) if 2 * int(counts[i]) > len(hashes))
 
 
-def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE) -> DataFrame:
-    """(key, fp): the fingerprint as a signed 64-bit integer, one row for each row of documents."""
+def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, sketched: bool = False) -> DataFrame:
+    """(key, fp): the fingerprint as a signed 64-bit integer, one row for each row of documents; if asked, its sketch."""
 
     def make():
         def step(k, t):
             fp = fingerprint(t, size)
-            yield k, fp - (1 << 64) if fp >> 63 else fp
+            fp = fp - (1 << 64) if fp >> 63 else fp
+            yield (k, fp, similar.sketch(t)) if sketched else (k, fp)
 
         return step
 
-    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, fp bigint")
+    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, fp bigint{', sketch binary' if sketched else ''}")
 
 
 def _masks(bits: int) -> list[int]:
@@ -112,10 +117,11 @@ def components(edges: DataFrame, rounds: int = 64) -> DataFrame:
     return labels.select("node", "root")
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, radius: int = RADIUS) -> DataFrame:
-    """(key, fp, component_id): one row for each row of documents."""
-    own = materialise(fingerprints(docs, key, text, size), "fingerprints")
-    roots = components(links(own, radius))
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, radius: int = RADIUS, sketched: bool = False) -> DataFrame:
+    """(key, fp, component_id): one row for each row of documents; ``sketched`` adds the links of similar shingle sets."""
+    own = materialise(fingerprints(docs, key, text, size, sketched), "fingerprints")
+    edges = links(own, radius)
+    roots = components(edges.union(similar.links(own)) if sketched else edges)
     least = materialise(own.groupBy("fp").agg(F.min(key).alias("least")), "least")
     placed = least.join(roots, least.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = placed.groupBy("root").agg(F.min("least").alias("component_id"))
@@ -128,7 +134,7 @@ def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
 
     Repeated rows count as copies, so one of them stays.
     """
-    found = near_duplicates(docs, key, text)
+    found = near_duplicates(docs, key, text, sketched=True)
     stay = found.where(F.col(key).eqNullSafe(F.col("component_id"))).select(F.col(key).alias(own_name(docs, "stay"))).distinct()
     kept = docs.join(stay.hint("shuffle_hash"), docs[key].eqNullSafe(stay[stay.columns[0]]), "left_semi")
     n = own_name(docs, "n")

@@ -8,14 +8,14 @@ import tiktoken
 import corpus_pipeline
 from ctxseek.llm import decontaminate, secretscan, simhash, toxicity
 from ctxseek.llm.common import read
-from tests.llm.test_simhash import brute, plain
+from tests.llm.test_simhash import brute_near
 
 
 def test_run_equals_plain_stages(spark, data):
     docs = [(r["doc_id"], r["text"]) for r in read(spark, data, "documents").collect()]
     score = toxicity.fit(read(spark, data, "documents"), read(spark, data, "labels")).scorer()
     docs = [(k, t) for k, t in docs if score(t) < 0.5]
-    stay = {c for *_, c in brute([(k, plain(t)) for k, t in docs])}
+    stay = {c for *_, c in brute_near(docs)}
     docs = [(k, t) for k, t in docs if k in stay]
     index = decontaminate.Index([(r["item_id"], r["text"]) for r in read(spark, data, "benchmark").collect()])
     docs = [(k, t) for k, t in docs if not index.matches(t)]

@@ -3,7 +3,7 @@ import random
 import xxhash
 from pyspark.sql import functions as F
 
-from ctxseek.llm import simhash
+from ctxseek.llm import similar, simhash
 from ctxseek.llm.common import read
 
 
@@ -23,8 +23,36 @@ def plain(text):
     return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
 
 
-def brute(fps):
-    """component of each (id, fp): smallest id within reach over links of two bits."""
+def shingle_set(text, size=5):
+    words = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text or "").encode().split()
+    size = min(size, len(words))
+    return {tuple(words[i : i + size]) for i in range(len(words) - size + 1)} if words else set()
+
+
+def jaccard(a, b):
+    a, b = shingle_set(a), shingle_set(b)
+    return len(a & b) / len(a | b) if a | b else 0.0
+
+
+def brute_near(texts):
+    """component of each (id, text): links of two bits, and links of sketches that meet in a band and agree."""
+    fps = [(k, plain(t)) for k, t in texts]
+    held = {}
+    for (_, f), (_, t) in zip(fps, texts):
+        values = similar.sketch(t)
+        if values is not None:
+            held[f] = min(values, held.get(f, values))
+    keys = {f: set(similar.bands(v)) for f, v in held.items()}
+    met = {}
+    for f, ks in keys.items():
+        for k in ks:
+            met.setdefault(k, []).append(f)
+    near = {(a, b) for fs in met.values() for a in fs for b in fs if a < b and similar.likeness(held[a], held[b]) >= similar.SIMILAR - similar.SLACK}
+    return brute(fps, near)
+
+
+def brute(fps, near=()):
+    """component of each (id, fp): smallest id within reach over links of two bits and given ones."""
     distinct = sorted(set(f for _, f in fps))
     root = {f: f for f in distinct}
 
@@ -37,6 +65,8 @@ def brute(fps):
         for b in distinct[:i]:
             if bin(a ^ b).count("1") <= 2:
                 root[find(a)] = find(b)
+    for a, b in near:
+        root[find(a)] = find(b)
     least = {}
     for k, f in fps:
         if k is not None:
@@ -95,3 +125,38 @@ def test_edges(spark, edges, wide, empty):
     ids = [r["doc_id"] for r in kept.select("doc_id").collect()]
     assert len(ids) == len(set(ids)) == len({c for *_, c in want})
     assert simhash.representatives(wide.where(F.lit(False))).count() == 0
+
+
+def test_near_copies(spark, data):
+    """Every pair of four fifths common shingles is linked, edits of a few words included, and nothing else is."""
+    rnd = random.Random(3)
+    vocabulary = [f"w{i}" for i in range(3000)]
+    texts = []
+    for _ in range(12):
+        base = [rnd.choice(vocabulary) for _ in range(rnd.randint(80, 500))]
+        texts.append(" ".join(base))
+        for _ in range(4):
+            copy = list(base)
+            for _ in range(max(1, len(base) // 80)):
+                copy[rnd.randrange(len(copy))] = rnd.choice(vocabulary)
+            texts.append(" ".join(copy).upper())
+    rows = [*enumerate(texts), *((r["doc_id"] + 1000, r["text"]) for r in read(spark, data, "documents").collect())]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), sketched=True).collect()}
+    assert got == {k: c for k, _, c in brute_near(rows)}
+    for i in range(0, len(texts), 5):
+        for j in range(i + 1, i + 5):
+            if jaccard(texts[i], texts[j]) >= 0.85:
+                assert got[i] == got[j]
+    sets = {k: shingle_set(t) for k, t in rows}
+    for k, c in got.items():
+        if k != c and sets[k]:
+            assert max(len(sets[k] & sets[o]) / len(sets[k] | sets[o]) for o in got if o != k and got[o] == c) >= 0.7
+
+
+def test_likeness_follows_jaccard():
+    rnd = random.Random(8)
+    for share in (0.5, 0.8, 0.95):
+        a = [f"a{rnd.randrange(10**6)}" for _ in range(600)]
+        b = a[: int(600 * share)] + [f"b{i}" for i in range(600 - int(600 * share))]
+        a, b = " ".join(a), " ".join(b)
+        assert abs(similar.likeness(similar.sketch(a), similar.sketch(b)) - jaccard(a, b)) < 0.12
