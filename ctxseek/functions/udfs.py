@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.udtf import UserDefinedTableFunction
 
 from ctxseek.functions.pattern import Pattern
+from ctxseek.functions.shipping import ship_package
 
 #: Parts of the token pattern for Python's engine, which has no letter classes.
 _TOKEN = re.compile(
@@ -29,6 +30,7 @@ class Tokenise:
 
 
 def register_udtfs(spark: SparkSession) -> UserDefinedTableFunction:
+    ship_package(spark)
     fn = F.udtf(Tokenise, returnType="pos int, term string")
     spark.udtf.register("tokenise", fn)
     return fn
@@ -78,6 +80,7 @@ def matches_here(pattern: Pattern, lists: list[list[int]], thing: int, terms: tu
 
 def matcher_pandas(store: DataFrame, terms: tuple[str, ...], etype: str, pattern: Pattern) -> DataFrame:
     """(entity, score): the document loop, one document at a time, as a check on the plans."""
+    ship_package(store.sparkSession)
 
     def run(frames):
         for frame in frames:
