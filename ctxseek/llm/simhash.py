@@ -117,11 +117,16 @@ def components(edges: DataFrame, rounds: int = 64) -> DataFrame:
     return labels.select("node", "root")
 
 
+def grouped(own: DataFrame, radius: int = RADIUS, sketched: bool = False) -> DataFrame:
+    """(node, root) of all linked fingerprints; ``sketched`` adds the links of similar shingle sets."""
+    edges = links(own, radius)
+    return similar.components(own, materialise(edges, "balls"), components) if sketched else components(edges)
+
+
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, radius: int = RADIUS, sketched: bool = False) -> DataFrame:
     """(key, fp, component_id): one row for each row of documents; ``sketched`` adds the links of similar shingle sets."""
     own = materialise(fingerprints(docs, key, text, size, sketched), "fingerprints")
-    edges = links(own, radius)
-    roots = components(edges.union(similar.links(own)) if sketched else edges)
+    roots = grouped(own, radius, sketched)
     least = materialise(own.groupBy("fp").agg(F.min(key).alias("least")), "least")
     placed = least.join(roots, least.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = placed.groupBy("root").agg(F.min("least").alias("component_id"))

@@ -2,11 +2,12 @@
 
 Texts whose shingle sets have a Jaccard similarity near 0.8 differ in some ten of 64 fingerprint
 bits, beyond any ball that can be emitted. Here each fingerprint also has a min-wise sketch: bands of
-its values are shuffled, the smallest and the largest fingerprint of a band are its centres, and each
-member is verified against them by the part of equal sketch values.
+its values are shuffled, and members of a band that are not of one component yet are verified against each
+other by the part of equal sketch values, some centres of the band at a time.
 
-Fingerprints are distinct before they meet, a band's centres come from partial sums, and members join
-them row by row, so no group is gathered in a task and no pairs within a group are emitted.
+Fingerprints are distinct before they meet, a band's centres come from partial choices, and members join
+them row by row, so no group is gathered in a task. Groups of copies are of one component after few centres;
+only members that stay in different components are all compared.
 
 Defined cases: a wordless text has no sketch and no link here; a text with fewer than five words has
 its whole word sequence as one shingle; of several texts with one fingerprint, which are linked
@@ -19,6 +20,7 @@ import numpy as np
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ctxseek.llm.common import forget, materialise, stream_rows
 
@@ -28,6 +30,8 @@ SHINGLE, SIMILAR = 5, 0.8
 VALUES, BANDS, ROWS = 256, 20, 6
 #: What the estimate may fall short of the similarity by: one standard error at 0.8.
 SLACK = 0.025
+#: Centres of a band in the first round, and in one round at most; there are as many rounds as it takes.
+CENTRES, MOST_CENTRES = 4, 512
 SEED = 42
 #: Shingle hashes that are permuted at once; bounds the memory of one long text.
 BLOCK = 1 << 11
@@ -62,17 +66,24 @@ def likeness(a: bytes, b: bytes) -> float:
     return float((np.frombuffer(a, dtype="<u4") == np.frombuffer(b, dtype="<u4")).mean())
 
 
-def links(sketched: DataFrame, similar: float = SIMILAR) -> DataFrame:
-    """(a, b): fingerprints whose sketches meet in a band and agree; ``sketched`` has fp and sketch."""
-    nodes = materialise(sketched.where(F.col("sketch").isNotNull()).groupBy("fp").agg(F.min("sketch").alias("sketch")), "sketches")
+def meetings(nodes: DataFrame) -> DataFrame:
+    """(band, fp, weight): the bands of two or more fingerprints; weight counts all that a fingerprint meets."""
 
     def cut():
         return lambda fp, values: [(fp, k) for k in bands(values)]
 
-    keyed = materialise(stream_rows(nodes, [F.col("fp"), F.col("sketch")], cut, "fp bigint, band bigint"), "bands")
-    centres = keyed.groupBy("band").agg(F.min("fp").alias("low"), F.max("fp").alias("high")).where("low < high")
-    met = keyed.join(centres.hint("shuffle_hash"), "band").select("fp", F.explode(F.array("low", "high")).alias("centre"))
-    pairs = materialise(met.select(F.least("fp", "centre").alias("a"), F.greatest("fp", "centre").alias("b")).where("a < b").distinct(), "pairs")
+    keyed = materialise(stream_rows(nodes, [F.col("fp"), F.col("sketch")], cut, "fp bigint, band bigint").distinct(), "bands")
+    sizes = keyed.groupBy("band").agg(F.count("*").alias("size")).where("size > 1")
+    shared = materialise(keyed.join(sizes.hint("shuffle_hash"), "band"), "shared")
+    weights = shared.groupBy("fp").agg(F.sum("size").alias("weight"))
+    met = materialise(shared.join(weights, "fp").select("band", "fp", "weight"), "meetings")
+    for table in (keyed, shared):
+        forget(table)
+    return met
+
+
+def verified(pairs: DataFrame, nodes: DataFrame, similar: float = SIMILAR) -> DataFrame:
+    """Those pairs (a, b) of fingerprints whose sketches agree."""
     left = nodes.select(F.col("fp").alias("a"), F.col("sketch").alias("sa"))
     right = nodes.select(F.col("fp").alias("b"), F.col("sketch").alias("sb"))
     both = pairs.join(left.hint("shuffle_hash"), "a").join(right.hint("shuffle_hash"), "b")
@@ -81,7 +92,44 @@ def links(sketched: DataFrame, similar: float = SIMILAR) -> DataFrame:
     def verify():
         return lambda a, b, sa, sb: [(a, b)] if likeness(sa, sb) >= least else []
 
-    near = materialise(stream_rows(both, [F.col(c) for c in ("a", "b", "sa", "sb")], verify, "a bigint, b bigint"), "near")
-    for table in (keyed, pairs, nodes):
+    return stream_rows(both, [F.col(c) for c in ("a", "b", "sa", "sb")], verify, "a bigint, b bigint")
+
+
+def components(sketched: DataFrame, known: DataFrame, close, similar: float = SIMILAR) -> DataFrame:
+    """(node, root) over the known links and those of sketches that meet in a band and agree.
+
+    ``sketched`` has fp and sketch; ``close`` turns links into (node, root). A round compares some centres
+    of each band with all its members of other components; then the centres leave the band. A band is
+    done once its members are of one component or have all been centres, so that no two members in
+    different components stay uncompared. Centres double with every round: the members that meet most, which
+    link a group at once, and those of the band's smallest components, after which what is left is one.
+    """
+    nodes = materialise(sketched.where(F.col("sketch").isNotNull()).groupBy("fp").agg(F.min("sketch").alias("sketch")), "sketches")
+    met, roots, n = meetings(nodes), close(known), CENTRES
+    while True:
+        placed = met.join(roots, met.fp == roots.node, "left").select("band", "fp", "weight", F.coalesce("root", "fp").alias("root"))
+        placed = materialise(placed, "placed")
+        mixed = placed.groupBy("band").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("band")
+        left = materialise(placed.join(mixed.hint("shuffle_hash"), "band", "left_semi"), "open")
+        forget(placed)
+        forget(met)
+        if not left.limit(1).count():
+            break
+        held = left.groupBy("band", "root").agg(F.count("*").alias("held"))
+        ranked = left.join(held.hint("shuffle_hash"), ["band", "root"])
+        place = lambda *order: F.row_number().over(Window.partitionBy("band").orderBy(*order, F.desc("weight"), "fp"))
+        chosen = [ranked.withColumn("place", p).where(F.col("place") <= n).select("band", "fp", "root") for p in (place(), place("held"))]
+        centres = materialise(chosen[0].union(chosen[1]).distinct().toDF("band", "centre", "theirs"), "centres")
+        across = left.join(centres.hint("shuffle_hash"), "band").where("root <> theirs")
+        pairs = materialise(across.select(F.least("fp", "centre").alias("a"), F.greatest("fp", "centre").alias("b")).distinct(), "pairs")
+        near = materialise(verified(pairs, nodes, similar), "near")
+        if near.limit(1).count():
+            roots = close(roots.select(F.col("root").alias("a"), F.col("node").alias("b")).union(near))
+        gone = centres.select("band", F.col("centre").alias("fp"))
+        met = materialise(left.join(gone.hint("shuffle_hash"), ["band", "fp"], "left_anti").select("band", "fp", "weight"), "meetings")
+        for table in (left, centres, pairs, near):
+            forget(table)
+        n = min(2 * n, MOST_CENTRES)
+    for table in (left, nodes):
         forget(table)
-    return near
+    return roots

@@ -160,3 +160,26 @@ def test_likeness_follows_jaccard():
         b = a[: int(600 * share)] + [f"b{i}" for i in range(600 - int(600 * share))]
         a, b = " ".join(a), " ".join(b)
         assert abs(similar.likeness(similar.sketch(a), similar.sketch(b)) - jaccard(a, b)) < 0.12
+
+
+def star(n, seed=9):
+    """A text of 300 words and n copies of it with six other words each: alike to it, but hardly to each other."""
+    rnd = random.Random(seed)
+    base = [f"s{rnd.randrange(10**6)}" for _ in range(300)]
+    texts = [" ".join(base)]
+    for _ in range(n):
+        copy = list(base)
+        for at in rnd.sample(range(300), 6):
+            copy[at] = f"e{rnd.randrange(10**6)}"
+        texts.append(" ".join(copy))
+    return [*enumerate(texts)]
+
+
+def test_stars_of_copies(spark):
+    """Members of a band that are alike are linked, whichever they are, in groups of any size."""
+    for n in (100, 1000):
+        rows = star(n)
+        got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), sketched=True).collect()}
+        assert got == {k: c for k, _, c in brute_near(rows)}
+        alone = [k for k, c in got.items() if c != got[0]]
+        assert len(alone) <= n // 20 and not [k for k in alone if jaccard(rows[0][1], rows[k][1]) >= 0.85]
