@@ -53,18 +53,19 @@ def fingerprint(text: str | None, size: int = SHINGLE) -> int:
     return sum(1 << i for i in range(64) if 2 * int(counts[i]) > len(hashes))
 
 
-def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, sketched: bool = False) -> DataFrame:
-    """(key, fp): the fingerprint as a signed 64-bit integer, one row for each row of documents; if asked, its sketch."""
+def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, sketched: bool = False, marks: tuple = ()) -> DataFrame:
+    """(key, fp): the fingerprint as a signed 64-bit integer, one row for each row of documents; if asked, its sketch and 64-bit marks."""
 
     def make():
-        def step(k, t):
+        def step(k, t, *rest):
             fp = fingerprint(t, size)
             fp = fp - (1 << 64) if fp >> 63 else fp
-            yield (k, fp, similar.sketch(t)) if sketched else (k, fp)
+            yield (k, fp, similar.sketch(t), *rest) if sketched else (k, fp, *rest)
 
         return step
 
-    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, fp bigint{', sketch binary' if sketched else ''}")
+    more = "".join(f", mark{i} bigint" for i in range(len(marks)))
+    return stream_rows(docs, [F.col(key), F.col(text), *marks], make, f"{key} {type_of(docs, key)}, fp bigint{', sketch binary' if sketched else ''}{more}")
 
 
 def _masks(bits: int) -> list[int]:
@@ -135,17 +136,24 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", si
 
 
 def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The documents, one of each component: that of the smallest id, ties by text; a null id comes last.
+    """The documents, one of each component: that of the smallest id, ties by text and row; a null id comes last.
 
-    Repeated rows count as copies, so one of them stays.
+    A row is known by its id and the hashes of its text and of itself, so that neither null ids nor texts that
+    share an id are taken for one. Repeated rows count as copies, so one of them stays.
     """
-    found = near_duplicates(docs, key, text, sketched=True)
-    stay = found.where(F.col(key).eqNullSafe(F.col("component_id"))).select(F.col(key).alias(own_name(docs, "stay"))).distinct()
-    kept = docs.join(stay.hint("shuffle_hash"), docs[key].eqNullSafe(stay[stay.columns[0]]), "left_semi")
-    n = own_name(docs, "n")
-    order = [F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.xxhash64(*whole_rows(docs))]
-    w = Window.partitionBy(key).orderBy(*order)
-    return kept.withColumn(n, F.row_number().over(w)).where(F.col(n) == 1).drop(n)
+    marks = (F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.xxhash64(*whole_rows(docs)))
+    own = materialise(fingerprints(docs, key, text, sketched=True, marks=marks), "fingerprints")
+    roots = grouped(own, sketched=True)
+    least = own.groupBy("fp").agg(F.min(F.struct(F.col(key).isNull().alias("none"), F.col(key).alias("id"), "mark0", "mark1")).alias("first"))
+    placed = least.join(roots, least.fp == roots.node, "left").select("first", F.coalesce("root", "fp").alias("root"))
+    names = [own_name(docs, n) for n in ("stay", "text", "row", "n")]
+    stay = placed.groupBy("root").agg(F.min("first").alias("first")).select(*(F.col(f"first.{c}").alias(n) for c, n in zip(("id", "mark0", "mark1"), names)))
+    ours = [own_name(docs, n) for n in ("own_text", "own_row")]
+    marked = docs.withColumns(dict(zip(ours, marks)))
+    same = F.col(key).eqNullSafe(F.col(names[0])) & (F.col(ours[0]) == F.col(names[1])) & (F.col(ours[1]) == F.col(names[2]))
+    kept = marked.join(stay.hint("shuffle_hash"), same, "left_semi")
+    w = Window.partitionBy(key, *ours).orderBy(ours[1])
+    return kept.withColumn(names[3], F.row_number().over(w)).where(F.col(names[3]) == 1).drop(names[3], *ours)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -183,3 +183,11 @@ def test_stars_of_copies(spark):
         assert got == {k: c for k, _, c in brute_near(rows)}
         alone = [k for k, c in got.items() if c != got[0]]
         assert len(alone) <= n // 20 and not [k for k in alone if jaccard(rows[0][1], rows[k][1]) >= 0.85]
+
+
+def test_survivors_by_component(spark):
+    """Neither null ids nor texts that share an id are taken for one document."""
+    a, b, c, d = (" ".join(f"{x}{i}" for i in range(60)) for x in "abcd")
+    rows = [(None, a), (None, b), (1, c), (1, d), (None, c), (None, a), (2, d), (1, d)]
+    kept = simhash.representatives(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert sorted(((r["doc_id"], r["text"]) for r in kept), key=str) == sorted([(None, a), (None, b), (1, c), (1, d)], key=str)
