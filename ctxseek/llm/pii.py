@@ -38,7 +38,7 @@ EXTRA = {
 }
 KINDS = (*PATTERNS, *EXTRA)
 #: A character without which a kind can't match; texts without it skip the pattern.
-NEEDS = {"email": "@", "ip": ".", "phone": "+", "tel": "-", "ssn": "-", "mail": "at"}
+NEEDS = {"email": "@", "ip": ".", "phone": "+", "ssn": "-", "mail": "at"}
 #: Gazetteers of domain ends, calling codes and account countries.
 DOMAINS = "com org net edu gov io info de fr es uk eu it nl".split()
 CALLING = "1 33 34 39 44 49 31 41 43".split()

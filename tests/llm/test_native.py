@@ -94,3 +94,13 @@ def test_no_python_in_the_plans(spark, data):
     for df in (licenses.scan(docs), pii.candidates(docs)):
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert not re.search("Python|Pandas|Arrow", plan)
+
+
+def test_pii_dotted_numbers(spark):
+    """A number needs no hyphen, in its text or elsewhere, to be a candidate."""
+    texts = ["call 212.555.0187 now", "call (212) 555.0187 now", "call 212 555.0187 now"]
+    df = spark.createDataFrame([*enumerate(texts)], "doc_id bigint, text string")
+    found = {r["doc_id"]: [(pii.KINDS[s["kind"]], s["start"], s["end"]) for s in r["spans"]] for r in pii.candidates(df).collect()}
+    assert found == {0: [("tel", 5, 17)], 1: [("tel", 5, 19)], 2: [("tel", 5, 17)]}
+    got = {r["doc_id"]: r["spans"] for r in pii.scan(df).collect()}
+    assert got[0] == "tel:5:17" and got[1] == "tel:5:19"
