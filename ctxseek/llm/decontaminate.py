@@ -7,7 +7,8 @@ can reach the threshold, which skips blocks and never a hit. Hits are then verif
 question and of the answer must be covered by shared shingles.
 
 The index covers one block of items of bounded size at a time; more items mean more passes over
-the documents, never a larger broadcast.
+the documents, never a larger broadcast. Every passage that hits an item is a place to verify, the best first,
+until one holds.
 
 Defined cases: null and empty texts and items match nothing; repeated rows are reported once for
 each (id, item); long texts are cut into overlapping passages and lose nothing; empty tables give
@@ -159,20 +160,22 @@ class Index:
         before[order[1:][same]] = at[order[:-1][same]]
         first, second = before < at, (before < at - 1) & (at > 0)
         terms, passage = np.concatenate((ids[first], ids[second])), np.concatenate((at[first], at[second] - 1))
-        best: dict[int, tuple[float, int]] = {}
+        hits: dict[int, dict[int, float]] = {}
         for p, s, score in self.search(terms, passage, int(at[-1]) + 1, threshold):
-            k = int(self.owner[s])
-            if score > best.get(k, (0.0, 0))[0]:
-                best[k] = (score, p * SEGMENT)
+            places = hits.setdefault(int(self.owner[s]), {})
+            places[p] = max(score, places.get(p, 0.0))
         out = []
-        for k, (score, a) in best.items():
+        for k, places in hits.items():
             item, q, ans = self.items[k]
-            around = words[max(0, a - self.longest) : a + 2 * SEGMENT + self.longest]
             sizes = {min(SHINGLE, len(p)) for p in (q, ans) if p}
-            there = {tuple(around[i : i + n]) for n in sizes for i in range(len(around) - n + 1)}
-            q_cover, a_cover = coverage(q, there), coverage(ans, there)
-            if q_cover >= cover and a_cover >= cover:
-                out.append((item, score, q_cover, a_cover, a))
+            for p, score in sorted(places.items(), key=lambda x: (-x[1], x[0])):  # the best one that verifies is reported
+                a = p * SEGMENT
+                around = words[max(0, a - self.longest) : a + 2 * SEGMENT + self.longest]
+                there = {tuple(around[i : i + n]) for n in sizes for i in range(len(around) - n + 1)}
+                q_cover, a_cover = coverage(q, there), coverage(ans, there)
+                if q_cover >= cover and a_cover >= cover:
+                    out.append((item, score, q_cover, a_cover, a))
+                    break
         return sorted(out)
 
 

@@ -72,3 +72,21 @@ def test_edges(edges, wide, empty):
     kept = d.clean(wide, items.where("false"))
     assert kept.columns == wide.columns and kept.count() == wide.count()
     assert d.leaks(edges, items).count() > 0
+
+
+def test_decoy_before_the_copy():
+    """A fragment that scores best but doesn't verify hides no copy elsewhere."""
+    question, answer = [f"q{i}" for i in range(40)], [f"a{i}" for i in range(12)]
+    long = [f"l{i}" for i in range(180)]
+    items = [(1, " ".join(question) + "? " + " ".join(answer)), (2, " ".join(long[:150]) + "? " + " ".join(long[150:]))]
+    index = d.Index(items)
+    gap = [f"filler{i}" for i in range(900)]
+    edited = ["x", *question[1:10], "y", *question[11:20], "z", *question[21:], "u", *answer[1:]]
+    for item, decoy, copy in ((1, question + answer[:5], edited), (1, [*question[::-1], *answer[::-1]], edited), (2, long[:60], long)):
+        assert [m[0] for m in index.matches(" ".join(gap + copy))] == [item]
+        for text in (decoy + gap + copy, copy + gap + decoy, decoy + gap + decoy + gap + copy + gap):
+            (got,) = index.matches(" ".join(text))
+            assert got[0] == item and got[2] >= d.COVER and got[3] >= d.COVER
+            (start,) = [i for i in range(len(text)) if text[i : i + len(copy)] == copy]
+            assert start - 2 * d.SEGMENT < got[4] < start + len(copy)
+        assert index.matches(" ".join(decoy + gap)) == []
