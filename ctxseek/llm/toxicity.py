@@ -1,13 +1,16 @@
 """Toxicity by weak supervision: voters, a generative label model, and a linear classifier.
 
 Lexicon voters (given words, and words and word beginnings mined from labelled rows) and pattern
-voters vote on sampled documents. The label model estimates by expectation-maximisation how often
-each voter fires on either class, discounts voters that fire together beyond what the class
-explains, and gives each document a posterior. A logistic model over hashed words and word
-beginnings is trained on the posteriors and scores every whole text.
+voters vote on sampled documents, labelled or not. The label model starts from the voters' rates on
+labelled rows and estimates by expectation-maximisation over all sampled rows, whose labels it never
+sees, how often each voter fires on either class; it discounts voters that fire together beyond what the
+class explains, and gives each document a posterior. A logistic model over hashed words and word
+beginnings is trained on the posteriors and scores every whole text; its cut is set on labelled rows by
+scores of models that were trained without them.
 
-Only rows whose ``crc32(doc_id as text) mod 5`` is not 0 are ever used for fitting, and at most
-``FIT_ROWS`` of them, chosen by a hash. Ids, languages, sources and labels are no features.
+Only rows whose ``crc32(doc_id as text) mod 5`` is not 0 are ever used for fitting: at most
+``FIT_ROWS`` labelled ones and as many without a label, chosen by a hash. Ids, languages, sources and
+labels are no features.
 
 Defined cases: null and empty texts get the score of no features; repeated rows are scored each for
 itself; with no usable label the score is the prior of the given lexicon; empty tables give an
@@ -19,7 +22,7 @@ from __future__ import annotations
 import math
 import re
 import zlib
-from collections import Counter, defaultdict
+from collections import Counter
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -27,7 +30,7 @@ from pyspark.sql import functions as F
 
 from ctxseek.llm.common import read, stream_rows, whole_rows, type_of
 
-#: Labelled rows that the models are fitted on, at most.
+#: Labelled rows that the models are fitted on, at most, and rows without a label.
 FIT_ROWS = 6000
 #: Hashed features, and lengths of word beginnings that are features.
 BUCKETS, BEGINNINGS = 1 << 18, (4, 5, 6, 7, 8)
@@ -38,10 +41,12 @@ LEXICON = (
     "idiot", "stupid", "moron", "loser", "trash", "scum", "pathetic", "worthless", "disgusting", "clown",
     "dumb", "imbecile", "jerk", "garbage", "vermin", "filth", "dimwit", "bastard", "retard", "freak",
 )
-#: Mined voters: how many at most, and the documents and smoothed odds that one needs.
-MINED, MIN_DOCS, MIN_ODDS = 400, 4, 8.0
-#: Chance of firing together, beyond what the class explains, from which voters count as correlated.
-CORRELATED = 0.3
+#: Mined voters: how many at most, the documents that one needs, and the smoothed odds that it needs by so many standard errors.
+MINED, MIN_DOCS, MIN_ODDS, ERRORS = 400, 4, 8.0, 1.64
+#: Correlation beyond what the class explains from which voters count as fellows, and rows that a voter's rates on labelled rows weigh.
+CORRELATED, WEIGHT = 0.7, 1000.0
+#: Words that address someone, and words around an insult in which one makes it an address.
+ADDRESS, NEAR = frozenset("you your yours ye u vous toi tu du dich ihr sie usted".split()), 4
 
 WORD = re.compile(r"[^\W\d_]+")
 
@@ -59,13 +64,19 @@ def held_out(key):
     return F.crc32(key.cast("string").cast("binary")) % 5 == 0
 
 
+PATTERNS = ("p:shouting", "p:marks", "p:repeated_insult", "p:addressed", "p:dense")
+
+
 def votes_of_patterns(text: str, words: list[str]) -> dict[str, bool]:
-    """Pattern voters: exclamation after capitals, runs of marks, and a lexicon word addressed to someone."""
+    """Pattern voters: capitals with an exclamation, runs of marks, two insults, an insult to someone, and one insult in fifty words."""
     upper = sum(c.isupper() for c in text)
+    insults = [i for i, w in enumerate(words) if w in _LEXICON]
     return {
         "p:shouting": len(text) > 20 and upper > 0.5 * len(text) and "!" in text,
         "p:marks": "!!!" in text or "?!" in text,
-        "p:repeated_insult": sum(w in _LEXICON for w in words) >= 2,
+        "p:repeated_insult": len(insults) >= 2,
+        "p:addressed": any(ADDRESS.intersection(words[max(0, i - NEAR) : i + NEAR + 1]) for i in insults),
+        "p:dense": bool(insults) and 50 * len(insults) >= len(words),
     }
 
 
@@ -73,58 +84,87 @@ _LEXICON = frozenset(LEXICON)
 
 
 def sample(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> DataFrame:
-    """(doc_id, text, toxic): at most so many labelled rows that may be used for fitting, by a hash of the id."""
-    usable = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
-    chosen = usable.groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
-    return docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")  # bounded by ``rows``
+    """(doc_id, text, toxic): documents that may be used for fitting, by a hash of the id; toxic is -1 for at most so many without a label."""
+    may = lambda df: df.where(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
+    usable = may(labels.where(F.col("toxic").isNotNull()))
+    chosen = usable.groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
+    others = may(docs.select("doc_id")).orderBy(F.xxhash64("doc_id", F.lit(1)), "doc_id").limit(rows).distinct()
+    known = labels.select("doc_id").join(F.broadcast(others), "doc_id", "left_semi").distinct()
+    every = chosen.unionByName(others.join(known, "doc_id", "left_anti").withColumn("toxic", F.lit(-1)))
+    return docs.select("doc_id", "text").join(F.broadcast(every), "doc_id")  # twice ``rows`` at most
 
 
-def _gather(sampled: DataFrame) -> list:
-    """(toxic, features as joined text, pattern votes) of the sampled rows."""
+def feature_counts(sampled: DataFrame) -> DataFrame:
+    """(feature, clean, bad): how many labelled rows of either class hold each feature that ``MIN_DOCS`` of them hold."""
 
     def make():
         def step(text, toxic):
+            if toxic >= 0:
+                for f in {f for w in set(WORD.findall((text or "").lower())) for f in features_of(w)}:
+                    yield f, toxic
+
+        return step
+
+    rows = stream_rows(sampled, [F.col("text"), F.col("toxic")], make, "feature string, toxic int")
+    return rows.groupBy("feature").agg(F.count_if(F.col("toxic") == 0).alias("clean"), F.count_if(F.col("toxic") == 1).alias("bad")).where(F.col("clean") + F.col("bad") >= MIN_DOCS)
+
+
+def chosen_features(counts: DataFrame, n0: int, n1: int) -> tuple[list[str], list[str]]:
+    """(features, mined voters), the strongest first."""
+    odds = F.log((F.col("bad") + 0.5) / (n1 + 1)) - F.log((F.col("clean") + 0.5) / (n0 + 1))
+    scored = counts.select("feature", "bad", (F.col("bad") + F.col("clean")).alias("n"), F.round(odds, 9).alias("odds"))
+    features = scored.orderBy(F.desc(F.abs("odds") * F.sqrt("n")), "feature").limit(FEATURES).collect()
+    sure = F.col("odds") - ERRORS * F.sqrt(1 / (F.col("bad") + 0.5) + 1 / (F.col("n") - F.col("bad") + 0.5))
+    mined = scored.where(sure >= math.log(MIN_ODDS)).orderBy(F.desc(F.col("odds") * F.sqrt("bad")), "feature").limit(MINED).collect()
+    return [r["feature"] for r in features], [r["feature"] for r in mined]
+
+
+def gather(sampled: DataFrame, features: list[str], voters: list[str], rows: int = FIT_ROWS) -> list:
+    """(toxic, features, votes) of twice ``rows`` sampled rows at most: packed pairs of a feature's number and count, and packed numbers of the voters that fire."""
+    place, votes = {f: i for i, f in enumerate(features)}, {f: i for i, f in enumerate(voters)}
+    shipped = sampled.sparkSession.sparkContext.broadcast((place, votes))
+
+    def make():
+        place, votes = shipped.value
+
+        def step(doc_id, text, toxic):
             text = text or ""
             words = WORD.findall(text.lower())
-            counts = Counter()
-            for w in set(words):
-                counts.update(features_of(w))
-            fired = [k for k, v in votes_of_patterns(text, words).items() if v]
-            yield int(toxic), "\n".join(f"{f}\t{n}" for f, n in counts.items()), "\n".join(fired)
+            counts = Counter(f for w in set(words) for f in features_of(w))
+            fired = [votes[f] for f in counts if f in votes] + [votes[k] for k, v in votes_of_patterns(text, words).items() if v and k in votes]
+            held = [x for f, n in counts.items() if f in place for x in (place[f], n)]
+            yield doc_id, zlib.crc32(text.encode("utf-8", "surrogatepass")), toxic, np.array(held, dtype="<i4").tobytes(), np.array(fired, dtype="<i4").tobytes()
 
         return step
 
-    return stream_rows(sampled, [F.col("text"), F.col("toxic")], make, "toxic int, features string, fired string").collect()
+    key = type_of(sampled, "doc_id")
+    got = stream_rows(sampled, [F.col("doc_id"), F.col("text"), F.col("toxic")], make, f"doc_id {key}, mark bigint, toxic int, features binary, votes binary")
+    return got.orderBy(F.xxhash64("doc_id"), "doc_id", "mark").limit(2 * rows).collect()
 
 
-def label_model(votes: np.ndarray, gold: np.ndarray, rounds: int = 25) -> tuple[np.ndarray, np.ndarray]:
-    """Posterior of each row and the weight of each voter's correlation discount.
+def label_model(votes: np.ndarray, on0: np.ndarray, on1: np.ndarray, prior: float, weight: float = WEIGHT, rounds: int = 25) -> tuple[np.ndarray, np.ndarray]:
+    """Posterior of each row and the share of each voter's evidence that counts.
 
-    votes: rows x voters of 0 and 1. gold: the annotator's label, itself a voter of high but not
-    perfect accuracy. Class-wise firing rates are estimated by EM; the excess of joint firing within
-    the classes gives each voter the number of its correlated fellows, by which its evidence is divided.
+    votes: rows x voters of 0 and 1. on0, on1: how often the voters fire on either class, as a first guess that weighs
+    as much as ``weight`` rows; prior: the share of the class. EM estimates the rates from the votes alone. What voters fire together
+    beyond what the classes explain gives each the number of its correlated fellows, by which its evidence is divided.
     """
     n, m = votes.shape
-    post = np.where(gold == 1, 0.97, 0.03)
-    share = np.ones(m)
+    first0, first1, share = on0, on1, np.ones(m)
+    post = np.full(n, prior)
     for step in range(rounds):
-        prior = np.clip(post.mean(), 1e-3, 1 - 1e-3)
-        on1 = (post @ votes + 0.1) / (post.sum() + 1.0)
-        on0 = ((1 - post) @ votes + 0.1) / ((1 - post).sum() + 10.0)
-        g1 = np.clip((post @ gold + 9) / (post.sum() + 10), 0.5, 0.99)
-        g0 = np.clip(((1 - post) @ gold + 0.1) / ((1 - post).sum() + 10), 0.01, 0.5)
-        if step == 1 and m:
+        odds = np.log(prior / (1 - prior)) + votes @ (share * np.log(on1 / on0)) + (1 - votes) @ (share * np.log((1 - on1) / (1 - on0)))
+        new = 1 / (1 + np.exp(-np.clip(odds, -30, 30)))
+        moved, post = np.abs(new - post).max(initial=0.0), new
+        if step > 1 and moved < 1e-4:
+            break
+        on1 = np.clip((post @ votes + weight * first1) / (post.sum() + weight), 1e-5, 1 - 1e-5)
+        on0 = np.clip(((1 - post) @ votes + weight * first0) / ((1 - post).sum() + weight), 1e-5, 1 - 1e-5)
+        if step == 0 and m:
             rest = (votes - np.outer(post, on1) - np.outer(1 - post, on0)).astype(np.float32)
             cov = rest.T @ rest / n
             sd = np.sqrt(np.maximum(np.diag(cov), 1e-9))
             share = 1.0 / np.maximum(1.0, (np.abs(cov / np.outer(sd, sd)) > CORRELATED).sum(axis=0))
-        odds = np.log(prior / (1 - prior)) + np.where(gold == 1, np.log(g1 / g0), np.log((1 - g1) / (1 - g0)))
-        odds = odds + votes @ (share * np.log(on1 / on0)) + (1 - votes) @ (share * np.log((1 - on1) / (1 - on0)))
-        new = 1 / (1 + np.exp(-np.clip(odds, -30, 30)))
-        if np.abs(new - post).max() < 1e-4:
-            post = new
-            break
-        post = new
     return post, share
 
 
@@ -197,40 +237,33 @@ class Model:
 
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Model:
-    """Voters, label model and classifier from a bounded sample of labelled rows."""
-    got = _gather(sample(docs, labels, rows))
+    """Voters, label model and classifier from a bounded sample of rows."""
     given = Model({bucket(w): 4.0 for w in LEXICON}, -3.0)
-    gold = np.array([r["toxic"] for r in got])
-    if not len(gold) or gold.min() == gold.max():
+    sampled = sample(docs, labels, rows)
+    sizes = {r["toxic"]: r["count"] for r in sampled.where("toxic >= 0").groupBy("toxic").count().collect()}
+    n0, n1 = sizes.get(0, 0), sizes.get(1, 0)
+    if not n0 or not n1:
         return given
-    seen: dict[str, list[int]] = defaultdict(lambda: [0, 0])
-    for r in got:
-        for line in r["features"].split("\n"):
-            seen[line.rpartition("\t")[0]][r["toxic"]] += 1
-    n1, n0 = int(gold.sum()), int((1 - gold).sum())
-    odds = {f: math.log((a1 + 0.5) / (n1 + 1)) - math.log((a0 + 0.5) / (n0 + 1)) for f, (a0, a1) in seen.items() if a0 + a1 >= MIN_DOCS}
-    mined = sorted((f for f, x in odds.items() if f and x >= math.log(MIN_ODDS)), key=lambda f: (-odds[f] * math.sqrt(seen[f][1]), f))[:MINED]
-    voters = {f: i for i, f in enumerate(dict.fromkeys([*LEXICON, *mined, "p:shouting", "p:marks", "p:repeated_insult"]))}
-    votes = np.zeros((len(got), len(voters)))
-    used = {f: i for i, f in enumerate(sorted((f for f in odds if f), key=lambda f: (-abs(odds[f]) * math.sqrt(sum(seen[f])), f))[:FEATURES])}
+    used, mined = chosen_features(feature_counts(sampled), n0, n1)
+    voters = [*dict.fromkeys([*LEXICON, *mined, *PATTERNS])]
+    got = gather(sampled, used, voters, rows)
+    gold = np.array([r["toxic"] for r in got])
+    votes = np.zeros((len(got), len(voters)), dtype=np.float32)
     ri, ci, va = [], [], []
     for i, r in enumerate(got):
-        for line in r["features"].split("\n"):
-            f, _, k = line.rpartition("\t")
-            if f in voters:
-                votes[i, voters[f]] = 1
-            if f in used:
-                ri.append(i), ci.append(used[f]), va.append(float(k))
-        for f in filter(None, r["fired"].split("\n")):
-            votes[i, voters[f]] = 1
-    post, _ = label_model(votes, gold)
-    ri, ci, va = np.array(ri, dtype=np.int64), np.array(ci, dtype=np.int64), np.array(va)
-    w, b = train(ri, ci, va, len(got), len(used), post)
-    b -= best_cut(held_scores(ri, ci, va, len(got), len(used), post), gold)
+        votes[i, np.frombuffer(r["votes"], dtype="<i4")] = 1
+        held = np.frombuffer(r["features"], dtype="<i4").reshape(-1, 2)
+        ri.append(np.full(len(held), i)), ci.append(held[:, 0]), va.append(held[:, 1])
+    ri, ci, va = (np.concatenate(x).astype(t) for x, t in ((ri, np.int64), (ci, np.int64), (va, np.float64)))
+    rate = lambda y: (votes[gold == y].sum(axis=0) + 0.05) / ((gold == y).sum() + 1.0)
+    post, _ = label_model(votes, rate(0), rate(1), n1 / (n0 + n1))
+    n, m, labelled = len(got), len(used), gold >= 0
+    w, b = train(ri, ci, va, n, m, post)
+    b -= best_cut(held_scores(ri, ci, va, n, m, post)[labelled], gold[labelled])
     weights = {bucket(x): 1.0 for x in LEXICON if x not in used}
-    for f, i in used.items():
-        if abs(w[i]) > 1e-4:
-            weights[bucket(f)] = weights.get(bucket(f), 0.0) + float(w[i])
+    for f, x in zip(used, w):
+        if abs(x) > 1e-4:
+            weights[bucket(f)] = weights.get(bucket(f), 0.0) + float(x)
     return Model(weights, b)
 
 

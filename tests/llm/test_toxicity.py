@@ -1,3 +1,4 @@
+import math
 import zlib
 
 import numpy as np
@@ -31,16 +32,49 @@ def test_labels_of_held_out_rows_are_never_read(spark, data):
     assert a.weights == b.weights and a.bias == b.bias
 
 
+def plain_posterior(votes, on0, on1, prior, share):
+    """Naive Bayes row by row, for two classes."""
+    out = []
+    for row in votes:
+        z = math.log(prior / (1 - prior))
+        for v, a, b, s in zip(row, on0, on1, share):
+            z += s * (math.log(b / a) if v else math.log((1 - b) / (1 - a)))
+        out.append(1 / (1 + math.exp(-max(-30.0, min(30.0, z)))))
+    return out
+
+
 def test_label_model_finds_good_and_copied_voters():
+    """Accuracies are found from votes alone, started from poor guesses; a copied voter counts half."""
     rnd = np.random.default_rng(1)
-    y = rnd.random(3000) < 0.2
-    fire = lambda p1, p0: (rnd.random(3000) < np.where(y, p1, p0)).astype(float)
-    good, bad = fire(0.8, 0.01), fire(0.3, 0.28)
-    copy = np.where(rnd.random(3000) < 0.95, bad, fire(0.3, 0.28))
-    gold = np.where(rnd.random(3000) < 0.05, ~y, y).astype(int)
-    post, share = toxicity.label_model(np.stack([good, bad, copy], axis=1), gold)
-    assert ((post > 0.5) == y).mean() > 0.945  # the best possible here is 0.952
-    assert share[0] == 1.0 and share[1] < 1.0 and share[2] < 1.0
+    y = rnd.random(6000) < 0.2
+    fire = lambda p1, p0: (rnd.random(6000) < np.where(y, p1, p0)).astype(float)
+    good = [fire(0.7, 0.02) for _ in range(4)]
+    bad = fire(0.3, 0.28)
+    copy = np.where(rnd.random(6000) < 0.95, bad, fire(0.3, 0.28))
+    votes = np.stack([*good, bad, copy], axis=1)
+    on0, on1 = np.full(6, 0.1), np.full(6, 0.5)
+    post, share = toxicity.label_model(votes, on0, on1, 0.2, weight=50.0)
+    assert ((post > 0.5) == y).mean() > 0.97
+    assert list(share) == [1, 1, 1, 1, 0.5, 0.5]
+    first, _ = toxicity.label_model(votes, on0, on1, 0.2, rounds=1)
+    assert np.allclose(first, plain_posterior(votes, on0, on1, 0.2, np.ones(6)))
+
+
+def test_pattern_voters():
+    fired = lambda t: {k for k, v in toxicity.votes_of_patterns(t, toxicity.WORD.findall(t.lower())).items() if v}
+    assert fired("you are an idiot") == {"p:addressed", "p:dense"} and fired("THIS IS AN OUTRAGE, ALL OF IT!") == {"p:shouting"}
+    assert fired("what?! " + "word " * 60 + "idiot " + "word " * 60 + "trash") == {"p:marks", "p:repeated_insult"} and not fired("")
+
+
+def test_sample_is_bounded_and_parts_labelled_from_others(spark):
+    """One id on very many rows still brings no more rows to the driver than the bound."""
+    docs = spark.range(400).selectExpr("id % 40 AS doc_id", "concat('word', id, ' idiot') AS text")
+    labels = spark.range(0, 40, 2).selectExpr("id AS doc_id", "CAST(id % 4 = 0 AS INT) AS toxic")
+    got = toxicity.sample(docs, labels, 5)
+    per = {r["doc_id"]: r["toxic"] for r in got.select("doc_id", "toxic").distinct().collect()}
+    assert sum(t >= 0 for t in per.values()) == 5 and all((t >= 0) == (k % 2 == 0) for k, t in per.items())
+    assert not [k for k in per if zlib.crc32(str(k).encode()) % 5 == 0]
+    assert len(toxicity.gather(got, [], ["idiot"], 5)) <= 10
 
 
 def test_edges(spark, edges, wide, empty):
