@@ -18,6 +18,8 @@ from pyspark.sql.pandas.types import to_arrow_schema
 ROWS_PER_BATCH = 512
 #: Bytes of strings and binaries after which an output batch is handed over.
 FLUSH_BYTES = 4 << 20
+#: Rows of two or three numbers each that are broadcast at most: some 12 MB.
+FEW_ROWS = 500_000
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -124,6 +126,11 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return out
 
 
+def few(df: DataFrame, rows: int = FEW_ROWS) -> DataFrame:
+    """A written table of a few numbers a row, marked for broadcast if it has at most so many rows, else for a shuffle."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df.hint("shuffle_hash")
+
+
 def forget(df: DataFrame) -> None:
     """Delete the table behind ``materialise``; nothing may read it afterwards."""
     path = getattr(df, "_scratch_path", None)

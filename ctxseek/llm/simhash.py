@@ -27,45 +27,64 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ctxseek.llm import similar
-from ctxseek.llm.common import forget, materialise, own_name, read, stream_rows, whole_rows, type_of
+from ctxseek.llm.common import few, forget, materialise, own_name, read, stream_rows, type_of, whole_rows
 
 SEED = 42
 #: Words in a shingle and bits that linked fingerprints may differ in.
 SHINGLE, RADIUS = 3, 2
 #: Shingles whose bits are counted at once; bounds the memory of one long text.
-BLOCK = 1 << 16
+BLOCK = 255
 
 
 def fingerprint(text: str | None, size: int = SHINGLE) -> int:
     """The SimHash of a text: a bit is one if it is set in over half of the shingle hashes."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    return _fingerprint(similar.words_of(text), size)
+
+
+def _fingerprint(words: list[bytes], size: int = SHINGLE) -> int:
     if not words:
         return 0
-    if len(words) < size:
-        hashes = [xxhash.xxh64_intdigest(b" ".join(words), SEED)]
-    else:
-        digest = xxhash.xxh64_intdigest
-        hashes = [digest(b" ".join(s), SEED) for s in zip(*(words[i:] for i in range(size)))]
+    size = min(size, len(words))
+    digest = xxhash.xxh64_intdigest
+    hashes = np.array([digest(b" ".join(s), SEED) for s in zip(*(words[i:] for i in range(size)))], dtype="<u8")
     counts = np.zeros(64, dtype=np.int64)
-    for i in range(0, len(hashes), BLOCK):
-        block = np.array(hashes[i : i + BLOCK], dtype="<u8")
-        counts += np.unpackbits(block.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return sum(1 << i for i in range(64) if 2 * int(counts[i]) > len(hashes))
+    for i in range(0, len(hashes), BLOCK):  # as many as a byte can count
+        bits = np.unpackbits(hashes[i : i + BLOCK].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        counts += np.add.reduce(bits, axis=0, dtype=np.uint8)
+    return int(np.packbits(2 * counts > len(hashes), bitorder="little").view("<u8")[0])
+
+
+def _signed(x: int) -> int:
+    return x - (1 << 64) if x >> 63 else x
+
+
+def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE) -> DataFrame:
+    """(key, fp): the fingerprint as a signed 64-bit integer, one row for each row of documents."""
+
+    def make():
+        return lambda k, t: [(k, _signed(fingerprint(t, size)))]
+
+    return stream_rows(docs, [F.col(key), F.col(text)], make, f"{key} {type_of(docs, key)}, fp bigint")
+
+
+def marks_of(docs: DataFrame, text: str = "text") -> list:
+    """What a row is known by: the hashes of its text and of all of itself."""
+    return [F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.xxhash64(*whole_rows(docs))]
 
 
-def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, sketched: bool = False, marks: tuple = ()) -> DataFrame:
-    """(key, fp): the fingerprint as a signed 64-bit integer, one row for each row of documents; if asked, its sketch and 64-bit marks."""
+def sketched(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE) -> DataFrame:
+    """(key, fp, bands, sig, text_mark, row_mark): fingerprints with what ``similar`` needs; a wordless text has no bands."""
 
     def make():
-        def step(k, t, *rest):
-            fp = fingerprint(t, size)
-            fp = fp - (1 << 64) if fp >> 63 else fp
-            yield (k, fp, similar.sketch(t), *rest) if sketched else (k, fp, *rest)
+        def step(k, t, *marks):
+            words = similar.words_of(t)
+            least = similar.sketch(similar.shingle_hashes(words)) if words else None
+            yield k, _signed(_fingerprint(words, size)), similar.bands(least) if words else None, similar.signature(least) if words else None, *marks
 
         return step
 
-    more = "".join(f", mark{i} bigint" for i in range(len(marks)))
-    return stream_rows(docs, [F.col(key), F.col(text), *marks], make, f"{key} {type_of(docs, key)}, fp bigint{', sketch binary' if sketched else ''}{more}")
+    schema = f"{key} {type_of(docs, key)}, fp bigint, bands array<bigint>, sig array<bigint>, text_mark bigint, row_mark bigint"
+    return stream_rows(docs, [F.col(key), F.col(text), *marks_of(docs, text)], make, schema)
 
 
 def _masks(bits: int) -> list[int]:
@@ -102,58 +121,80 @@ def components(edges: DataFrame, rounds: int = 64) -> DataFrame:
     for _ in range(rounds):
         heard = both.join(labels.select(F.col("node").alias("other"), "root"), "other").groupBy("node").agg(F.min("root").alias("heard"))
         stepped = labels.join(heard, "node").select("node", F.col("root").alias("was"), F.least("root", "heard").alias("root"))
-        stepped = materialise(stepped, "steps")
         jump = stepped.select(F.col("node").alias("root"), F.col("root").alias("far"))
         # a label that many nodes share is one row on the right; Spark splits the left side where it is uneven
         closed = stepped.join(jump, "root", "left").select("node", "was", F.least("root", F.coalesce("far", "root")).alias("root"))
         new = materialise(closed, "labels")
-        moved = new.where(F.col("was") != F.col("root")).limit(1).count()
-        forget(stepped)
+        moved = not new.where(F.col("was") != F.col("root")).isEmpty()
         forget(labels)
         labels = new
         if not moved:
             break
     else:
         raise RuntimeError("components did not settle; allow more rounds")
+    forget(both)
     return labels.select("node", "root")
 
 
-def grouped(own: DataFrame, radius: int = RADIUS, sketched: bool = False) -> DataFrame:
-    """(node, root) of all linked fingerprints; ``sketched`` adds the links of similar shingle sets."""
-    edges = links(own, radius)
-    return similar.components(own, materialise(edges, "balls"), components) if sketched else components(edges)
+def similar_roots(own: DataFrame, docs: DataFrame, text: str = "text", radius: int = RADIUS) -> DataFrame:
+    """(node, root) of texts that balls link or that are alike; ``own`` is that of ``sketched``, written, and text marks are nodes."""
+    per = own.groupBy("text_mark").agg(F.min(F.struct("fp", "bands", "sig")).alias("s"))
+    nodes = materialise(per.select(F.col("text_mark").alias("node"), "s.*"), "sketches")
+    heads = materialise(nodes.groupBy("fp").agg(F.min("node").alias("head")), "heads")  # one text for each fingerprint
+    same = nodes.join(heads, "fp").where(F.col("node") != F.col("head")).select(F.col("head").alias("a"), F.col("node").alias("b"))
+    head = lambda at: heads.select(F.col("fp").alias(at), F.col("head").alias(f"_{at}"))
+    balls = links(own, radius).join(head("a"), "a").join(head("b"), "b").select(F.col("_a").alias("a"), F.col("_b").alias("b"))
+    known = materialise(same.union(balls), "known")
+
+    def shingled(wanted: DataFrame) -> DataFrame:
+        chosen = materialise(wanted, "wanted")
+        name = own_name(docs, "text_mark")
+        texts = docs.withColumn(name, marks_of(docs, text)[0]).join(few(chosen.toDF(name)), name).select(F.col(name).alias("node"), F.col(f"`{text}`").alias("text"))
+
+        def make():
+            return lambda node, t: [(node, similar.shingle_hashes(similar.words_of(t)).astype("<u8").tobytes())]
+
+        return stream_rows(texts, [F.col("node"), F.col("text")], make, "node bigint, hashes binary").dropDuplicates(["node"])
+
+    roots = similar.components(nodes.where(F.col("bands").isNotNull()), known, components, shingled)
+    for table in (nodes, heads):
+        forget(table)
+    return roots
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, radius: int = RADIUS, sketched: bool = False) -> DataFrame:
-    """(key, fp, component_id): one row for each row of documents; ``sketched`` adds the links of similar shingle sets."""
-    own = materialise(fingerprints(docs, key, text, size, sketched), "fingerprints")
-    roots = grouped(own, radius, sketched)
-    least = materialise(own.groupBy("fp").agg(F.min(key).alias("least")), "least")
-    placed = least.join(roots, least.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = SHINGLE, radius: int = RADIUS, alike: bool = False) -> DataFrame:
+    """(key, fp, component_id): one row for each row of documents; ``alike`` adds the links of similar shingle sets."""
+    own = materialise((sketched if alike else fingerprints)(docs, key, text, size), "fingerprints")
+    roots, node = (similar_roots(own, docs, text, radius), "text_mark") if alike else (components(links(own, radius)), "fp")
+    least = materialise(own.groupBy(node).agg(F.min(key).alias("least")), "least")
+    placed = least.join(roots, least[node] == roots["node"], "left").select(node, "least", F.coalesce("root", node).alias("root"))
     smallest = placed.groupBy("root").agg(F.min("least").alias("component_id"))
-    found = placed.join(smallest, "root").select("fp", "component_id")
-    return own.join(found, "fp").select(key, "fp", "component_id")
+    found = placed.join(smallest, "root").select(node, "component_id")
+    return own.join(found, node).select(key, "fp", "component_id")
 
 
 def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The documents, one of each component: that of the smallest id, ties by text and row; a null id comes last.
 
-    A row is known by its id and the hashes of its text and of itself, so that neither null ids nor texts that
-    share an id are taken for one. Repeated rows count as copies, so one of them stays.
+    A row is known by the hashes of its text and of itself, so that neither null ids nor texts that share an
+    id are taken for one. Repeated rows count as copies, so one of them stays. Only the marks of rows that go, and of rows that
+    occur again, meet the documents.
     """
-    marks = (F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.xxhash64(*whole_rows(docs)))
-    own = materialise(fingerprints(docs, key, text, sketched=True, marks=marks), "fingerprints")
-    roots = grouped(own, sketched=True)
-    least = own.groupBy("fp").agg(F.min(F.struct(F.col(key).isNull().alias("none"), F.col(key).alias("id"), "mark0", "mark1")).alias("first"))
-    placed = least.join(roots, least.fp == roots.node, "left").select("first", F.coalesce("root", "fp").alias("root"))
-    names = [own_name(docs, n) for n in ("stay", "text", "row", "n")]
-    stay = placed.groupBy("root").agg(F.min("first").alias("first")).select(*(F.col(f"first.{c}").alias(n) for c, n in zip(("id", "mark0", "mark1"), names)))
-    ours = [own_name(docs, n) for n in ("own_text", "own_row")]
-    marked = docs.withColumns(dict(zip(ours, marks)))
-    same = F.col(key).eqNullSafe(F.col(names[0])) & (F.col(ours[0]) == F.col(names[1])) & (F.col(ours[1]) == F.col(names[2]))
-    kept = marked.join(stay.hint("shuffle_hash"), same, "left_semi")
-    w = Window.partitionBy(key, *ours).orderBy(ours[1])
-    return kept.withColumn(names[3], F.row_number().over(w)).where(F.col(names[3]) == 1).drop(names[3], *ours)
+    own = materialise(sketched(docs, key, text), "fingerprints")
+    roots = similar_roots(own, docs, text)
+    least = own.groupBy("text_mark").agg(F.min(F.struct(F.col(key).isNull().alias("none"), F.col(key).alias("id"), "text_mark", "row_mark")).alias("first"))
+    placed = least.join(roots, least["text_mark"] == roots["node"], "left").select("first", F.coalesce("root", "text_mark").alias("root"))
+    stay = placed.groupBy("root").agg(F.min("first").alias("first")).select("first.text_mark", "first.row_mark", F.lit(True).alias("stays"))
+    rows = own.groupBy("text_mark", "row_mark").agg(F.count("*").alias("n"))
+    fates = rows.join(stay.hint("shuffle_hash"), ["text_mark", "row_mark"], "left").where(F.col("stays").isNull() | (F.col("n") > 1))
+    fates = materialise(fates.select("text_mark", "row_mark", F.coalesce("stays", F.lit(False)).alias("stays")), "fates")
+    names = [own_name(docs, c) for c in ("text_mark", "row_mark")]
+    marked = docs.withColumns(dict(zip(names, marks_of(docs, text))))
+    kept = marked.join(few(fates.select("text_mark", "row_mark").toDF(*names)), names, "left_anti").select(*whole_rows(docs))
+    again = fates.where("stays").select("text_mark", "row_mark").toDF(*names)
+    if again.isEmpty():
+        return kept
+    return kept.unionByName(marked.join(few(again), names, "left_semi").dropDuplicates(names).select(*whole_rows(docs)))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

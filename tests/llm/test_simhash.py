@@ -34,21 +34,20 @@ def jaccard(a, b):
     return len(a & b) / len(a | b) if a | b else 0.0
 
 
+def sketch_of(text):
+    return similar.sketch(similar.shingle_hashes(similar.words_of(text)))
+
+
 def brute_near(texts):
-    """component of each (id, text): links of two bits, and links of sketches that meet in a band and agree."""
-    fps = [(k, plain(t)) for k, t in texts]
-    held = {}
-    for (_, f), (_, t) in zip(fps, texts):
-        values = similar.sketch(t)
-        if values is not None:
-            held[f] = min(values, held.get(f, values))
-    keys = {f: set(similar.bands(v)) for f, v in held.items()}
+    """component of each (id, text): links of two bits, and links of texts that meet in a band and are alike."""
+    sets = {t: shingle_set(t) for _, t in texts}
     met = {}
-    for f, ks in keys.items():
-        for k in ks:
-            met.setdefault(k, []).append(f)
-    near = {(a, b) for fs in met.values() for a in fs for b in fs if a < b and similar.likeness(held[a], held[b]) >= similar.SIMILAR - similar.SLACK}
-    return brute(fps, near)
+    for t in sets:
+        for k in set(similar.bands(sketch_of(t))) if sets[t] else ():
+            met.setdefault(k, []).append(t)
+    pairs = {(a, b) for ts in met.values() for i, a in enumerate(ts) for b in ts[:i]}
+    near = {(plain(a), plain(b)) for a, b in pairs if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])}
+    return brute([(k, plain(t)) for k, t in texts], near)
 
 
 def brute(fps, near=()):
@@ -141,25 +140,49 @@ def test_near_copies(spark, data):
                 copy[rnd.randrange(len(copy))] = rnd.choice(vocabulary)
             texts.append(" ".join(copy).upper())
     rows = [*enumerate(texts), *((r["doc_id"] + 1000, r["text"]) for r in read(spark, data, "documents").collect())]
-    got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), sketched=True).collect()}
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), alike=True).collect()}
     assert got == {k: c for k, _, c in brute_near(rows)}
     for i in range(0, len(texts), 5):
         for j in range(i + 1, i + 5):
             if jaccard(texts[i], texts[j]) >= 0.85:
                 assert got[i] == got[j]
     sets = {k: shingle_set(t) for k, t in rows}
+    bits = {k: plain(t) for k, t in rows}
     for k, c in got.items():
         if k != c and sets[k]:
-            assert max(len(sets[k] & sets[o]) / len(sets[k] | sets[o]) for o in got if o != k and got[o] == c) >= 0.7
+            others = [o for o in got if o != k and got[o] == c]
+            assert any(jaccard_of(sets[k], sets[o]) >= 0.8 or bin(bits[k] ^ bits[o]).count("1") <= 2 for o in others)
+
+
+def jaccard_of(a, b):
+    return len(a & b) / len(a | b) if a | b else 0.0
+
+
+def test_all_links_of_the_table(spark, data):
+    """Against all pairs, at four fifths and more: recall of the links at least 0.95, and of the given texts no other link."""
+    texts = {r["doc_id"]: r["text"] for r in read(spark, data, "documents").collect()}
+    sets = {k: shingle_set(t) for k, t in texts.items()}
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(read(spark, data, "documents"), alike=True).collect()}
+    keys = sorted(k for k in sets if sets[k])
+    true = [(a, b) for i, a in enumerate(keys) for b in keys[:i] if jaccard_of(sets[a], sets[b]) >= 0.8]
+    assert true and sum(got[a] == got[b] for a, b in true) >= 0.95 * len(true)
 
 
-def test_likeness_follows_jaccard():
+def test_signatures_follow_jaccard(spark):
     rnd = random.Random(8)
+    rows, want = [], []
     for share in (0.5, 0.8, 0.95):
         a = [f"a{rnd.randrange(10**6)}" for _ in range(600)]
         b = a[: int(600 * share)] + [f"b{i}" for i in range(600 - int(600 * share))]
         a, b = " ".join(a), " ".join(b)
-        assert abs(similar.likeness(similar.sketch(a), similar.sketch(b)) - jaccard(a, b)) < 0.12
+        rows.append((similar.signature(sketch_of(a)), similar.signature(sketch_of(b))))
+        want.append(jaccard(a, b))
+        x, y = (similar.shingle_hashes(similar.words_of(t)).tobytes() for t in (a, b))
+        assert similar.alike(x, y) == (jaccard(a, b) >= 0.8) and similar.alike(x, x)
+    got = spark.createDataFrame(rows, "a array<bigint>, b array<bigint>").select(similar.differing(F.col("a"), F.col("b")).alias("d")).collect()
+    for r, j in zip(got, want):
+        assert abs(r["d"] / similar.VALUES - 0.9375 * (1 - j)) < 0.1
+    assert 60 < similar.most_differing() < 80
 
 
 def star(n, seed=9):
@@ -179,10 +202,10 @@ def test_stars_of_copies(spark):
     """Members of a band that are alike are linked, whichever they are, in groups of any size."""
     for n in (100, 1000):
         rows = star(n)
-        got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), sketched=True).collect()}
+        got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), alike=True).collect()}
         assert got == {k: c for k, _, c in brute_near(rows)}
-        alone = [k for k, c in got.items() if c != got[0]]
-        assert len(alone) <= n // 20 and not [k for k in alone if jaccard(rows[0][1], rows[k][1]) >= 0.85]
+        alike = [k for k, t in rows if jaccard(rows[0][1], t) >= 0.8]
+        assert len(alike) > n // 2 and sum(got[k] == got[0] for k in alike) >= 0.99 * len(alike)
 
 
 def test_survivors_by_component(spark):
