@@ -22,7 +22,8 @@ from ctxseek.functions.pattern import Query, parse_query  # noqa: E402
 from ctxseek.metrics import measure  # noqa: E402
 from ctxseek.plans import aggjoin  # noqa: E402
 from ctxseek.plans.engine import documents_engine  # noqa: E402
-from ctxseek.plans.search import search, search_batch  # noqa: E402
+from ctxseek.plans.batch import search_batch  # noqa: E402
+from ctxseek.plans.search import search  # noqa: E402
 
 CONTEXTS = {"phone": 100, "email": 100, "card": 100, "insult": 100, "suffixnoun": 100}
 #: Queries of each set that are also run one by one, by every plan.

@@ -13,7 +13,7 @@ from ctxseek import reference_sql as ref
 from ctxseek.functions import scoring
 from ctxseek.functions.pattern import Pattern, Query, parse_query
 from ctxseek.operators import extract, index, ranking, relational
-from ctxseek.plans import aggjoin, mixed
+from ctxseek.plans import aggjoin, batch, mixed
 from ctxseek.plans import search as plans
 from ctxseek.plans.engine import Engine, documents_engine
 from ctxseek.sources import corpus, tables
@@ -299,8 +299,8 @@ def _batch(s):
     return s.sql(f"SELECT CAST(qid AS BIGINT) AS qid, terms, etype FROM VALUES {rows} AS q(qid, terms, etype)")
 
 
-add("m17_batch", _BATCH_SQL)(lambda s, d: plans.search_batch(_docs(s, d), _batch(s)))
-add("m17_batch_entity_keyed", _BATCH_SQL)(lambda s, d: plans.search_batch(documents_engine(s, d, {"insult": 19}), _batch(s), "entity_keyed"))
+add("m17_batch", _BATCH_SQL)(lambda s, d: batch.search_batch(_docs(s, d), _batch(s)))
+add("m17_batch_entity_keyed", _BATCH_SQL)(lambda s, d: batch.search_batch(documents_engine(s, d, {"insult": 19}), _batch(s), "entity_keyed"))
 
 
 @add("m18_aggregate_join", "SELECT n_name, count(*) AS orders, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS cents FROM customer JOIN orders ON c_custkey = o_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name HAVING count(*) > 10")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import Column
@@ -46,8 +47,11 @@ class Pattern:
             return chain[-1] - chain[0]
         return F.greatest(*words, thing) - F.least(*words, thing)
 
-    def condition(self, words: list[Column], thing: Column, terms: tuple[str, ...] = ()) -> Column:
-        """Whether positions in one document match; equal words are held in order, so no set counts twice."""
+    def condition(self, words: list[Column], thing: Column, terms: tuple[str, ...] = (), same: Callable | None = None) -> Column:
+        """Whether positions in one document match; equal words are held in order, so no set counts twice.
+
+        same: tells of two slots as a Column whether their words are equal, where a batch has many queries' words.
+        """
         ok = F.lit(True)
         if self.ordered:
             chain = self._chain(words, thing)
@@ -57,7 +61,10 @@ class Pattern:
             for i, a in enumerate(words):
                 ok = ok & (a != thing)
                 for j in range(i + 1, len(words)):
-                    ok = ok & ((a < words[j]) if terms and terms[i] == terms[j] else (a != words[j]))
+                    if same is not None:
+                        ok = ok & (a != words[j]) & (~same(i, j) | (a < words[j]))
+                    else:
+                        ok = ok & ((a < words[j]) if terms and terms[i] == terms[j] else (a != words[j]))
         i = 0
         for size in self.phrases:
             for j in range(i + 1, i + size):

@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ctxseek.functions.pattern import Pattern
 
@@ -35,8 +36,8 @@ TOP_R = 3
 def fold(matches: DataFrame, agg: str = "sum", unit: str = "tuple", key: tuple[str, ...] = ("entity",), stats: DataFrame | None = None) -> DataFrame:
     """(key, score, n_tuples, n_docs): matches (key, doc, epos, mscore) folded for each thing.
 
-    unit "occurrence" first takes the best tuple of each place. All folds but "top_r" have a state of
-    fixed size, so that Spark sums before it shuffles. "lift" divides by what the type's and the thing's
+    unit "occurrence" first takes the best tuple of each place. Folds have a state of
+    fixed size, so that Spark sums before it shuffles; "top_r" ranks within each task first. "lift" divides by what the type's and the thing's
     frequencies let expect; ``stats`` is (entity, n) of the type.
     """
     by = list(key)
@@ -55,11 +56,18 @@ def fold(matches: DataFrame, agg: str = "sum", unit: str = "tuple", key: tuple[s
         "avg": F.round(F.avg("mscore"), 6),
         "noisy_or": F.round(1 - F.exp(F.sum(F.log1p(-share))), 6),
         "lift": F.sum("mscore"),
-        "top_r": F.round(F.aggregate(F.slice(F.sort_array(F.collect_list("mscore"), asc=False), 1, TOP_R), F.lit(0.0), lambda a, x: a + x) / F.least(F.count("*"), F.lit(TOP_R)), 6),
+        "top_r": F.count("*"),
     }
     if agg not in kinds:
         raise ValueError(f"unknown fold {agg!r}")
+    if agg == "top_r":
+        # tasks send no more than the best few of a thing
+        w = Window.partitionBy(*by).orderBy(F.desc("mscore"))
+        best = matches.withColumn("_place", F.row_number().over(w)).where(F.col("_place") <= TOP_R)
+        best = best.groupBy(*by).agg(F.round(F.avg("mscore"), 6).alias("_best"))
     out = matches.groupBy(*by).agg(kinds[agg].alias("score"), F.sum("_t").alias("n_tuples"), F.countDistinct("doc").alias("n_docs"))
+    if agg == "top_r":
+        out = out.join(best, by).select(*by, F.col("_best").alias("score"), "n_tuples", "n_docs")
     if agg == "lift":
         if stats is None:
             raise ValueError("lift needs the frequencies of the type's things")

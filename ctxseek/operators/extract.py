@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ctxseek.operators.relational import small
 from ctxseek.sources.corpus import tokens_of
 
 
@@ -41,8 +42,8 @@ LICENSES = {
     "gpl-3": "this work is licensed under the gnu general public license version 3",
     "cc-by-nc": "licensed under cc by nc 4 0",
 }
-#: Dictionary entries that are sent to every task at once, at most.
-BROADCAST_ROWS = 1_000_000
+#: Words of an entry that must agree before all of it is compared, and labels that the classifier type takes at most.
+PREFIX, MOST_LABELS = 3, 1000
 
 
 def with_mentions(store: DataFrame, rules=RULES, words: dict[str, tuple[str, ...]] | None = None) -> DataFrame:
@@ -67,29 +68,34 @@ def extract_rules(tokens: DataFrame, rules=RULES) -> DataFrame:
     return tokens.select(F.explode(hits).alias("etype"), "doc", "pos", F.col("term").alias("entity"), F.lit(1.0).alias("conf"))
 
 
-def _small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """The frame, marked for broadcast only if it is known to be small."""
-    return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
-
-
 def extract_dictionary(tokens: DataFrame, entries: DataFrame) -> DataFrame:
     """Mentions of one-word entries; ``entries`` is (etype, term, entity)."""
-    return tokens.join(_small(entries), "term").select("etype", "doc", "pos", "entity", F.lit(1.0).alias("conf"))
+    return tokens.join(small(entries), "term").select("etype", "doc", "pos", "entity", F.lit(1.0).alias("conf"))
+
+
+def _prefixes(k: int):
+    """array<bigint>: the hash of the k words from every position on."""
+    return F.transform(F.sequence(F.lit(0), F.size("tokens") - k), lambda i: F.xxhash64(F.slice("tokens", i + 1, F.lit(k))))
 
 
 def extract_phrases(store: DataFrame, phrases: DataFrame) -> DataFrame:
     """Mentions of entries of several words, at their first word; ``phrases`` is (etype, entity, words array<string>).
 
-    First words meet in a join; only where one agrees is the rest of the entry compared.
+    Hashes of the first ``PREFIX`` words (of all, where there are fewer) meet in a join; only where they agree is the hash of the
+    whole entry compared, inside the document's array. A frequent first word thus makes no candidates by itself.
     """
-    entries = phrases.where(F.size("words") > 0).select("etype", "entity", "words", F.col("words")[0].alias("term"))
-    # only the places of first words leave the arrays; every one is then checked inside its document's array
-    places = store.select("doc", F.posexplode("tokens").alias("pos", "term"))
-    hits = places.join(_small(entries), "term").select("doc", "pos", "etype", "entity", "words")
-    by_doc = hits.groupBy("doc").agg(F.collect_list(F.struct("pos", "etype", "entity", "words")).alias("c"))
-    checked = store.select("doc", "tokens").join(by_doc, "doc").select(
-        "doc", F.explode(F.filter("c", lambda c: F.slice(F.col("tokens"), c["pos"] + 1, F.size(c["words"])) == c["words"])).alias("m")
-    )
+    n = F.size("words")
+    k = F.least(n, F.lit(PREFIX))
+    entries = phrases.where(n > 0).select("etype", "entity", n.alias("n"), F.xxhash64("words").alias("h"), k.alias("k"), F.xxhash64(F.slice("words", F.lit(1), k)).alias("g"))
+    hits = None
+    for k in range(1, PREFIX + 1):
+        own = entries.where(F.col("k") == k).drop("k")
+        places = store.where(F.size("tokens") >= k).select("doc", F.posexplode(_prefixes(k)).alias("pos", "g"))
+        one = places.join(small(own), "g").drop("g")
+        hits = one if hits is None else hits.unionByName(one)
+    by_doc = hits.groupBy("doc").agg(F.collect_list(F.struct("pos", "etype", "entity", "n", "h")).alias("c"))
+    whole = lambda c: (c["pos"] + c["n"] <= F.size("tokens")) & (F.xxhash64(F.slice("tokens", c["pos"] + 1, c["n"])) == c["h"])
+    checked = store.select("doc", "tokens").join(by_doc, "doc").select("doc", F.explode(F.filter("c", whole)).alias("m"))
     return checked.select("m.etype", "doc", "m.pos", "m.entity", F.lit(1.0).alias("conf"))
 
 
@@ -125,7 +131,9 @@ def extract_classifier(store: DataFrame, label: str = "lang", margin: float = 6.
     words = store.select(F.explode("tokens").alias("term")).where(F.col("term").rlike(r"^\p{L}{4,}$")).distinct()
     padded = F.concat(F.lit("^"), F.col("term"), F.lit("$"))
     grams = words.select("term", F.explode(F.transform(F.sequence(F.lit(1), F.length(padded) - 2), lambda i: F.substring(padded, i, F.lit(3)))).alias("gram"))
-    by_label = grams.join(F.broadcast(total))  # one row for each label
+    if total.limit(MOST_LABELS + 1).count() > MOST_LABELS:
+        raise ValueError(f"more than {MOST_LABELS} labels")
+    by_label = grams.crossJoin(F.broadcast(total))  # one row for each label, counted above
     scored = by_label.join(counts, ["label", "gram"], "left").groupBy("term", "label").agg(
         F.round(F.sum(F.log((F.coalesce("n", F.lit(0)) + 1) / (F.col("total") + F.lit(20000)))), 6).alias("score")
     )
@@ -134,10 +142,12 @@ def extract_classifier(store: DataFrame, label: str = "lang", margin: float = 6.
         F.map_from_entries(F.collect_list(F.struct("label", "score"))).alias("scores"),
         F.max("score").alias("most"),
     )
-    places = store.select("doc", label, F.posexplode("tokens").alias("pos", "term"))
-    stray = places.join(top, "term").where((F.col("best") != F.col(label)) & (F.col("most") - F.element_at("scores", F.col(label)) >= margin))
+    # which words stray is decided for each word and label that occur together; tokens meet only the words that do
+    seen = store.select(F.col(label).alias("label"), F.explode("tokens").alias("term")).where(F.col("term").rlike(r"^\p{L}{4,}$")).distinct()
     conf = F.round(1 / F.aggregate(F.map_values("scores"), F.lit(0.0), lambda a, x: a + F.exp(x - F.col("most"))), 6)
-    return stray.select(F.lit("strayword").alias("etype"), "doc", "pos", F.col("term").alias("entity"), conf.alias("conf"))
+    strays = seen.join(top, "term").where((F.col("best") != F.col("label")) & (F.col("most") - F.element_at("scores", F.col("label")) >= margin)).select("label", "term", conf.alias("conf"))
+    places = store.select("doc", F.col(label).alias("label"), F.posexplode("tokens").alias("pos", "term"))
+    return places.join(small(strays), ["label", "term"]).select(F.lit("strayword").alias("etype"), "doc", "pos", F.col("term").alias("entity"), "conf")
 
 
 def build_mentions(*parts: DataFrame) -> DataFrame:

@@ -88,7 +88,9 @@ def encode_positions(positions: Column) -> Column:
 
 def decode_positions(gaps: Column) -> Column:
     """The positions behind ``encode_positions``."""
-    return F.transform(gaps, lambda g, i: F.aggregate(F.slice(gaps, F.lit(1), i + 1), F.lit(0), lambda a, x: a + x))
+    start = F.struct(F.array().cast("array<int>").alias("out"), F.lit(0).alias("at"))
+    step = lambda a, g: F.struct(F.array_append(a["out"], a["at"] + g).alias("out"), (a["at"] + g).alias("at"))
+    return F.aggregate(gaps, start, step, lambda a: a["out"])
 
 
 def entity_node(entity: Column, p: int) -> Column:

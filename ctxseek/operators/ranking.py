@@ -55,17 +55,30 @@ def page_search(ctx, terms: tuple[str, ...], scorer: str = "tf", k1: float = 1.2
     return rows.groupBy("doc").agg(F.count("*").alias("_w"), score.alias("score")).where(F.col("_w") == len(names)).select("doc", "score")
 
 
-def positions(found: DataFrame, key: str = "doc") -> DataFrame:
-    """The rows with ``position``, from 1, by score downwards and then by key.
+#: Parts that scores, and keys of one frequent score, are cut into.
+PARTS = 64
 
-    Counts of distinct scores give every score's first position; only rows of equal score are sorted
-    together, so no task gets all rows.
+
+def positions(found: DataFrame, key: str = "doc", parts: int = PARTS) -> DataFrame:
+    """The rows with ``position``, from 1, by score downwards and then by a numeric key.
+
+    Quantiles cut the scores into parts; a score that is a quantile itself, as any frequent one is, makes a part of its own, which
+    quantiles of the keys cut further. Counts of the parts, a number of rows that doesn't grow, give every part's first position, and only
+    rows of one part are sorted together, so no task gets a large share of all rows.
     """
-    per = found.groupBy("score").agg(F.count("*").alias("_n"))
-    above = F.sum("_n").over(Window.orderBy(F.desc("score")).rowsBetween(Window.unboundedPreceding, -1))
-    starts = per.select("score", F.coalesce(above, F.lit(0)).alias("_above"))  # a row for each score
-    within = F.row_number().over(Window.partitionBy("score").orderBy(key))
-    return found.join(starts, "score").withColumn("position", F.col("_above") + within).drop("_above")
+    at = F.array(*(F.lit(i / parts) for i in range(1, parts)))
+    cuts = found.agg(F.percentile_approx("score", at, 10000).alias("s"), F.percentile_approx(key, at, 10000).alias("k")).first()
+    scores, keys = (sorted(set(c or ())) for c in (cuts["s"], cuts["k"]))
+    place = lambda c, values: sum((F.when(c > F.lit(v), 1).otherwise(0) for v in values), F.lit(0))
+    own = F.col("score").isin(scores) if scores else F.lit(False)
+    # higher scores come first: parts are numbered from the top, a quantile's own part after the part above it
+    part = -(2 * place(F.col("score"), scores) + F.when(own, 1).otherwise(0))
+    dealt = found.withColumn("_p", part).withColumn("_q", F.when(own, place(F.col(key), keys)).otherwise(0))
+    sizes = dealt.groupBy("_p", "_q").agg(F.count("*").alias("_n"))
+    above = F.sum("_n").over(Window.orderBy("_p", "_q").rowsBetween(Window.unboundedPreceding, -1))
+    starts = sizes.select("_p", "_q", F.coalesce(above, F.lit(0)).alias("_above"))  # at most twice ``parts`` times ``parts`` rows
+    within = F.row_number().over(Window.partitionBy("_p", "_q").orderBy(F.desc("score"), key))
+    return dealt.join(F.broadcast(starts), ["_p", "_q"]).withColumn("position", F.col("_above") + within).drop("_p", "_q", "_above")
 
 
 def best_pages(ctx, terms: tuple[str, ...], top_k: int | None = None, top_percent: int | None = None, scorer: str = "tf") -> DataFrame:

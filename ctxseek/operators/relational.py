@@ -7,6 +7,29 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 
+#: Bytes that are broadcast at most.
+BROADCAST_BYTES = 64 << 20
+
+
+def measured_bytes(df: DataFrame) -> Column:
+    """The bytes of a frame's cells, as a fold: letters of strings, of arrays' strings too, and eight for each other cell."""
+    size = F.lit(16)
+    for f in df.schema.fields:
+        kind, c = f.dataType.simpleString(), F.col(f"`{f.name}`")
+        if kind == "string":
+            size = size + 2 * F.coalesce(F.length(c), F.lit(0)) + 8
+        elif kind == "array<string>":
+            size = size + F.coalesce(F.aggregate(c, F.lit(0), lambda a, x: a + 2 * F.coalesce(F.length(x), F.lit(0)) + 8), F.lit(0)) + 8
+        else:
+            size = size + 8
+    return F.coalesce(F.sum(size), F.lit(0))
+
+
+def small(df: DataFrame, limit: int = BROADCAST_BYTES) -> DataFrame:
+    """The frame, marked for broadcast only if its measured bytes allow it; else joined by a shuffle."""
+    return F.broadcast(df) if df.agg(measured_bytes(df)).first()[0] <= limit else df
+
+
 def select_list(df: DataFrame, column: str, value, columns: list[str] | None = None) -> DataFrame:
     """Rows of one key, only the columns asked for; filter and columns reach the scan."""
     out = df.where(F.col(column) == value)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -12,6 +14,10 @@ from ctxseek.sources import corpus, tables
 NODES = 15
 
 
+class ReachError(ValueError):
+    """The pattern admits words further away than the context lists hold, or a type has no such lists."""
+
+
 class Engine:
     """Access to term, type and context lists.
 
@@ -25,6 +31,8 @@ class Engine:
         self._tokens = tokens if tokens is not None else (index.build_term_postings(store) if store is not None else None)
         self._mentions = mentions if mentions is not None else (index.build_type_postings(store) if store is not None else None)
         self._contexts: DataFrame | None = None
+        self._lengths: DataFrame | None = None
+        self._known: dict[str, int] = {}
         self.contexts, self.nodes = contexts or {}, nodes
         self.spark: SparkSession = self._tokens.sparkSession
 
@@ -66,10 +74,24 @@ class Engine:
             found = found.where(F.col("conf") >= min_conf)
         return found.select("entity", "doc", "epos", "pos", "conf")
 
+    def half_window(self, etype: str) -> int:
+        """The half-window of a type's context lists; where lists are stored, a type without them is refused."""
+        if self._contexts is not None and etype not in self.contexts:
+            raise ReachError(f"no context lists of {etype} are stored")
+        return self.contexts.get(etype, index.HALF_WINDOW)
+
     def lengths(self, terms: tuple[str, ...]) -> dict[str, int]:
-        """List lengths of a query's words: as many rows as the query has words."""
-        rows = self._tokens.where(F.col("term").isin(*terms)).groupBy("term").count().collect() if terms else []
-        return {t: 0 for t in terms} | {r["term"]: r["count"] for r in rows}
+        """List lengths of a query's words: as many rows as the query has words, from a stored table where there is one."""
+        new = sorted({t for t in terms if t not in self._known})
+        if new:
+            table = self._lengths if self._lengths is not None else self._tokens.where(F.col("term").isin(*new)).groupBy("term").agg(F.count("*").alias("n"))
+            rows = table.where(F.col("term").isin(*new)).groupBy("term").agg(F.sum("n").alias("n")).collect()
+            self._known |= {t: 0 for t in new} | {r["term"]: r["n"] for r in rows}
+        return {t: self._known[t] for t in terms}
+
+    def stored_lengths(self, terms: tuple[str, ...]) -> dict[str, int]:
+        """What ``lengths`` knows without counting a list; empty where no lengths are stored."""
+        return self.lengths(terms) if self._lengths is not None and len(set(terms)) > 1 else {}
 
     def cache(self, terms: tuple[str, ...] = (), etypes: tuple[str, ...] = ()) -> Engine:
         """An engine that keeps the lists of some words and types in memory, for queries that ask for them again."""
@@ -78,7 +100,7 @@ class Engine:
         return Engine(self.store, words, things, self.contexts, self.nodes)
 
     def save(self, prefix: str, contexts: dict[str, int] | None = None, nodes: int | None = None, dealt: bool = False) -> Engine:
-        """Write all lists as bucketed tables named by the prefix, and return an engine over them.
+        """Write all lists and the words' list lengths as tables named by the prefix, and return an engine over them.
 
         dealt: the store's documents are already dealt out over as many partitions by their id.
         """
@@ -91,7 +113,9 @@ class Engine:
             store = self.spark.table(f"{prefix}_store")
             tokens, mentions = index.build_term_postings(store), index.build_type_postings(store)
         tables.write_doc_partitioned(tokens, f"{prefix}_terms", p, dealt=store is not None)
-        tables.write_doc_partitioned(mentions, f"{prefix}_types", p, ("etype", "doc", "pos"), dealt=store is not None)
+        tables.write_doc_partitioned(mentions, f"{prefix}_types", p, ("doc", "pos"), store is not None, ("etype",))
+        counted = self.spark.table(f"{prefix}_terms").groupBy("term").agg(F.count("*").alias("n"))
+        counted.repartitionByRange(p, "term").sortWithinPartitions("term").write.option("parquet.block.size", tables.ROW_GROUP).mode("overwrite").saveAsTable(f"{prefix}_lengths")
         if kinds:
             built = None
             for half in sorted(set(kinds.values())):
@@ -103,8 +127,10 @@ class Engine:
 
     @classmethod
     def open(cls, spark: SparkSession, prefix: str, contexts: dict[str, int] | None = None, nodes: int = NODES, has_store: bool = True) -> Engine:
+        """An engine over stored lists. With context lists the session is told to take buckets by thing as enough for joins on more keys."""
         store = spark.table(f"{prefix}_store") if has_store else None
         out = cls(store, spark.table(f"{prefix}_terms"), spark.table(f"{prefix}_types"), contexts, nodes)
+        out._lengths = spark.table(f"{prefix}_lengths")
         if contexts:
             # entities own their buckets: joins on (entity, doc, epos) and folds by entity then need no exchange
             spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
@@ -112,15 +138,17 @@ class Engine:
         return out
 
     def append(self, prefix: str, more: DataFrame) -> None:
-        """Add new documents (doc, tokens, mentions) to the stored lists; bucket counts stay."""
+        """Add new documents (doc, tokens, mentions) to the stored lists; bucket counts stay. Stored lengths get a row more for
+        each new word list, and are summed when they are read."""
         p = self.nodes
-        add = lambda df, key, order, table: df.repartition(p, key).write.bucketBy(p, key).sortBy(*order).mode("append").saveAsTable(table)
-        add(index.build_term_postings(more), "doc", ("term", "doc", "pos"), f"{prefix}_terms")
-        add(index.build_type_postings(more), "doc", ("etype", "doc", "pos"), f"{prefix}_types")
-        add(more.select("doc", "tokens", "mentions"), "doc", ("doc",), f"{prefix}_store")
+        tables.write_doc_partitioned(index.build_term_postings(more), f"{prefix}_terms", p, mode="append")
+        tables.write_doc_partitioned(index.build_type_postings(more), f"{prefix}_types", p, ("doc", "pos"), parts=("etype",), mode="append")
+        tables.write_doc_partitioned(more.select("doc", "tokens", "mentions"), f"{prefix}_store", p, ("doc",), mode="append")
+        index.build_term_postings(more).groupBy("term").agg(F.count("*").alias("n")).write.mode("append").saveAsTable(f"{prefix}_lengths")
         for half in sorted(set(self.contexts.values())):
             names = [e for e, h in self.contexts.items() if h == half]
-            add(index.build_context_postings(more, names, half), "entity", ("etype", "term", "doc", "epos", "pos"), f"{prefix}_contexts")
+            tables.write_entity_partitioned(index.build_context_postings(more, names, half), f"{prefix}_contexts", p, mode="append")
+        self._known.clear()
 
 
 def context_join(tokens: DataFrame, mentions: DataFrame, half: int) -> DataFrame:
@@ -133,6 +161,19 @@ def context_join(tokens: DataFrame, mentions: DataFrame, half: int) -> DataFrame
     return t.join(m, on).select("etype", "term", "doc", "epos", "entity", "pos", "conf")
 
 
+_STORED: dict[tuple, Engine] = {}
+
+
+def stored_documents(spark: SparkSession, sf_dir: str, contexts: dict[str, int], nodes: int = NODES) -> Engine:
+    """An engine over the stored lists of ``documents``, which are written once in a session for each set of context lists."""
+    key = (spark.sparkContext.applicationId, sf_dir, tuple(sorted(contexts.items())), nodes)
+    if key not in _STORED:
+        prefix = f"ctxseek_{uuid.uuid4().hex}"
+        _STORED[key] = documents_engine(spark, sf_dir, contexts, nodes).save(prefix, contexts, nodes, dealt=True)
+        _STORED[key].prefix = prefix
+    return _STORED[key]
+
+
 def documents_engine(spark: SparkSession, sf_dir: str, contexts: dict[str, int] | None = None, deal: int | None = None) -> Engine:
     """An engine over ``documents`` with the rule and small dictionary types."""
     from ctxseek.operators.extract import with_mentions

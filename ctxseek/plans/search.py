@@ -17,10 +17,11 @@ from ctxseek.functions.pattern import Query
 from ctxseek.functions.scoring import fold, local_score
 from ctxseek.operators import index
 from ctxseek.operators.ranking import rank
-from ctxseek.plans.engine import Engine
+from ctxseek.operators.relational import BROADCAST_BYTES
+from ctxseek.plans.engine import Engine, ReachError
 
-#: Rows of word lists that are broadcast at most; longer lists are joined by a shuffle instead.
-BROADCAST_ROWS = 5_000_000
+#: Bytes that a posting (doc, pos) takes when it is sent.
+POSTING_BYTES = 16
 
 
 def _words(m: int) -> list:
@@ -36,18 +37,19 @@ def _finish(joined: DataFrame, q: Query) -> DataFrame:
     return joined.where(ok).select("entity", "doc", "epos", score.alias("mscore")).where(F.col("mscore") > 0)
 
 
-def _barred(ctx: Engine, q: Query, df: DataFrame) -> DataFrame:
+def barred(ctx: Engine, q: Query, df: DataFrame) -> DataFrame:
     for t in q.without:
         df = df.join(ctx.postings(t).select("doc").distinct(), "doc", "left_anti")
     return df
 
 
 def _order(ctx: Engine, q: Query, lengths: dict[str, int] | None) -> list[int]:
-    """The slots of a query, rarest list first where lengths are known."""
-    return sorted(range(len(q.terms)), key=lambda i: (lengths or {}).get(q.terms[i], 0))
+    """The slots of a query, rarest list first where lengths are given or stored."""
+    known = lengths if lengths is not None else ctx.stored_lengths(q.terms)
+    return sorted(range(len(q.terms)), key=lambda i: known.get(q.terms[i], 0))
 
 
-def _pairwise(q: Query, a: int, b: int):
+def pairwise(q: Query, a: int, b: int):
     """What two words' positions must satisfy by themselves, to keep a join's output small."""
     lo, hi = F.col(f"p{min(a, b)}"), F.col(f"p{max(a, b)}")
     ok = F.lit(True)
@@ -71,19 +73,19 @@ def dk_local(ctx: Engine, q: Query, lengths: dict[str, int] | None = None, where
         else:
             out = out.join(one, "doc")
             for j in done:
-                out = out.where(_pairwise(q, j, i))
+                out = out.where(pairwise(q, j, i))
         done.append(i)
     joined = things if out is None else out.join(things, "doc")
     for i in done:
         joined = joined.where(q.pattern.near(F.col(f"p{i}"), F.col("epos"), i, len(q.terms)))
-    return _barred(ctx, q, _finish(joined, q))
+    return barred(ctx, q, _finish(joined, q))
 
 
 def _near_in_array(q: Query, i: int):
     return lambda p: q.pattern.near(p, F.col("epos"), i, len(q.terms))
 
 
-def _places(term: str):
+def places_of(term):
     """array<int>: the positions of a word in a document's own token array."""
     return F.filter(F.transform("tokens", lambda x, j: F.when(x == term, j)), lambda j: j.isNotNull())
 
@@ -104,8 +106,8 @@ def dk_packed(ctx: Engine, q: Query) -> DataFrame:
         near = F.filter(f"a{i}", _near_in_array(q, i))
         rows = rows.withColumn(f"p{i}", F.explode(near)).drop(f"a{i}")
         for j in range(i):
-            rows = rows.where(_pairwise(q, j, i))
-    return _barred(ctx, q, _finish(rows, q))
+            rows = rows.where(pairwise(q, j, i))
+    return barred(ctx, q, _finish(rows, q))
 
 
 def ps_candidates(ctx: Engine, q: Query) -> DataFrame:
@@ -122,7 +124,7 @@ def ps_matches(ctx: Engine, q: Query, docs: DataFrame | None = None) -> DataFram
     docs = ps_candidates(ctx, q) if docs is None else docs
     rows = ctx.store.select("doc", "tokens", "mentions").join(docs.select("doc"), "doc", "left_semi")
     for i, t in enumerate(q.terms):
-        rows = rows.withColumn(f"a{i}", _places(t))
+        rows = rows.withColumn(f"a{i}", places_of(F.lit(t)))
     keep = [f"a{i}" for i in range(len(q.terms))]
     rows = rows.select("doc", *keep, F.explode("mentions").alias("m")).where(F.col("m.etype") == q.etype)
     rows = rows.select("doc", *keep, F.col("m.pos").alias("epos"), "m.entity", "m.conf")
@@ -130,25 +132,22 @@ def ps_matches(ctx: Engine, q: Query, docs: DataFrame | None = None) -> DataFram
         rows = rows.where(F.col("conf") >= q.min_conf)
     for i in range(len(q.terms)):
         rows = rows.withColumn(f"p{i}", F.explode(f"a{i}")).drop(f"a{i}")
-    return _barred(ctx, q, _finish(rows, q))
+    return barred(ctx, q, _finish(rows, q))
 
 
-def tb_matches(ctx: Engine, q: Query, limit: int = BROADCAST_ROWS) -> DataFrame:
+def tb_matches(ctx: Engine, q: Query, limit: int = BROADCAST_BYTES) -> DataFrame:
     """Matches with the type's list parted by thing and the word lists sent everywhere.
 
-    Lists are broadcast only if their checked length allows it; what this costs is the point of the plan.
+    Lists are broadcast while their counted bytes allow it, the rarest first; what this costs is the point of the plan.
     """
     n = ctx.lengths(q.terms)
     out = ctx.type_list(q.etype, q.min_conf).repartition(ctx.nodes, "entity")
     for i in _order(ctx, q, n):
         one = ctx.postings(q.terms[i]).select("doc", F.col("pos").alias(f"p{i}"))
-        out = out.join(F.broadcast(one) if n[q.terms[i]] <= limit else one, "doc")
+        limit -= n[q.terms[i]] * POSTING_BYTES
+        out = out.join(F.broadcast(one) if limit >= 0 else one, "doc")
         out = out.where(q.pattern.near(F.col(f"p{i}"), F.col("epos"), i, len(q.terms)))
-    return _barred(ctx, q, _finish(out, q))
-
-
-class ReachError(ValueError):
-    """The pattern admits words further away than the context lists hold."""
+    return barred(ctx, q, _finish(out, q))
 
 
 def check_reach(q: Query, half: int) -> bool:
@@ -159,29 +158,30 @@ def check_reach(q: Query, half: int) -> bool:
 
 def ek_local(ctx: Engine, q: Query, lossy: bool = False, where: DataFrame | None = None) -> DataFrame:
     """Matches by joining the words' context lists on the mention."""
-    half = ctx.contexts.get(q.etype, index.HALF_WINDOW)
+    half = ctx.half_window(q.etype)
     if not q.terms:
         return dk_local(ctx, q, where=where)  # a mention without words around it has no context row
     if not lossy and not check_reach(q, half):
         raise ReachError(f"the pattern reaches beyond {half} words")
-    out = None
-    for i, t in enumerate(q.terms):
-        one = ctx.context_list(q.etype, t, q.min_conf).where(q.pattern.near(F.col("pos"), F.col("epos"), i, len(q.terms)))
+    out, done = None, []
+    for i in _order(ctx, q, None):
+        one = ctx.context_list(q.etype, q.terms[i], q.min_conf).where(q.pattern.near(F.col("pos"), F.col("epos"), i, len(q.terms)))
         one = one.select("entity", "doc", "epos", F.col("pos").alias(f"p{i}"), *(["conf"] if out is None else []))
         if out is None:
             out = one
         else:
             out = out.join(one, ["entity", "doc", "epos"])
-            for j in range(i):
-                out = out.where(_pairwise(q, j, i))
+            for j in done:
+                out = out.where(pairwise(q, j, i))
+        done.append(i)
     if where is not None:
         out = out.join(where.select("doc"), "doc", "left_semi")
-    return _barred(ctx, q, _finish(out, q))
+    return barred(ctx, q, _finish(out, q))
 
 
 def ek_packed(ctx: Engine, q: Query) -> DataFrame:
     """Matches from packed context lists: one row for each word and mention, positions tested inside arrays."""
-    half = ctx.contexts.get(q.etype, index.HALF_WINDOW)
+    half = ctx.half_window(q.etype)
     if not check_reach(q, half):
         raise ReachError(f"the pattern reaches beyond {half} words, or there is no word")
     out = None
@@ -191,8 +191,8 @@ def ek_packed(ctx: Engine, q: Query) -> DataFrame:
     for i in range(len(q.terms)):
         out = out.withColumn(f"p{i}", F.explode(F.filter(f"a{i}", _near_in_array(q, i)))).drop(f"a{i}")
         for j in range(i):
-            out = out.where(_pairwise(q, j, i))
-    return _barred(ctx, q, _finish(out, q))
+            out = out.where(pairwise(q, j, i))
+    return barred(ctx, q, _finish(out, q))
 
 
 PLANS = ("page_scan", "document_keyed", "document_packed", "term_broadcast", "entity_keyed", "entity_packed", "auto")
@@ -244,52 +244,6 @@ def search(ctx: Engine, q: Query, plan: str = "auto", k: int | None = None, ship
     return rank(groups, k)
 
 
-def search_batch(ctx: Engine, queries: DataFrame, plan: str = "document_keyed", k: int | None = None, base: Query | None = None) -> DataFrame:
-    """(qid, entity, score, n_tuples, n_docs[, rank]): many queries in one job over shared scans.
-
-    queries: (qid, terms array<string>, etype); pattern, scores and folds are those of ``base``. One part
-    for each number of words that occurs in the batch.
-    """
-    base = base or Query((), "")
-    sizes = [r[0] for r in queries.select(F.size("terms").alias("m")).distinct().orderBy("m").collect()]
-    types = [r[0] for r in queries.select("etype").distinct().collect()]  # no more than there are types
-    slots = queries.select("qid", "etype", F.size("terms").alias("_m"), F.posexplode("terms").alias("_slot", "term"))
-    out = None
-    for m in sizes:
-        words = [F.col(f"p{i}") for i in range(m)]
-        mine = slots.where(F.col("_m") == m)
-        if m == 0:
-            q = queries.where(F.size("terms") == 0).select("qid", "etype")
-            joined = ctx.type_postings().join(q, "etype").select("qid", "entity", "doc", F.col("pos").alias("epos"), "conf")
-        elif plan == "entity_keyed":
-            wide = max(ctx.contexts.values(), default=index.HALF_WINDOW)
-            hits = ctx.context_postings(wide, types).join(F.broadcast(mine) if _few(mine) else mine, ["etype", "term"])
-            joined = None
-            for i in range(m):
-                one = hits.where(F.col("_slot") == i).where(base.pattern.near(F.col("pos"), F.col("epos"), i, m))
-                one = one.select("qid", "entity", "doc", "epos", F.col("pos").alias(f"p{i}"), *(["conf"] if i == 0 else []))
-                joined = one if joined is None else joined.join(one, ["qid", "entity", "doc", "epos"])
-        else:
-            hits = ctx.term_postings().join(F.broadcast(mine) if _few(mine) else mine, "term")
-            joined = None
-            for i in range(m):
-                one = hits.where(F.col("_slot") == i).select("qid", "etype", "doc", F.col("pos").alias(f"p{i}"))
-                joined = one if joined is None else joined.join(one.drop("etype"), ["qid", "doc"])
-                for j in range(i):
-                    joined = joined.where(_pairwise(base, j, i))
-            things = ctx.type_postings().select("etype", "doc", F.col("pos").alias("epos"), "entity", "conf")
-            joined = joined.join(things, ["doc", "etype"])
-        ok = base.pattern.condition(words, F.col("epos"))
-        score = local_score(base.local, base.pattern, words, F.col("epos"), F.col("conf"))
-        part = joined.where(ok).select("qid", "entity", "doc", "epos", score.alias("mscore")).where(F.col("mscore") > 0)
-        out = part if out is None else out.unionByName(part)
-    return rank(fold(out, base.agg, base.unit, ("qid", "entity")), k, ("qid",))
-
-
-def _few(df: DataFrame, limit: int = 100_000) -> bool:
-    return df.limit(limit + 1).count() <= limit
-
-
 def search_pairs(ctx: Engine, terms: tuple[str, ...], etypes: tuple[str, str], window: int = 20) -> DataFrame:
     """(first, second, score): pairs of things of two types near all words, unordered, counted by tuple."""
     a = ctx.type_list(etypes[0]).select("doc", F.col("epos").alias("e0"), F.col("entity").alias("first"))

@@ -6,8 +6,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-#: Bytes of a row group of a list: small enough that the statistics of a sorted list skip most of it.
-ROW_GROUP = 16 << 20
+#: Bytes of a row group of a list: small enough that the statistics of a sorted list skip most of it, and the distinct words of
+#: one that a Bloom filter is made for.
+ROW_GROUP, GROUP_WORDS = 2 << 20, 20_000
 #: Fixed value: the formats that ``read_any`` and ``write_any`` know.
 FORMATS = ("parquet", "orc", "json", "csv", "text")
 
@@ -30,17 +31,30 @@ def write_partitioned(df: DataFrame, path: str, columns: list[str], mode: str =
     df.write.partitionBy(*columns).mode(mode).parquet(path)
 
 
-def write_doc_partitioned(df: DataFrame, table: str, p: int, order=("term", "doc", "pos"), dealt: bool = False) -> None:
-    """Buckets by document: exactly one file for each, in list order.
+def _list_writer(df: DataFrame, parts: tuple[str, ...] = ()):
+    """A writer of sorted lists: small row groups, a Bloom filter on words, a folder for each value of ``parts``."""
+    w = df.write.option("parquet.block.size", ROW_GROUP)
+    if "term" in df.columns:
+        w = w.option("parquet.bloom.filter.enabled#term", "true").option("parquet.bloom.filter.expected.ndv#term", str(GROUP_WORDS))
+    return w.partitionBy(*parts) if parts else w
+
+
+def write_doc_partitioned(df: DataFrame, table: str, p: int, order=("term", "doc", "pos"), dealt: bool = False, parts: tuple[str, ...] = (), mode: str = "overwrite") -> None:
+    """Buckets by document: exactly one file for each and each value of ``parts``, in list order.
 
     dealt: the frame comes from a table with the same buckets and is not dealt out again.
     """
-    (df if dealt else df.repartition(p, "doc")).write.option("parquet.block.size", ROW_GROUP).bucketBy(p, "doc").sortBy(*order).mode("overwrite").saveAsTable(table)
+    _list_writer(df if dealt else df.repartition(p, "doc"), parts).bucketBy(p, "doc").sortBy(*order).mode(mode).saveAsTable(table)
+
+
+def write_entity_partitioned(df: DataFrame, table: str, p: int, order=("term", "doc", "epos", "pos"), mode: str = "overwrite") -> None:
+    """A folder for each type and buckets by thing: a thing's postings share a bucket, so joins and folds need no exchange."""
+    _list_writer(df.repartition(p, "entity"), ("etype",)).bucketBy(p, "entity").sortBy(*order).mode(mode).saveAsTable(table)
 
 
-def write_entity_partitioned(df: DataFrame, table: str, p: int, order=("etype", "term", "doc", "epos", "pos")) -> None:
-    """Buckets by thing: a thing's postings share a bucket, so joins and folds need no exchange."""
-    df.repartition(p, "entity").write.option("parquet.block.size", ROW_GROUP).bucketBy(p, "entity").sortBy(*order).mode("overwrite").saveAsTable(table)
+def write_bucketed(df: DataFrame, table: str, p: int, key: str, mode: str = "overwrite") -> None:
+    """Any table in buckets of a key, sorted by it, for joins without an exchange."""
+    df.repartition(p, key).write.bucketBy(p, key).sortBy(key).mode(mode).saveAsTable(table)
 
 
 CATALOG = T.StructType(

@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 
 from ctxseek.functions.pattern import Query
 from ctxseek.plans.engine import Engine
-from ctxseek.plans.search import search_batch
+from ctxseek.plans.batch import search_batch
 
 SCHEMA = ("qid", "terms", "etype", "truth")
 

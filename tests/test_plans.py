@@ -12,7 +12,9 @@ from ctxseek.functions.udfs import matches_here
 from ctxseek.operators import index
 from ctxseek.plans import aggjoin, mixed
 from ctxseek.plans.engine import Engine
-from ctxseek.plans.search import dk_local, ek_local, matches, search, search_batch
+from ctxseek.plans.batch import PLANS as BATCH_PLANS
+from ctxseek.plans.batch import search_batch
+from ctxseek.plans.search import ReachError, dk_local, ek_local, matches, search
 
 SCHEMA = "doc bigint, tokens array<string>, mentions array<struct<etype:string,pos:int,entity:string,conf:double>>"
 
@@ -115,8 +117,55 @@ def test_batch_equals_single_queries(spark):
     qs = [(1, ["a", "b"], "x"), (2, ["c"], "y"), (3, ["b", "b"], "x"), (4, [], "y")]
     frame = spark.createDataFrame(qs, "qid bigint, terms array<string>, etype string")
     want = {(i, e): n for i, terms, etype in qs for e, n in brute(rows, Query(tuple(terms), etype)).items()}
-    for plan in ("document_keyed", "entity_keyed"):
+    for plan in BATCH_PLANS:
         got = {(r["qid"], r["entity"]): r["score"] for r in search_batch(ctx, frame, plan).collect()}
+        assert got == want, plan
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_batch_equals_single_searches_of_random_patterns(spark, seed):
+    """Repeated words, barred words, confidences and any order and window: a batch gives what its queries give one by one."""
+    rnd = random.Random(seed)
+    rows = [(d, tokens, [(t, p, e, rnd.choice([0.4, 1.0])) for t, p, e, _ in mentions]) for d, tokens, mentions in corpus(20 + seed)]
+    ctx = Engine(spark.createDataFrame(rows, SCHEMA), contexts={"x": 60})
+    base = Query((), "", Pattern(seed % 2 == 0, rnd.choice([6, 12, 30]) if seed else None), unit=rnd.choice(["tuple", "occurrence"]), without=("e",) if seed > 1 else (), min_conf=0.5 if seed == 3 else None)
+    qs = [(i, [rnd.choice("aabc") for _ in range(rnd.choice([0, 1, 2, 2, 3]))], rnd.choice(["x", "y"])) for i in range(6)]
+    frame = spark.createDataFrame(qs, "qid bigint, terms array<string>, etype string")
+    want = {(i, r["entity"], r["score"], r["n_docs"]) for i, terms, etype in qs for r in search(ctx, base.using(terms=tuple(terms), etype=etype), "document_keyed").collect()}
+    for plan in BATCH_PLANS:
+        if plan == "entity_keyed" and base.pattern.reach() is None:
+            with pytest.raises(ReachError):
+                search_batch(ctx, frame, plan, base=base)
+            continue
+        assert {(r["qid"], r["entity"], r["score"], r["n_docs"]) for r in search_batch(ctx, frame, plan, base=base).collect()} == want, (plan, base)
+
+
+def test_batch_refuses_what_it_cannot_answer(spark):
+    ctx = Engine(spark.createDataFrame(corpus(8), SCHEMA), contexts={"x": 5})
+    frame = spark.createDataFrame([(1, ["a"], "x")], "qid bigint, terms array<string>, etype string")
+    with pytest.raises(ValueError):
+        search_batch(ctx, frame, "no_plan")
+    with pytest.raises(ReachError):
+        search_batch(ctx, frame, "entity_keyed")
+    stored = ctx.save("refuse", {"x": 30}, 2)
+    other = spark.createDataFrame([(1, ["a"], "x"), (2, ["a"], "y")], "qid bigint, terms array<string>, etype string")
+    with pytest.raises(ReachError):
+        search_batch(stored, other, "entity_keyed")
+    with pytest.raises(ReachError):
+        search(stored, Query(("a",), "y", Pattern(True, 5)), "entity_keyed")
+    both = [sorted(map(tuple, search_batch(stored, other, p).collect())) for p in ("auto", "document_keyed")]
+    assert both[0] == both[1] and {r[0] for r in both[0]} == {1, 2}
+    assert search_batch(ctx, frame.where("false")).count() == 0
+
+
+def test_positions_equal_a_plain_sort(spark):
+    from ctxseek.operators.ranking import positions
+
+    rnd = random.Random(4)
+    for scores in ([2.0] * 300 + [1.0] * 100 + [rnd.random() * 5 for _ in range(400)], [1.0] * 50, []):
+        rows = [(i, s) for i, s in enumerate(scores)]
+        got = {r["doc"]: r["position"] for r in positions(spark.createDataFrame(rows, "doc bigint, score double"), parts=8).collect()}
+        want = {d: i + 1 for i, (d, _) in enumerate(sorted(rows, key=lambda r: (-r[1], r[0])))}
         assert got == want
 
 
