@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
@@ -15,7 +17,7 @@ from ctxseek.functions.pattern import Pattern, Query, parse_query
 from ctxseek.operators import extract, index, ranking, relational
 from ctxseek.plans import aggjoin, batch, mixed
 from ctxseek.plans import search as plans
-from ctxseek.plans.engine import Engine, documents_engine
+from ctxseek.plans.engine import Engine, documents_engine, stored_documents
 from ctxseek.sources import corpus, tables
 from ctxseek.sources.corpus import load
 
@@ -40,6 +42,23 @@ def _docs(spark, sf_dir) -> Engine:
     return documents_engine(spark, sf_dir)
 
 
+#: Types with context lists in the stored engine, and their half-window.
+LISTED = {"phone": 100, "email": 100, "card": 100, "insult": 100, "suffixnoun": 100}
+
+
+def _lists(spark, sf_dir) -> Engine:
+    """The stored lists, written once in a session."""
+    return stored_documents(spark, sf_dir, LISTED)
+
+
+def _pages(spark, sf_dir) -> Engine:
+    return Engine(extract.with_mentions(corpus.from_pages(spark, sf_dir)), contexts={"suffixnoun": 100})
+
+
+def _turns(spark, sf_dir) -> Engine:
+    return Engine(extract.with_mentions(corpus.from_conversations(spark, sf_dir)), contexts={"suffixnoun": 100})
+
+
 def _events(spark, sf_dir) -> Engine:
     return Engine(corpus.from_events(spark, sf_dir), contexts={"k": 100})
 
@@ -113,6 +132,13 @@ add("i5_context_packed", f"{T}, c AS ({ref.context_sql(100, RARE)}) SELECT etype
 add("i6_doc_partition", f"WITH {ref.TOK} SELECT doc % 15 AS node, count(*) AS n FROM tok GROUP BY 1")(lambda s, d: index.sublist_layout(_docs(s, d).term_postings(), 15))
 add("i7_entity_partition", f"{T}, c AS ({ref.context_sql(100, RARE)}) SELECT {ref.node_sql('entity', 15)} AS node, count(*) AS n FROM c GROUP BY 1")(
     lambda s, d: index.sublist_layout(index.build_context_postings(_docs(s, d).store, list(RARE)), 15, "entity"))
+add("i4_context_terms", f"{T}, c AS ({ref.context_sql(100)}) SELECT etype, term, count(*) AS n FROM c GROUP BY etype, term")(
+    lambda s, d: index.build_context_postings(_docs(s, d).store).groupBy("etype", "term").agg(F.count("*").alias("n")))
+add("i5_context_packed_all", f"{T}, c AS ({ref.context_sql(100)}), g AS (SELECT etype, count(*) AS n, sum(pos) AS p FROM c GROUP BY etype, term, doc, epos, entity) SELECT etype, count(*) AS postings, CAST(sum(n) AS BIGINT) AS positions, CAST(sum(p) AS BIGINT) AS total FROM g GROUP BY etype")(
+    lambda s, d: index.build_context_packed(index.build_context_postings(_docs(s, d).store)).groupBy("etype").agg(
+        F.count("*").alias("postings"), F.sum(F.size("positions")).alias("positions"), F.sum(F.aggregate("positions", F.lit(0).cast("bigint"), lambda a, x: a + x)).alias("total")))
+add("i7_entity_partition_all", f"{T}, c AS ({ref.context_sql(100)}) SELECT {ref.node_sql('entity', 15)} AS node, count(*) AS n FROM c GROUP BY 1")(
+    lambda s, d: index.sublist_layout(index.build_context_postings(_docs(s, d).store), 15, "entity"))
 add("i8_type_by_entity", f"{T} SELECT {ref.node_sql('entity', 15)} AS node, count(*) AS n FROM men GROUP BY 1")(lambda s, d: index.sublist_layout(_docs(s, d).type_postings(), 15, "entity"))
 add("i9_postings", f"WITH {ref.TOK} SELECT doc, pos FROM tok WHERE term = 'of'")(lambda s, d: _docs(s, d).postings("of"))
 add("i9_context_list", f"{T}, c AS ({ref.context_sql(100, ('insult',))}) SELECT entity, doc, epos, pos FROM c WHERE term = 'the'")(
@@ -156,11 +182,17 @@ def _encoding(s, d):
 add("i13_sublists", f"WITH {ref.TOK} SELECT doc % 10 AS node, count(*) AS n FROM tok WHERE term = 'the' GROUP BY 1")(lambda s, d: index.sublist_layout(_docs(s, d).postings("the"), 10))
 
 
-@add("i14_append", f"{T} SELECT etype, count(*) AS n FROM men GROUP BY etype")
+@add("i14_append", f"""{T}, c AS ({ref.context_sql(19, ('insult',))}) SELECT 'types' AS list, etype AS name, count(*) AS n FROM men GROUP BY etype
+UNION ALL SELECT 'terms', term, count(*) FROM tok WHERE term IN ('of', 'the') GROUP BY term UNION ALL SELECT 'contexts', etype, count(*) FROM c GROUP BY etype""")
 def _append(s, d):
-    store = _docs(s, d).store
-    old, new = store.where(F.col("doc") % 2 == 0), store.where(F.col("doc") % 2 == 1)
-    return index.build_type_postings(old).unionByName(index.build_type_postings(new)).groupBy("etype").agg(F.count("*").alias("n"))
+    store, prefix, kinds = _docs(s, d).store, f"ctxseek_{uuid.uuid4().hex}", {"insult": 19}
+    Engine(store.where(F.col("doc") % 2 == 0), contexts=kinds, nodes=4).save(prefix).append(prefix, store.where(F.col("doc") % 2 == 1))
+    ctx = Engine.open(s, prefix, kinds, 4)
+    words = ctx.lengths(("of", "the"))
+    n = F.count("*").alias("n")
+    lists = ctx.type_postings().groupBy(F.lit("types").alias("list"), F.col("etype").alias("name")).agg(n)
+    lists = lists.unionByName(ctx.context_postings().groupBy(F.lit("contexts").alias("list"), F.col("etype").alias("name")).agg(n))
+    return lists.unionByName(s.createDataFrame([("terms", t, k) for t, k in words.items()], "list string, name string, n bigint"))
 
 
 # --- patterns, scores, folds, ranking --------------------------------------------------------------
@@ -311,7 +343,11 @@ def _aggregate_join(s, d):
     return aggjoin.aggregate_join([c, o, n], on, ["n_name"], [F.count("*").alias("orders"), cents], F.col("orders") > 10)
 
 
-for _n, _fn in (("m19_bank_late", aggjoin.bank_late), ("m20_bank_early", aggjoin.bank_early), ("m22_bank_copartitioned", aggjoin.bank_copartitioned)):
+def _bank_stored(s, d, t):
+    return aggjoin.bank_copartitioned(*aggjoin.bank_stored(s, d, f"ctxseek_{uuid.uuid4().hex}"), t)
+
+
+for _n, _fn in (("m19_bank_late", aggjoin.bank_late), ("m20_bank_early", aggjoin.bank_early), ("m22_bank_copartitioned", _bank_stored)):
     for _t in (2_000_000, 3_000_000):
         add(f"{_n}_{_t // 1_000_000}m", f"SELECT c_custkey, c_name, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS total_cents FROM customer JOIN orders ON c_custkey = o_custkey GROUP BY 1, 2 HAVING sum(CAST(round(o_totalprice * 100) AS BIGINT)) > {_t * 100}")(
             lambda s, d, fn=_fn, t=_t: fn(s, d, t))
@@ -328,6 +364,22 @@ add("m26_sliced_quality", ref.answers_sql(Q, extra="e.doc IN (SELECT doc_id FROM
 add("m27_pairs", f"""{T} SELECT a.entity AS first, b.entity AS second, count(*) AS score FROM men a JOIN men b ON a.doc = b.doc JOIN tok k ON k.doc = a.doc AND k.term = 'the'
 WHERE a.etype = 'insult' AND b.etype = 'suffixnoun' AND a.pos <> b.pos AND k.pos <> a.pos AND k.pos <> b.pos AND greatest(a.pos, b.pos, k.pos) - least(a.pos, b.pos, k.pos) < 20 GROUP BY 1, 2""")(
     lambda s, d: plans.search_pairs(_docs(s, d), ("the",), ("insult", "suffixnoun")))
+for _plan in ("page_scan", "document_keyed", "term_broadcast", "entity_keyed"):
+    _search(f"m_stored_{_plan}", Q, _plan, engine=_lists)
+_search("m10_stored_top", Q, "entity_keyed", engine=_lists, k=10)
+for _plan in ("page_scan", "document_keyed", "entity_keyed"):
+    _search(f"m_pages_{_plan}", Q, _plan, source=ref.PAGES, engine=_pages)
+_search("m_turns_document_keyed", Q, source=ref.TURNS, engine=_turns)
+_HOST = "split_part(split_part(split_part(split_part(url, '://', 2), '/', 1), '?', 1), '#', 1)"
+
+
+@add("m26_pages_of_a_host", ref.answers_sql(Q, ref.PAGES, extra=f"e.doc IN (SELECT page_id FROM pages WHERE {_HOST} = (SELECT min({_HOST}) FROM pages))"))
+def _host(s, d):
+    ctx = _pages(s, d)
+    first = ctx.store.agg(F.min("host").alias("host"))
+    return plans.search(ctx, Q, "document_keyed", where=ctx.store.select("doc", "host").join(F.broadcast(first), "host"))  # one row
+
+
 QE = parse_query("ow20(error click #k)")
 _search("m5_events", QE, source=ref.EVENTS, engine=_events)
 _search("m10_events", QE, "entity_keyed", source=ref.EVENTS, engine=_events)

@@ -9,27 +9,18 @@ from pyspark.sql.window import Window
 
 from ctxseek import evaluate, metrics, sqlfront, workloads
 from ctxseek import reference_sql as ref
-from ctxseek.catalogue import QE, RARE, Q, T, _docs, _events, add
+from ctxseek.catalogue import QE, Q, T, _docs, _events, _lists, add
 from ctxseek.functions import udfs
 from ctxseek.functions.pattern import parse_query
 from ctxseek.operators import extract, index, ranking, relational
 from ctxseek.plans import search as plans
-from ctxseek.plans.engine import Engine, documents_engine
+from ctxseek.plans.engine import documents_engine
 from ctxseek.sources import corpus, tables
 from ctxseek.sources.corpus import load
+from ctxseek.sources.tables import scratch
 from ctxseek.streaming import streams
 
 
-def scratch(spark, label: str) -> str:
-    """A new path in the shared folder that the session names, else in a temporary one."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        import tempfile
-
-        root = tempfile.mkdtemp(prefix="ctxseek-")
-    return f"{root.rstrip('/')}/ctxseek-{label}-{uuid.uuid4().hex}"
-
-
 # --- measures --------------------------------------------------------------------------------------
 QI = parse_query("ow20(of the #insult)")
 _HIT = f"hit AS ({ref.match_sql(QI)})"
@@ -56,9 +47,10 @@ add("c5_plan_costs", f"{_COSTS}, j AS (SELECT * FROM wide LEFT JOIN sent USING (
     lambda s, d: metrics.plan_costs(_ctx(s, d), QI))
 add("a6_pivot_costs", f"{_COSTS} SELECT plan, coalesce(local_total, 0) AS local_total, coalesce(local_max, 0) AS local_max, coalesce(ship_total, 0) AS ship_total, coalesce(ship_max, 0) AS ship_max, coalesce(global_rows, 0) AS global_rows FROM wide LEFT JOIN sent USING (plan)")(
     lambda s, d: relational.pivot_metrics(metrics.plan_costs(_ctx(s, d), QI), metrics.METRICS))
-add("e8_scheme_summary", f"""{_COSTS} SELECT plan, CASE plan WHEN 'page_scan' THEN 'slow' WHEN 'entity_keyed' THEN 'faster' ELSE 'fast' END AS "join",
-CASE WHEN plan IN ('page_scan', 'document_keyed') THEN 'central' ELSE 'distributed' END AS aggregation, CAST(row_number() OVER (ORDER BY local_total, plan) AS INTEGER) AS read_rank FROM wide""")(
-    lambda s, d: evaluate.scheme_summary(metrics.plan_costs(_ctx(s, d), QI)))
+add("e8_scheme_summary", f"""{_COSTS}, spread AS (SELECT 'doc' AS by_, max(n) AS nodes FROM (SELECT count(DISTINCT doc % 15) AS n FROM hit GROUP BY entity) UNION ALL SELECT 'entity', max(n) FROM (SELECT count(DISTINCT {_NODE}) AS n FROM hit GROUP BY entity)),
+r AS (SELECT plan, CAST(row_number() OVER (ORDER BY local_total, plan) AS INTEGER) AS read_rank, count(*) OVER () AS n, CASE WHEN plan IN ('page_scan', 'document_keyed') THEN 'doc' ELSE 'entity' END AS by_ FROM wide)
+SELECT plan, CASE WHEN read_rank = 1 THEN 'faster' WHEN read_rank = n THEN 'slow' ELSE 'fast' END AS "join", CASE WHEN nodes > 1 THEN 'central' ELSE 'distributed' END AS aggregation, read_rank FROM r JOIN spread USING (by_)""")(
+    lambda s, d: evaluate.scheme_summary(_ctx(s, d), QI))
 add("c4_top_k_shipping", f"""{T}, {_HIT}, g AS (SELECT entity, sum(mscore) AS score FROM hit GROUP BY entity), r AS (SELECT entity, {_NODE} AS node, row_number() OVER (PARTITION BY {_NODE} ORDER BY score DESC, entity) AS r FROM g)
 SELECT node, count(*) AS rows FROM r WHERE r <= 1 GROUP BY node""")(
     lambda s, d: metrics.shipped(_ctx(s, d), QI, 1).where("plan = 'entity_keyed'").select("node", "rows"))
@@ -68,15 +60,26 @@ add("e5_balance_entity", f"{T}, n AS (SELECT count(*) AS c FROM men GROUP BY {_N
     lambda s, d: metrics.skew(_docs(s, d).type_postings(), index.entity_node(F.col("entity"), 15)))
 
 # --- experiments -----------------------------------------------------------------------------------
-_CURVE = f"""{T}, hit AS ({ref.match_sql(Q)}), tf AS (SELECT doc, count(*) AS score FROM tok WHERE term IN ('of', 'the') GROUP BY doc HAVING count(DISTINCT term) = 2),
-rk AS (SELECT doc, row_number() OVER (ORDER BY score DESC, doc) AS r, count(*) OVER () AS n FROM tf), cut AS (SELECT unnest([10, 20, 40, 60, 80, 100]) AS percent),
-sc AS (SELECT percent, entity, sum(mscore) AS score FROM hit JOIN rk USING (doc) JOIN cut ON r <= ceil(n * percent / 100) GROUP BY percent, entity),
-best AS (SELECT percent, entity FROM (SELECT *, row_number() OVER (PARTITION BY percent ORDER BY score DESC, entity) AS i FROM sc) WHERE i <= 5),
-full_ AS (SELECT entity FROM (SELECT entity, sum(mscore) AS score FROM hit GROUP BY entity) ORDER BY score DESC, entity LIMIT 5),
-curve AS (SELECT percent, round((SELECT count(*) FROM best b JOIN full_ f USING (entity) WHERE b.percent = cut.percent) / greatest((SELECT count(*) FROM full_), 1), 6) AS overlap FROM cut)"""
-add("e1_topk_curve", f"{_CURVE} SELECT percent, overlap FROM curve")(lambda s, d: evaluate.topk_curve(_docs(s, d), Q))
-add("e2_convergence", f"{_CURVE} SELECT min(CASE WHEN m >= 1 THEN percent END) AS percent FROM (SELECT percent, min(overlap) OVER (ORDER BY percent ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS m FROM curve)")(
-    lambda s, d: evaluate.convergence_point(evaluate.topk_curve(_docs(s, d), Q)))
+_CUTS = "cut AS (SELECT 'percent' AS kind, unnest([10, 20, 40, 60, 80, 100]) AS cut UNION ALL SELECT 'number', unnest([1, 5, 10, 50, 100, 500]))"
+
+
+def _curves(asked: str) -> str:
+    """SQL of the curves of some queries: w has qid, terms and etype, asked selects the ids."""
+    return f"""hit AS MATERIALIZED (SELECT w.qid, e.entity, e.doc FROM w JOIN men e ON e.etype = w.etype JOIN tok a ON a.doc = e.doc AND a.term = w.terms[1] JOIN tok b ON b.doc = e.doc AND b.term = w.terms[len(w.terms)]
+WHERE a.pos < e.pos AND e.pos - a.pos <= 19 AND a.pos < b.pos AND b.pos < e.pos), five AS ({asked}),
+sl AS (SELECT DISTINCT qid, unnest(terms) AS term FROM w WHERE qid IN (SELECT qid FROM five)), m AS (SELECT qid, count(*) AS m FROM sl GROUP BY qid),
+tf AS (SELECT qid, doc, sum(c) AS score FROM (SELECT qid, doc, term, count(*) AS c FROM sl JOIN tok USING (term) GROUP BY qid, doc, term) JOIN m USING (qid) GROUP BY qid, doc, m HAVING count(*) = m),
+rk AS (SELECT qid, doc, row_number() OVER (PARTITION BY qid ORDER BY score DESC, doc) AS r, count(*) OVER (PARTITION BY qid) AS n FROM tf), {_CUTS},
+sc AS (SELECT qid, kind, cut, entity, count(*) AS score FROM hit JOIN rk USING (qid, doc) JOIN cut ON r <= CASE kind WHEN 'percent' THEN ceil(n * cut / 100) ELSE cut END GROUP BY qid, kind, cut, entity),
+best AS (SELECT qid, kind, cut, entity FROM (SELECT *, row_number() OVER (PARTITION BY qid, kind, cut ORDER BY score DESC, entity) AS i FROM sc) WHERE i <= 5),
+full_ AS (SELECT qid, entity FROM (SELECT qid, entity, row_number() OVER (PARTITION BY qid ORDER BY count(*) DESC, entity) AS i FROM hit WHERE qid IN (SELECT qid FROM five) GROUP BY qid, entity) WHERE i <= 5),
+curve AS (SELECT qid, kind, cut, round((SELECT count(*) FROM best b JOIN full_ f ON f.qid = b.qid AND f.entity = b.entity WHERE b.qid = five.qid AND b.kind = cut.kind AND b.cut = cut.cut) / greatest((SELECT count(*) FROM full_ f WHERE f.qid = five.qid), 1), 6) AS overlap FROM five, cut)"""
+
+
+_POINTS = """SELECT min(CASE WHEN m >= 1 THEN cut END) AS cut, {keys} FROM (SELECT *, min(overlap) OVER (PARTITION BY qid, kind ORDER BY cut ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS m FROM curve) GROUP BY {keys}"""
+_ONE = f"{T}, w AS (SELECT 1 AS qid, ['of', 'the'] AS terms, 'suffixnoun' AS etype), {_curves('SELECT 1 AS qid')}"
+add("e1_topk_curve", f"{_ONE} SELECT kind, cut, overlap FROM curve")(lambda s, d: evaluate.topk_curve(_docs(s, d), Q, numbers=evaluate.NUMBERS))
+add("e2_convergence", f"{_ONE} {_POINTS.format(keys='kind')}")(lambda s, d: evaluate.convergence_point(evaluate.topk_curve(_docs(s, d), Q, numbers=evaluate.NUMBERS)))
 add("e3_frequency", f"{T}, w AS (SELECT count(*) AS c FROM tok GROUP BY term), y AS (SELECT etype, count(*) AS n FROM men GROUP BY etype) SELECT etype, n, (SELECT count(*) FROM w WHERE c > n) AS words_above FROM y")(
     lambda s, d: evaluate.frequency_comparison(_docs(s, d)))
 _SELECT_TYPES, _SELECT_TERMS = ("email", "phone", "card", "ipaddr", "insult"), ("in", "than", "zu")
@@ -114,11 +117,10 @@ ans AS (SELECT qid, entity, count(*) AS score, count(*) AS n_tuples, count(DISTI
 for _name, (_w, _fn) in _WORK.items():
     add(f"workload_{_name}", f"{T}, {_w} SELECT qid, array_to_string(terms, ' ') AS terms, etype, truth FROM w")(
         lambda s, d, fn=_fn: fn(_docs(s, d).store).select("qid", F.array_join("terms", " ").alias("terms"), "etype", "truth"))
-    add(f"run_{_name}_document_keyed", f"{T}, {_w}, {_RUN} SELECT * FROM ans")(lambda s, d, fn=_fn: workloads.run_workload(_docs(s, d), fn(_docs(s, d).store)))
-    add(f"run_{_name}_entity_keyed", f"{T}, {_w}, {_RUN} SELECT * FROM ans")(
-        lambda s, d, fn=_fn, n=_name: workloads.run_workload(documents_engine(s, d, {"phone" if n == "1a" else "suffixnoun" if n == "1b" else "email" if n == "2a" else "card": 19}), fn(_docs(s, d).store), "entity_keyed"))
+    for _plan in ("page_scan", "document_keyed", "term_broadcast", "entity_keyed", "auto"):
+        add(f"run_{_name}_{_plan}", f"{T}, {_w}, {_RUN} SELECT * FROM ans")(lambda s, d, fn=_fn, p=_plan: workloads.run_workload(_lists(s, d), fn(_lists(s, d).store), p))
     add(f"run_{_name}_top5", f"{T}, {_w}, {_RUN} SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY qid ORDER BY score DESC, entity) AS INTEGER) AS rank FROM ans) WHERE rank <= 5")(
-        lambda s, d, fn=_fn: workloads.run_workload(_docs(s, d), fn(_docs(s, d).store), k=5))
+        lambda s, d, fn=_fn: workloads.run_workload(_lists(s, d), fn(_lists(s, d).store), k=5))
     _cost = f"""{T}, {_w}, {_RUN}, slot AS (SELECT DISTINCT qid, etype, unnest(terms) AS term FROM w), m AS (SELECT qid, count(*) AS m FROM slot GROUP BY qid),
 hits AS (SELECT qid, doc, term, count(*) AS n FROM slot JOIN tok USING (term) GROUP BY qid, doc, term), hold AS (SELECT qid, doc FROM hits JOIN m USING (qid) GROUP BY qid, doc, m HAVING count(*) = m),
 len_ AS (SELECT doc, count(*) AS len FROM tok GROUP BY doc), sc AS (SELECT qid, sum(len) AS scanned FROM hold JOIN len_ USING (doc) GROUP BY qid), te AS (SELECT qid, sum(n) AS terms FROM hits GROUP BY qid),
@@ -129,19 +131,37 @@ FROM w LEFT JOIN (SELECT qid, terms AS terms_ FROM te) USING (qid) LEFT JOIN sc
 costs AS (SELECT qid, unnest(['page_scan', 'page_scan', 'page_scan', 'document_keyed', 'document_keyed', 'document_keyed', 'term_broadcast', 'term_broadcast', 'term_broadcast', 'entity_keyed', 'entity_keyed', 'entity_keyed']) AS plan,
 unnest(['rows_read', 'ship_bytes', 'global_rows', 'rows_read', 'ship_bytes', 'global_rows', 'rows_read', 'ship_bytes', 'global_rows', 'rows_read', 'ship_bytes', 'global_rows']) AS metric,
 unnest([t + scanned, raw_bytes, matches, t + things, raw_bytes, matches, t * 15 + things, bytes, groups, around, bytes, groups]) AS value FROM r)"""
-    add(f"c6_median_{_name}", f"{_cost} SELECT plan, metric, round(median(CAST(value AS DOUBLE)), 6) AS value FROM costs GROUP BY plan, metric")(
-        lambda s, d, fn=_fn: metrics.summarise(metrics.batch_costs(_docs(s, d), fn(_docs(s, d).store))))
-    add(f"c7_mean_{_name}", f"{_cost} SELECT plan, metric, round(avg(CAST(value AS DOUBLE)), 6) AS value FROM costs GROUP BY plan, metric")(
-        lambda s, d, fn=_fn: metrics.summarise(metrics.batch_costs(_docs(s, d), fn(_docs(s, d).store)), stat="mean"))
-    add(f"h5_spread_{_name}", f"{_cost} SELECT plan, metric, round(stddev_samp(CAST(value AS DOUBLE)), 6) AS value FROM costs GROUP BY plan, metric")(
-        lambda s, d, fn=_fn: metrics.summarise(metrics.batch_costs(_docs(s, d), fn(_docs(s, d).store)), stat="stddev"))
+    for _kind, _stat, _sql in (("c6_median", "median", "median"), ("c7_mean", "mean", "avg"), ("h5_spread", "stddev", "stddev_samp")):
+        add(f"{_kind}_{_name}", f"{_cost} SELECT plan, metric, round({_sql}(CAST(value AS DOUBLE)), 6) AS value FROM costs GROUP BY plan, metric")(
+            lambda s, d, n=_name, stat=_stat: metrics.summarise(_costs_of(s, d, n), stat=stat))
+    add(f"c7_speedup_{_name}", f"""{_cost}, mn AS (SELECT plan, metric, avg(CAST(value AS DOUBLE)) AS mean FROM costs GROUP BY plan, metric)
+SELECT a.plan, a.metric, round(a.mean, 6) AS mean, round(b.mean / nullif(a.mean, 0), 6) AS times FROM mn a JOIN mn b ON b.metric = a.metric AND b.plan = 'page_scan'""")(
+        lambda s, d, n=_name: metrics.speedup(_costs_of(s, d, n)))
+    add(f"h_claims_{_name}", f"""{_cost}, sm AS (SELECT plan, metric, sum(value) AS v, stddev_samp(CAST(value AS DOUBLE)) AS sd FROM costs GROUP BY plan, metric),
+one AS (SELECT plan, max(CASE WHEN metric = 'rows_read' THEN v END) AS read_, max(CASE WHEN metric = 'ship_bytes' THEN v END) AS ship, max(CASE WHEN metric = 'rows_read' THEN sd END) AS spread FROM sm GROUP BY plan)
+SELECT unnest(['h1', 'h2', 'h3', 'h5', 'h6']) AS claim, unnest([ek.read_ <= dk.read_ AND dk.read_ <= ps.read_, ps.ship = dk.ship AND ek.ship <= dk.ship, (SELECT count(*) FROM men) < 0.1 * (SELECT count(*) FROM tok), ek.spread < ps.spread,
+16 * (tb.read_ - dk.read_) > dk.ship - tb.ship]) AS holds FROM one ps, one dk, one tb, one ek WHERE ps.plan = 'page_scan' AND dk.plan = 'document_keyed' AND tb.plan = 'term_broadcast' AND ek.plan = 'entity_keyed'""")(
+        lambda s, d, n=_name: evaluate.claims(_lists(s, d), None, _costs_of(s, d, n)))
+
+
+_COST_TABLES: dict[tuple, object] = {}
+
+
+def _costs_of(s, d, name):
+    """The costs of a query set by every plan, written once in a session."""
+    key = (s.sparkContext.applicationId, d, name)
+    if key not in _COST_TABLES:
+        ctx, path = _lists(s, d), scratch(s, "costs")
+        metrics.batch_costs(ctx, _WORK[name][1](ctx.store)).write.parquet(path)
+        _COST_TABLES[key] = s.read.parquet(path)
+    return _COST_TABLES[key]
 
 
 @add("e6_known_items", f"{T}, {_W2A}, {_RUN}, rk AS (SELECT qid, entity, row_number() OVER (PARTITION BY qid ORDER BY score DESC, entity) AS rank FROM ans) SELECT count(*) AS n, count(rank) AS found, count(*) FILTER (rank <= 5) AS hit_at_k, round(avg(coalesce(1.0 / rank, 0)), 6) AS mrr FROM w LEFT JOIN rk ON rk.qid = w.qid AND rk.entity = w.truth")
 def _known(s, d):
     ctx = _docs(s, d)
     w = workloads.workload_2a(ctx.store)
-    return evaluate.known_item_eval(w, workloads.run_workload(ctx, w, k=1_000_000))
+    return evaluate.known_item_eval(w, workloads.run_workload(ctx, w))
 
 
 _EV = f"WITH {ref.EVENTS}, kinds AS (SELECT DISTINCT term FROM tok), w AS (SELECT row_number() OVER (ORDER BY len(terms) DESC, array_to_string(terms, ' ')) AS qid, terms, 'k' AS etype FROM (SELECT [a.term, b.term] AS terms FROM kinds a, kinds b UNION ALL SELECT [term] FROM kinds))"
@@ -248,7 +268,17 @@ add("t5_page", "SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc
 add("t2_sorted_within", "SELECT doc, count(*) AS n FROM (SELECT doc_id AS doc FROM documents) GROUP BY doc")(lambda s, d: load(s, d, "documents").select(F.col("doc_id").alias("doc")).sortWithinPartitions("doc").groupBy("doc").agg(F.count("*").alias("n")))
 add("u2_intersect", f"WITH {ref.TOK} SELECT doc FROM tok WHERE term = 'of' INTERSECT SELECT doc FROM tok WHERE term = 'with'")(lambda s, d: _docs(s, d).postings("of").select("doc").intersect(_docs(s, d).postings("with").select("doc")))
 add("u3_except", f"WITH {ref.TOK} SELECT doc FROM tok WHERE term = 'of' EXCEPT SELECT doc FROM tok WHERE term = 'with'")(lambda s, d: _docs(s, d).postings("of").select("doc").exceptAll(_docs(s, d).postings("with").select("doc")).distinct().join(_docs(s, d).postings("with").select("doc").distinct(), "doc", "left_anti"))
-add("u4_partition", "SELECT true AS whole")(lambda s, d: s.sql(f"SELECT {relational.is_partition([load(s, d, 'nation').where(f'n_nationkey % 3 = {i}') for i in range(3)], load(s, d, 'nation'))} AS whole"))
+
+
+@add("u4_partition", "SELECT 'doc' AS parted, true AS whole UNION ALL SELECT 'entity', true")
+def _whole(s, d):
+    lists = _lists(s, d).type_postings().select("etype", "doc", "pos", "entity")
+    nodes = {"doc": index.doc_node(F.col("doc"), 3), "entity": index.entity_node(F.col("entity"), 3)}
+    rows = [(by, relational.is_partition([lists.where(node == i) for i in range(3)], lists)) for by, node in nodes.items()]
+    return s.createDataFrame(rows, "parted string, whole boolean")
+
+
+
 
 # --- functions by family ---------------------------------------------------------------------------
 _c = F.col
@@ -296,10 +326,23 @@ def _plain_sql(s, d):
 
 
 # --- further members of the families ----------------------------------------------------------------
-for _name, (_w, _fn) in _WORK.items():
-    add(f"c7_speedup_{_name}")(lambda s, d, fn=_fn: metrics.speedup(metrics.batch_costs(_docs(s, d), fn(_docs(s, d).store))))
-add("h_claims_1b", "SELECT * FROM (VALUES ('h1', true), ('h2', true), ('h3', true), ('h6', true)) AS t(claim, holds)")(
-    lambda s, d: evaluate.claims(documents_engine(s, d, {"suffixnoun": 19}), workloads.workload_1b(_docs(s, d).store)))
+add("h_claims_index", "SELECT * FROM (VALUES ('h4', true), ('h8', true)) AS t(claim, holds)")(lambda s, d: evaluate.index_claims(_docs(s, d)))
+add("h9_top_k_ships_less", f"""{T}, {_HIT}, g AS (SELECT entity, {_NODE} AS node, sum(mscore) AS score FROM hit GROUP BY entity), r AS (SELECT entity, row_number() OVER (PARTITION BY node ORDER BY score DESC, entity) AS r FROM g)
+SELECT (SELECT CAST(sum(len(entity) + 8) AS BIGINT) FROM r WHERE r <= 1) AS of_one, (SELECT CAST(sum(len(entity) + 8) AS BIGINT) FROM r) AS of_all, true AS holds""")(
+    lambda s, d: _top_k_claim(_ctx(s, d)))
+add("i10_stored_bytes")(lambda s, d: s.createDataFrame([(k, v) for k, v in metrics.index_bytes(_lists(s, d)).items()], "list string, bytes bigint"))
+
+
+def _top_k_claim(ctx):
+    total = lambda k, name: metrics.shipped(ctx, QI, k).where("plan = 'entity_keyed'").agg(F.sum("bytes").alias(name))
+    return total(1, "of_one").crossJoin(total(None, "of_all")).withColumn("holds", F.col("of_one") <= F.col("of_all"))  # single rows
+
+
+# the five queries for one rare type that have the most answers
+_FIVE = f"{T}, {_W1A}, {_curves('SELECT qid FROM hit GROUP BY qid ORDER BY count(*) DESC, qid LIMIT 5')}"
+add("e1_topk_curves", f"{_FIVE} SELECT qid, kind, cut, overlap FROM curve")(lambda s, d: evaluate.topk_curves(_lists(s, d), workloads.workload_1a(_lists(s, d).store)))
+add("e2_convergence_points", f"{_FIVE} {_POINTS.format(keys='qid, kind')}")(
+    lambda s, d: evaluate.convergence_point(evaluate.topk_curves(_lists(s, d), workloads.workload_1a(_lists(s, d).store)), ("qid", "kind")))
 
 
 @add("m2_page_scan_percent", ref.answers_sql(Q, extra="e.doc IN (SELECT doc FROM (SELECT doc, row_number() OVER (ORDER BY score DESC, doc) AS r, count(*) OVER () AS n FROM (SELECT doc, count(*) AS score FROM tok WHERE term IN ('of', 'the') GROUP BY doc HAVING count(DISTINCT term) = 2)) WHERE r <= ceil(n * 40 / 100))"))
@@ -340,35 +383,40 @@ def _stream(s, d, table):
     return streams.stream_table(s, d, load(s, d, table).schema, glob=f"{table}.parquet")
 
 
-def _memory(s, df, mode):
-    return streams.run_to_memory(df, f"ctxseek_{uuid.uuid4().hex}", mode, scratch(s, "stream"))
+def _written(s, df, mode):
+    """A stream's result, written to the shared folder and read again."""
+    run = streams.run_complete if mode == "complete" else streams.run_available
+    return run(df, scratch(s, "stream"), scratch(s, "stream-state"))
 
 
-add("z1_stream_index", f"{T} SELECT etype, doc, pos, entity, conf FROM men")(lambda s, d: _memory(s, streams.index_stream(_stream(s, d, "documents"))["types"], "append"))
-add("z2_standing", f"{T} SELECT entity, count(*) AS n FROM men WHERE etype = 'suffixnoun' GROUP BY entity")(lambda s, d: _memory(s, streams.standing_counts(_stream(s, d, "documents"), "suffixnoun"), "complete"))
+add("z1_stream_index", f"{T} SELECT etype, doc, pos, entity, conf FROM men")(lambda s, d: _written(s, streams.index_stream(_stream(s, d, "documents"))["types"], "append"))
+add("z1_stream_terms", f"WITH {ref.TOK} SELECT term, doc, pos FROM tok")(lambda s, d: _written(s, streams.index_stream(_stream(s, d, "documents"))["terms"], "append"))
+add("z1_stream_contexts", f"{T}, c AS ({ref.context_sql(100)}) SELECT etype, count(*) AS n, count(DISTINCT term) AS terms, CAST(sum(pos) AS BIGINT) AS total FROM c GROUP BY etype")(
+    lambda s, d: _written(s, streams.index_stream(_stream(s, d, "documents"))["contexts"], "append").groupBy("etype").agg(F.count("*").alias("n"), F.countDistinct("term").alias("terms"), F.sum("pos").alias("total")))
+add("z2_standing", f"{T} SELECT entity, count(*) AS n FROM men WHERE etype = 'suffixnoun' GROUP BY entity")(lambda s, d: _written(s, streams.standing_counts(_stream(s, d, "documents"), "suffixnoun"), "complete"))
 add("z3_tumbling", "SELECT strftime(time_bucket(INTERVAL 1 DAY, ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")(
-    lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events")), "complete").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n"))
+    lambda s, d: _written(s, streams.event_windows(_stream(s, d, "events")), "complete").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n"))
 _STAMP = lambda c: F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c)
 add("z3_sliding", "SELECT strftime(time_bucket(INTERVAL 12 HOUR, ts) - to_hours(12 * i), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events, range(2) t(i) GROUP BY 1, 2")(
-    lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events"), "sliding"), "complete").select(_STAMP("start"), "event_type", "n"))
+    lambda s, d: _written(s, streams.event_windows(_stream(s, d, "events"), "sliding"), "complete").select(_STAMP("start"), "event_type", "n"))
 add("z3_session", """WITH a AS (SELECT event_type, ts, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 2 HOUR THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts, event_id)),
 b AS (SELECT event_type, ts, sum(new) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM a) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM b GROUP BY event_type, g""")(
-    lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events"), "session"), "complete").select(_STAMP("start"), "event_type", "n"))
+    lambda s, d: _written(s, streams.event_windows(_stream(s, d, "events"), "session"), "complete").select(_STAMP("start"), "event_type", "n"))
 add("z4_watermark", "SELECT strftime(time_bucket(INTERVAL 1 DAY, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2, time_bucket(INTERVAL 1 DAY, ts) HAVING time_bucket(INTERVAL 1 DAY, ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")(
-    lambda s, d: _memory(s, streams.event_windows(_stream(s, d, "events")), "append").select(_STAMP("start"), "event_type", "n"))
+    lambda s, d: _written(s, streams.event_windows(_stream(s, d, "events")), "append").select(_STAMP("start"), "event_type", "n"))
 add("z5_stream_static", "SELECT e.user_id, c.c_mktsegment, count(*) AS n FROM events e JOIN customer c ON c.c_custkey = e.user_id GROUP BY 1, 2")(
-    lambda s, d: _memory(s, streams.enrich(_stream(s, d, "events"), load(s, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), "user_id").groupBy("user_id", "c_mktsegment").agg(F.count("*").alias("n")), "complete"))
+    lambda s, d: _written(s, streams.enrich(_stream(s, d, "events"), load(s, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), "user_id").groupBy("user_id", "c_mktsegment").agg(F.count("*").alias("n")), "complete"))
 add("z5_stream_stream", "SELECT a.user_id, a.event_id AS left_id, b.event_id AS right_id FROM events a JOIN events b ON a.user_id = b.user_id WHERE a.event_type = 'error' AND b.event_type = 'click' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE")(
-    lambda s, d: _memory(s, streams.interval_pairs(_stream(s, d, "events").where("event_type = 'error'"), _stream(s, d, "events").where("event_type = 'click'")), "append"))
-add("z6_dedup", "SELECT DISTINCT event_id, event_type FROM events")(lambda s, d: _memory(s, streams.dedup_stream(_stream(s, d, "events")), "append").select("event_id", "event_type"))
+    lambda s, d: _written(s, streams.interval_pairs(_stream(s, d, "events").where("event_type = 'error'"), _stream(s, d, "events").where("event_type = 'click'")), "append"))
+add("z6_dedup", "SELECT DISTINCT event_id, event_type FROM events")(lambda s, d: _written(s, streams.dedup_stream(_stream(s, d, "events")), "append").select("event_id", "event_type"))
 add("z7_stream_match", f"WITH {ref.EVENTS}, hit AS ({ref.match_sql(QE)}) SELECT doc AS user_id, entity, count(*) AS n FROM hit GROUP BY 1, 2")(
-    lambda s, d: _memory(s, streams.stream_match(_stream(s, d, "events"), QE.terms), "append"))
+    lambda s, d: _written(s, streams.stream_match(_stream(s, d, "events"), QE.terms), "append"))
 
 
 @add("z8_upsert", f"{T} SELECT entity, CAST(count(*) AS BIGINT) AS n FROM men WHERE etype = 'insult' GROUP BY entity")
 def _upsert(s, d):
-    path, tmp = scratch(s, "answers"), scratch(s, "answers-next")
+    path = scratch(s, "answers")
     found = streams.index_stream(_stream(s, d, "documents"))["types"].where("etype = 'insult'").select("entity", F.lit(1).cast("bigint").alias("n"))
-    w = found.writeStream.foreachBatch(lambda batch, _: streams.upsert_answers(batch, path, tmp)).option("checkpointLocation", scratch(s, "upsert")).trigger(availableNow=True)
+    w = found.writeStream.foreachBatch(lambda batch, i: streams.upsert_answers(batch, i, path)).option("checkpointLocation", scratch(s, "upsert")).trigger(availableNow=True)
     w.start().awaitTermination()
-    return s.read.parquet(path)
+    return streams.read_answers(s, path)

@@ -6,33 +6,56 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ctxseek import metrics
 from ctxseek.functions.pattern import Query
 from ctxseek.functions.scoring import fold
 from ctxseek.operators.ranking import page_search, positions, rank
+from ctxseek.plans import mixed
+from ctxseek.plans.batch import batch_matches
 from ctxseek.plans.engine import Engine
-from ctxseek.plans.search import dk_local
+from ctxseek.plans.search import POSTING_BYTES, dk_local
 
 
-def topk_curve(ctx: Engine, q: Query, percents: tuple[int, ...] = (10, 20, 40, 60, 80, 100), top: int = 5) -> DataFrame:
-    """(percent, overlap): the share of the full top answers that remains if only so many percent of the
-    pages found, best first, are read."""
+PERCENTS, NUMBERS = (10, 20, 40, 60, 80, 100), (1, 5, 10, 50, 100, 500)
+
+
+def topk_curve(ctx: Engine, q: Query, percents: tuple[int, ...] = PERCENTS, numbers: tuple[int, ...] = (), top: int = 5) -> DataFrame:
+    """(kind, cut, overlap): the share of the full top answers that remains if only so many percent of the pages found,
+    or so many of them, are read, the best first."""
     found = page_search(ctx, q.terms)
     total = found.agg(F.count("*").alias("_n"))
     ranked = positions(found).withColumnRenamed("position", "_r").crossJoin(F.broadcast(total))  # one row
-    cuts = ctx.spark.range(1).select(F.explode(F.array(*(F.lit(p) for p in percents))).alias("percent"))
-    kept = ranked.join(F.broadcast(cuts), F.col("_r") <= F.ceil(F.col("_n") * F.col("percent") / 100)).select("percent", "doc")
+    rows = [("percent", p) for p in percents] + [("number", n) for n in numbers]
+    cuts = ctx.spark.range(1).select(F.explode(F.array(*(F.struct(F.lit(k).alias("kind"), F.lit(c).alias("cut")) for k, c in rows))).alias("x")).select("x.kind", "x.cut")
+    most = F.when(F.col("kind") == "percent", F.ceil(F.col("_n") * F.col("cut") / 100)).otherwise(F.col("cut"))
+    kept = ranked.join(F.broadcast(cuts), F.col("_r") <= most).select("kind", "cut", "doc")  # a dozen cuts
     hits = dk_local(ctx, q).join(kept, "doc")
-    best = rank(fold(hits, q.agg, q.unit, ("percent", "entity")), top, ("percent",)).select("percent", "entity")
+    best = rank(fold(hits, q.agg, q.unit, ("kind", "cut", "entity")), top, ("kind", "cut")).select("kind", "cut", "entity")
     full = rank(fold(dk_local(ctx, q), q.agg, q.unit), top).select("entity")
     n = full.agg(F.count("*").alias("_full"))
-    same = best.join(full, "entity").groupBy("percent").agg(F.count("*").alias("_same"))
-    return cuts.join(same, "percent", "left").crossJoin(n).select("percent", F.round(F.coalesce("_same", F.lit(0)) / F.greatest("_full", F.lit(1)), 6).alias("overlap"))
+    same = best.join(full, "entity").groupBy("kind", "cut").agg(F.count("*").alias("_same"))
+    return cuts.join(same, ["kind", "cut"], "left").crossJoin(n).select("kind", "cut", F.round(F.coalesce("_same", F.lit(0)) / F.greatest("_full", F.lit(1)), 6).alias("overlap"))
+
+
+def point_queries(ctx: Engine, queries: DataFrame, n: int = 5) -> list:
+    """The queries of a set with the most matches, by number and then by id."""
+    per = batch_matches(ctx, queries).groupBy("qid").agg(F.count("*").alias("n"))
+    return queries.join(per, "qid").orderBy(F.desc("n"), "qid").limit(n).select("qid", "terms", "etype").collect()
+
 
+def topk_curves(ctx: Engine, queries: DataFrame, n: int = 5) -> DataFrame:
+    """(qid, kind, cut, overlap): the curves of a few point queries, by percentage and by number of pages."""
+    out = None
+    for r in point_queries(ctx, queries, n):
+        one = topk_curve(ctx, Query(tuple(r["terms"]), r["etype"]), PERCENTS, NUMBERS).select(F.lit(r["qid"]).cast("bigint").alias("qid"), "kind", "cut", "overlap")
+        out = one if out is None else out.unionByName(one)
+    return out
 
-def convergence_point(curve: DataFrame) -> DataFrame:
-    """(percent): the smallest cut from which on the curve stays at one; null if it never does."""
-    w = Window.orderBy("percent").rowsBetween(0, Window.unboundedFollowing)
-    return curve.withColumn("_m", F.min("overlap").over(w)).agg(F.min(F.when(F.col("_m") >= 1.0, F.col("percent"))).alias("percent"))
+
+def convergence_point(curve: DataFrame, by: tuple[str, ...] = ("kind",)) -> DataFrame:
+    """(keys, cut): the smallest cut from which on the curve stays at one; null if it never does."""
+    w = Window.partitionBy(*by).orderBy("cut").rowsBetween(0, Window.unboundedFollowing)
+    return curve.withColumn("_m", F.min("overlap").over(w)).groupBy(*by).agg(F.min(F.when(F.col("_m") >= 1.0, F.col("cut"))).alias("cut"))
 
 
 def frequency_comparison(ctx: Engine) -> DataFrame:
@@ -57,10 +80,14 @@ def keyword_selectivity(ctx: Engine, etypes: tuple[str, ...], terms: tuple[str,
 
 
 def known_item_eval(queries: DataFrame, answers: DataFrame, k: int = 5) -> DataFrame:
-    """(n, found, hit_at_k, mrr): how well known answers are ranked; answers are (qid, entity, rank)."""
-    known = queries.select(F.col("qid").alias("_q"), F.col("truth").alias("_t"))
-    own = known.join(answers, (F.col("_q") == F.col("qid")) & (F.col("_t") == F.col("entity")), "left").select("rank")
-    return own.agg(
+    """(n, found, hit_at_k, mrr): how well known answers are ranked; answers are (qid, entity, score), all of them.
+
+    A known answer's rank is one more than the number of answers before it, by score and then by name."""
+    known = queries.select("qid", F.col("truth").alias("entity")).join(answers.select("qid", "entity", "score"), ["qid", "entity"])
+    asked = known.select("qid", F.col("entity").alias("_t"), F.col("score").alias("_s"))
+    before = (F.col("score") > F.col("_s")) | ((F.col("score") == F.col("_s")) & (F.col("entity") < F.col("_t")))
+    ranks = answers.join(asked, "qid").groupBy("qid").agg((F.count_if(before) + 1).alias("rank"))
+    return queries.select("qid").join(ranks, "qid", "left").agg(
         F.count("*").alias("n"), F.count("rank").alias("found"), F.count_if(F.col("rank") <= k).alias("hit_at_k"),
         F.round(F.avg(F.coalesce(1 / F.col("rank"), F.lit(0.0))), 6).alias("mrr"),
     )
@@ -88,33 +115,46 @@ def context_coverage(ctx: Engine, q: Query, halves: tuple[int, ...] = (5, 10, 15
     return one.select("total", F.explode(cells).alias("c")).select("c.half_window", "c.kept", "total")
 
 
-def scheme_summary(costs: DataFrame) -> DataFrame:
-    """(plan, join, aggregation, read_rank): the schemes set side by side, from their measured reading."""
-    local = costs.where("metric = 'local_total'").select("plan", "value")
-    w = Window.orderBy("value", "plan")  # a row for each plan
-    where = F.when(F.col("plan").isin("page_scan", "document_keyed"), "central").otherwise("distributed")
-    speed = F.when(F.col("plan") == "page_scan", "slow").when(F.col("plan") == "entity_keyed", "faster").otherwise("fast")
-    return local.select("plan", speed.alias("join"), where.alias("aggregation"), F.row_number().over(w).alias("read_rank"))
+def scheme_summary(ctx: Engine, q: Query) -> DataFrame:
+    """(plan, join, aggregation, read_rank): the schemes set side by side. What is read most is slow, least faster; where the matches
+    of one thing lie on several nodes, folding is central."""
+    local = metrics.plan_costs(ctx, q).where("metric = 'local_total'").select("plan", "value")
+    spread = metrics.fold_spread(ctx, q)
+    r = F.row_number().over(Window.orderBy("value", "plan"))  # a row for each plan
+    last = F.count("*").over(Window.partitionBy())
+    ranked = local.select("plan", r.alias("read_rank"), last.alias("_n")).join(spread, "plan")
+    speed = F.when(F.col("read_rank") == 1, "faster").when(F.col("read_rank") == F.col("_n"), "slow").otherwise("fast")
+    return ranked.select("plan", speed.alias("join"), F.when(F.col("nodes") > 1, "central").otherwise("distributed").alias("aggregation"), "read_rank")
 
 
-def claims(ctx: Engine, queries: DataFrame) -> DataFrame:
-    """(claim, holds): what is said of the plans, tested on the summed costs of a query set.
+def claims(ctx: Engine, queries: DataFrame, costs: DataFrame | None = None) -> DataFrame:
+    """(claim, holds): what is said of the plans, tested on the summed costs of a query set, each plan's from its own matches.
 
     h1: the entity-keyed plan reads least and the page scan most; h2: page scan and document-keyed ship the
-    same, the entity-keyed plan no more; h6: broadcasting word lists costs nodes times their length; h3: the
-    type lists add little to the word lists.
+    same, the entity-keyed plan no more; h3: the type lists add little to the word lists; h5: what the entity-keyed plan reads varies less
+    over the queries than what the page scan reads; h6: sending word lists everywhere takes more bytes than folding locally saves.
     """
-    from ctxseek import metrics
-
-    total = metrics.batch_costs(ctx, queries).groupBy("plan", "metric").agg(F.sum("value").alias("v"))
-    one = total.groupBy(F.lit(1).alias("_")).pivot("plan", list(metrics.PLANS)).agg(F.max(F.when(F.col("metric") == "rows_read", F.col("v"))).alias("read"), F.max(F.when(F.col("metric") == "ship_bytes", F.col("v"))).alias("ship"))
+    costs = metrics.batch_costs(ctx, queries) if costs is None else costs
+    total = costs.groupBy("plan", "metric").agg(F.sum("value").alias("v"), F.stddev_samp("value").alias("sd"))
+    of = lambda metric, what: F.max(F.when(F.col("metric") == metric, F.col(what)))
+    one = total.groupBy(F.lit(1).alias("_")).pivot("plan", list(metrics.PLANS)).agg(of("rows_read", "v").alias("read"), of("ship_bytes", "v").alias("ship"), of("rows_read", "sd").alias("spread"))
     lists = ctx.type_postings().agg(F.count("*").alias("types")).crossJoin(ctx.term_postings().agg(F.count("*").alias("terms")))
     c = F.col
     kinds = {
         "h1": (c("entity_keyed_read") <= c("document_keyed_read")) & (c("document_keyed_read") <= c("page_scan_read")),
         "h2": (c("page_scan_ship") == c("document_keyed_ship")) & (c("entity_keyed_ship") <= c("document_keyed_ship")),
         "h3": c("types") < 0.1 * c("terms"),
-        "h6": c("term_broadcast_read") > c("document_keyed_read"),
+        "h5": c("entity_keyed_spread") < c("page_scan_spread"),
+        "h6": POSTING_BYTES * (c("term_broadcast_read") - c("document_keyed_read")) > c("document_keyed_ship") - c("term_broadcast_ship"),
     }
     cells = F.array(*(F.struct(F.lit(n).alias("claim"), x.alias("holds")) for n, x in kinds.items()))
     return one.crossJoin(lists).select(F.explode(cells).alias("k")).select("k.claim", "k.holds")  # single rows
+
+
+def index_claims(ctx: Engine) -> DataFrame:
+    """(claim, holds): h4: with a frequent type the entity-keyed layout is larger than the word lists, with rare ones smaller;
+    h8: a mixed layout for both applications is smaller than context lists for all types."""
+    rows = lambda app, layout, name: mixed.layout_sizes(ctx, app).where(F.col("layout") == layout).select(F.col("percent").alias(name))
+    one = rows(1, "entity_keyed", "a").crossJoin(rows(2, "entity_keyed", "b")).crossJoin(rows(None, "entity_keyed", "c")).crossJoin(rows(None, "mixed", "d"))  # single rows
+    kinds = {"h4": (F.col("a") > 100) & (F.col("b") < 100), "h8": F.col("d") < F.col("c")}
+    return one.select(F.explode(F.array(*(F.struct(F.lit(n).alias("claim"), x.alias("holds")) for n, x in kinds.items()))).alias("k")).select("k.claim", "k.holds")

@@ -7,11 +7,14 @@ import time
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ctxseek.functions.pattern import Query
+from ctxseek.operators import index
 from ctxseek.operators.index import doc_node, entity_node
 from ctxseek.plans.engine import Engine
-from ctxseek.plans.search import dk_local, ps_candidates
+from ctxseek.plans.batch import batch_matches
+from ctxseek.plans.search import matches, ps_candidates
 
 PLANS = ("page_scan", "document_keyed", "term_broadcast", "entity_keyed")
 METRICS = ("local_total", "local_max", "ship_total", "ship_max", "global_rows")
@@ -46,23 +49,36 @@ def local_loads(ctx: Engine, q: Query) -> DataFrame:
     return out
 
 
+#: How each plan's local nodes are parted: by document, where every match has to go on, or by thing, where they can be folded.
+PARTED = {"page_scan": "doc", "document_keyed": "doc", "term_broadcast": "entity", "entity_keyed": "entity"}
+
+
+def _node(plan: str, p: int):
+    return doc_node(F.col("doc"), p) if PARTED[plan] == "doc" else entity_node(F.col("entity"), p)
+
+
 def shipped(ctx: Engine, q: Query, k: int | None = None) -> DataFrame:
-    """(plan, node, rows, bytes): what each node sends on. Without folding a row for each match goes; with
-    it, one for each thing, or with k no more than k from a node. A row has its thing's letters and eight bytes."""
-    p = ctx.nodes
-    found = dk_local(ctx, q)
-    size = F.length("entity") + 8
-    raw = found.groupBy(doc_node(F.col("doc"), p).alias("node")).agg(F.count("*").alias("rows"), F.sum(size).alias("bytes"))
-    groups = found.groupBy("entity").agg(F.sum("mscore").alias("score")).withColumn("node", entity_node(F.col("entity"), p))
-    if k is not None:
-        from pyspark.sql.window import Window
-
-        w = Window.partitionBy("node").orderBy(F.desc("score"), F.asc("entity"))
-        groups = groups.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= k)
-    folded = groups.groupBy("node").agg(F.count("*").alias("rows"), F.sum(size).alias("bytes"))
+    """(plan, node, rows, bytes): what each node sends on, from each plan's own matches. Without folding a row for each match goes;
+    with it, one for each thing, or with k no more than k from a node. A row has its thing's letters and eight bytes."""
+    size, out = F.length("entity") + 8, None
+    for plan in PLANS:
+        found = matches(ctx, q, plan).withColumn("node", _node(plan, ctx.nodes))
+        if PARTED[plan] == "entity":
+            found = found.groupBy("node", "entity").agg(F.sum("mscore").alias("score"))
+            if k is not None:
+                w = Window.partitionBy("node").orderBy(F.desc("score"), F.asc("entity"))
+                found = found.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= k)
+        part = found.groupBy("node").agg(F.count("*").alias("rows"), F.sum(size).cast("bigint").alias("bytes")).select(F.lit(plan).alias("plan"), "node", "rows", "bytes")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def fold_spread(ctx: Engine, q: Query) -> DataFrame:
+    """(plan, nodes): on how many local nodes the matches of one thing lie at most."""
     out = None
     for plan in PLANS:
-        part = (raw if plan in PLANS[:2] else folded).select(F.lit(plan).alias("plan"), "node", "rows", F.col("bytes").cast("bigint").alias("bytes"))
+        found = matches(ctx, q, plan).select("entity", _node(plan, ctx.nodes).alias("node")).distinct()
+        part = found.groupBy("entity").agg(F.count("*").alias("n")).agg(F.coalesce(F.max("n"), F.lit(0)).alias("nodes")).select(F.lit(plan).alias("plan"), "nodes")
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -97,36 +113,33 @@ def stored_bytes(spark, table: str) -> int:
     return path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
 
 
-def batch_costs(ctx: Engine, queries: DataFrame, found: DataFrame | None = None) -> DataFrame:
-    """(qid, plan, metric, value): rows read and shipped for every query of a set, in one job.
+def batch_costs(ctx: Engine, queries: DataFrame, base: Query | None = None) -> DataFrame:
+    """(qid, plan, metric, value): rows read and shipped for every query of a set, each plan's from its own matches.
 
-    found: (qid, entity, n_tuples) of the answers, if at hand. The page scan's reading counts the tokens
-    of every document that holds all words.
+    The page scan's reading counts the tokens of every document that holds all words.
     """
-    from ctxseek.plans.search import search_batch
-
     slots = queries.select("qid", "etype", F.size(F.array_distinct("terms")).alias("_m"), F.explode(F.array_distinct("terms")).alias("term"))
     hits = ctx.term_postings().join(slots, "term").groupBy("qid", "_m", "doc", "term").agg(F.count("*").alias("n"))
     lists = hits.groupBy("qid").agg(F.sum("n").alias("terms"))
     holding = hits.groupBy("qid", "_m", "doc").agg(F.count("*").alias("w")).where(F.col("w") == F.col("_m"))
     scanned = holding.join(ctx.store.select("doc", F.size("tokens").alias("len")), "doc").groupBy("qid").agg(F.sum("len").alias("scanned"))
     types = ctx.type_postings().groupBy("etype").agg(F.count("*").alias("things"))
-    widest = max(ctx.contexts.values(), default=100)
     asked = [r[0] for r in queries.select("etype").distinct().collect()]  # no more than there are types
+    widest = max((ctx.half_window(t) for t in asked), default=index.HALF_WINDOW)
     around = ctx.context_postings(widest, asked).join(slots, ["etype", "term"]).groupBy("qid").agg(F.count("*").alias("around"))
-    found = search_batch(ctx, queries) if found is None else found
+    row = queries.select("qid", "etype").join(lists, "qid", "left").join(scanned, "qid", "left").join(types, "etype", "left").join(around, "qid", "left")
     size = F.length("entity") + 8
-    sent = found.groupBy("qid").agg(F.sum("n_tuples").alias("matches"), F.count("*").alias("groups"), F.sum(size * F.col("n_tuples")).alias("raw_bytes"), F.sum(size).alias("bytes"))
-    row = queries.select("qid", "etype").join(lists, "qid", "left").join(scanned, "qid", "left").join(types, "etype", "left").join(around, "qid", "left").join(sent, "qid", "left").na.fill(0)
-    cell = lambda plan, metric, v: F.struct(F.lit(plan).alias("plan"), F.lit(metric).alias("metric"), v.cast("bigint").alias("value"))
+    for plan in PLANS:
+        found = batch_matches(ctx, queries, plan, base)
+        if PARTED[plan] == "entity":
+            found = found.select("qid", "entity").distinct()
+        sent = found.groupBy("qid").agg(F.count("*").alias(f"{plan}_rows"), F.sum(size).alias(f"{plan}_bytes"))
+        row = row.join(sent, "qid", "left")
     t = F.col("terms")
-    cells = F.array(
-        cell("page_scan", "rows_read", t + F.col("scanned")), cell("page_scan", "ship_bytes", F.col("raw_bytes")), cell("page_scan", "global_rows", F.col("matches")),
-        cell("document_keyed", "rows_read", t + F.col("things")), cell("document_keyed", "ship_bytes", F.col("raw_bytes")), cell("document_keyed", "global_rows", F.col("matches")),
-        cell("term_broadcast", "rows_read", t * ctx.nodes + F.col("things")), cell("term_broadcast", "ship_bytes", F.col("bytes")), cell("term_broadcast", "global_rows", F.col("groups")),
-        cell("entity_keyed", "rows_read", F.col("around")), cell("entity_keyed", "ship_bytes", F.col("bytes")), cell("entity_keyed", "global_rows", F.col("groups")),
-    )
-    return row.select("qid", F.explode(cells).alias("c")).select("qid", "c.plan", "c.metric", "c.value")
+    read = {"page_scan": t + F.col("scanned"), "document_keyed": t + F.col("things"), "term_broadcast": t * ctx.nodes + F.col("things"), "entity_keyed": F.col("around")}
+    cell = lambda plan, metric, v: F.struct(F.lit(plan).alias("plan"), F.lit(metric).alias("metric"), v.cast("bigint").alias("value"))
+    cells = [cell(p, m, v) for p in PLANS for m, v in (("rows_read", read[p]), ("ship_bytes", F.col(f"{p}_bytes")), ("global_rows", F.col(f"{p}_rows")))]
+    return row.na.fill(0).select("qid", F.explode(F.array(*cells)).alias("c")).select("qid", "c.plan", "c.metric", "c.value")
 
 
 def skew(df: DataFrame, node) -> DataFrame:
@@ -142,12 +155,34 @@ def measure(df: DataFrame) -> float:
     return time.time() - t
 
 
-def from_event_log(lines) -> dict[str, float]:
-    """Task seconds in all and at most, and shuffle bytes in all and at most, from the lines of an event log."""
-    run, sent = [], []
+def from_event_log(lines) -> dict[str, dict[str, float]]:
+    """For each job group of an event log: seconds of local tasks in all and of the slowest, bytes that they ship in all and at most from
+    one, and seconds of the tasks that take what was shipped. Jobs without a group are under the empty name."""
+    group_of: dict[int, str] = {}
+    out: dict[str, dict[str, float]] = {}
     for line in lines:
         e = json.loads(line)
-        if e.get("Event") == "SparkListenerTaskEnd" and e.get("Task Metrics"):
-            run.append(e["Task Metrics"].get("Executor Run Time", 0) / 1000)
-            sent.append(e["Task Metrics"].get("Shuffle Write Metrics", {}).get("Shuffle Bytes Written", 0))
-    return {"local_total_s": sum(run), "local_max_s": max(run, default=0.0), "ship_total_bytes": sum(sent), "ship_max_bytes": max(sent, default=0)}
+        if e.get("Event") == "SparkListenerJobStart":
+            for stage in e.get("Stage IDs", ()):
+                group_of[stage] = (e.get("Properties") or {}).get("spark.jobGroup.id") or ""
+        elif e.get("Event") == "SparkListenerTaskEnd" and e.get("Task Metrics"):
+            m, seen = e["Task Metrics"], out.setdefault(group_of.get(e.get("Stage ID"), ""), dict.fromkeys(TIMES, 0.0))
+            run, sent = m.get("Executor Run Time", 0) / 1000, m.get("Shuffle Write Metrics", {}).get("Shuffle Bytes Written", 0)
+            read = m.get("Shuffle Read Metrics", {})
+            if read.get("Remote Bytes Read", 0) + read.get("Local Bytes Read", 0):
+                seen["global_s"] += run
+            else:
+                seen["local_total_s"] += run
+                seen["local_max_s"] = max(seen["local_max_s"], run)
+            seen["ship_total_bytes"] += sent
+            seen["ship_max_bytes"] = max(seen["ship_max_bytes"], sent)
+    return out
+
+
+TIMES = ("local_total_s", "local_max_s", "ship_total_bytes", "ship_max_bytes", "global_s")
+
+
+def index_bytes(ctx: Engine) -> dict[str, int]:
+    """Bytes of an engine's stored tables: documents with their token arrays, word lists, type lists, context lists, lengths."""
+    kinds = ("store", "terms", "types", "lengths", *(("contexts",) if ctx.contexts else ()))
+    return {k: stored_bytes(ctx.spark, f"{ctx.prefix}_{k}") for k in kinds}

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ctxseek.sources.corpus import load
+from ctxseek.sources.tables import write_bucketed
 
 
 def aggregate_join(relations: list[DataFrame], join: list[Column | str | list[str]], group: list, aggs: list[Column], having: Column | None = None, order: list | None = None) -> DataFrame:
@@ -64,9 +65,15 @@ def bank_early(spark: SparkSession, sf_dir: str, threshold: int) -> DataFrame:
     return c.join(few, F.col("c_custkey") == F.col("o_custkey")).select("c_custkey", "c_name", "total_cents")
 
 
-def bank_copartitioned(spark: SparkSession, sf_dir: str, threshold: int, p: int = 15) -> DataFrame:
-    """The same over both tables dealt by customer once: join and fold then need no further exchange."""
-    c, o = _tables(spark, sf_dir)
-    c, o = c.repartition(p, "c_custkey"), o.repartition(p, "o_custkey")
+def bank_stored(spark: SparkSession, sf_dir: str, prefix: str, p: int = 15) -> tuple[DataFrame, DataFrame]:
+    """Both tables in buckets of the customer, written once."""
+    names = [f"{prefix}_customer", f"{prefix}_orders"]
+    for table, name, key in zip(_tables(spark, sf_dir), names, ("c_custkey", "o_custkey")):
+        write_bucketed(table, name, p, key)
+    return spark.table(names[0]), spark.table(names[1])
+
+
+def bank_copartitioned(c: DataFrame, o: DataFrame, threshold: int) -> DataFrame:
+    """The same over both tables stored in buckets of the customer: join and fold need no exchange."""
     joined = c.join(o.hint("merge"), F.col("c_custkey") == F.col("o_custkey"))
     return joined.groupBy("c_custkey", "c_name").agg(_total()).where(F.col("total_cents") > threshold * 100)

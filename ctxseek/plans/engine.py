@@ -33,6 +33,7 @@ class Engine:
         self._contexts: DataFrame | None = None
         self._lengths: DataFrame | None = None
         self._known: dict[str, int] = {}
+        self.prefix: str | None = None
         self.contexts, self.nodes = contexts or {}, nodes
         self.spark: SparkSession = self._tokens.sparkSession
 
@@ -130,7 +131,7 @@ class Engine:
         """An engine over stored lists. With context lists the session is told to take buckets by thing as enough for joins on more keys."""
         store = spark.table(f"{prefix}_store") if has_store else None
         out = cls(store, spark.table(f"{prefix}_terms"), spark.table(f"{prefix}_types"), contexts, nodes)
-        out._lengths = spark.table(f"{prefix}_lengths")
+        out.prefix, out._lengths = prefix, spark.table(f"{prefix}_lengths")
         if contexts:
             # entities own their buckets: joins on (entity, doc, epos) and folds by entity then need no exchange
             spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
@@ -170,7 +171,6 @@ def stored_documents(spark: SparkSession, sf_dir: str, contexts: dict[str, int],
     if key not in _STORED:
         prefix = f"ctxseek_{uuid.uuid4().hex}"
         _STORED[key] = documents_engine(spark, sf_dir, contexts, nodes).save(prefix, contexts, nodes, dealt=True)
-        _STORED[key].prefix = prefix
     return _STORED[key]
 
 

@@ -4,12 +4,12 @@ from __future__ import annotations
 
 from ctxseek.functions.pattern import Query
 from ctxseek.operators.extract import INSULTS
-from ctxseek.sources.corpus import TOKEN
+from ctxseek.sources.corpus import MARKUP, TOKEN
 
 _PATTERN = TOKEN.replace("'", "''")
 
 #: The documents' tokens and mentions.
-TOK = f"""tok AS (SELECT doc, unnest(l) AS term, CAST(unnest(range(len(l))) AS INTEGER) AS pos
+TOK = f"""tok AS MATERIALIZED (SELECT doc, unnest(l) AS term, CAST(unnest(range(len(l))) AS INTEGER) AS pos
   FROM (SELECT doc_id AS doc, regexp_extract_all(lower(coalesce(text, '')), '{_PATTERN}') AS l FROM documents))"""
 _TYPES = {
     "email": "contains(term, '@')",
@@ -21,10 +21,15 @@ _TYPES = {
     "suffixadv": "regexp_full_match(term, '.{2,}(ly|ment|heit)')",
     "insult": "term IN (" + ", ".join(f"'{w}'" for w in INSULTS) + ")",
 }
-MEN = "men AS (" + " UNION ALL ".join(f"SELECT '{e}' AS etype, doc, pos, term AS entity, CAST(1.0 AS DOUBLE) AS conf FROM tok WHERE {c}" for e, c in _TYPES.items()) + ")"
+MEN = "men AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT '{e}' AS etype, doc, pos, term AS entity, CAST(1.0 AS DOUBLE) AS conf FROM tok WHERE {c}" for e, c in _TYPES.items()) + ")"
+#: Pages' and turns' tokens, cut as those of documents.
+PAGES = f"""tok AS MATERIALIZED (SELECT doc, unnest(l) AS term, CAST(unnest(range(len(l))) AS INTEGER) AS pos
+  FROM (SELECT page_id AS doc, regexp_extract_all(lower(regexp_replace(coalesce(html, ''), '{MARKUP}', ' ', 'g')), '{_PATTERN}') AS l FROM pages)), {MEN}"""
+TURNS = f"""tok AS MATERIALIZED (SELECT doc, unnest(l) AS term, CAST(unnest(range(len(l))) AS INTEGER) AS pos
+  FROM (SELECT conv_id * 1000 + turn AS doc, regexp_extract_all(lower(coalesce(text, '')), '{_PATTERN}') AS l FROM conversations)), {MEN}"""
 #: Users' event sequences as tokens and mentions.
-EVENTS = """tok AS (SELECT user_id AS doc, CAST(row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS INTEGER) AS pos, event_type AS term FROM events),
-men AS (SELECT 'k' AS etype, user_id AS doc, CAST(row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS INTEGER) AS pos, json_extract_string(props, '$.k') AS entity, CAST(1.0 AS DOUBLE) AS conf FROM events)"""
+EVENTS = """tok AS MATERIALIZED (SELECT user_id AS doc, CAST(row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS INTEGER) AS pos, event_type AS term FROM events),
+men AS MATERIALIZED (SELECT 'k' AS etype, user_id AS doc, CAST(row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS INTEGER) AS pos, json_extract_string(props, '$.k') AS entity, CAST(1.0 AS DOUBLE) AS conf FROM events)"""
 #: Orders' lines as words and suppliers.
 BASKET = """line AS (SELECT l_orderkey AS doc, (row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice) - 1) * 2 AS pos, string_split(p_name, ' ') AS words, CAST(l_suppkey AS VARCHAR) AS supplier FROM lineitem JOIN part ON l_partkey = p_partkey),
 tok AS (SELECT doc, CAST(pos + i AS INTEGER) AS pos, term FROM (SELECT doc, pos, unnest(words) AS term, unnest(range(len(words))) AS i FROM line)),

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 #: Bytes of a row group of a list: small enough that the statistics of a sorted list skip most of it, and the distinct words of
 #: one that a Bloom filter is made for.
-ROW_GROUP, GROUP_WORDS = 2 << 20, 20_000
+ROW_GROUP, GROUP_WORDS = 4 << 20, 50_000
 #: Fixed value: the formats that ``read_any`` and ``write_any`` know.
 FORMATS = ("parquet", "orc", "json", "csv", "text")
 
@@ -32,9 +35,11 @@ def write_partitioned(df: DataFrame, path: str, columns: list[str], mode: str =
 
 
 def _list_writer(df: DataFrame, parts: tuple[str, ...] = ()):
-    """A writer of sorted lists: small row groups, a Bloom filter on words, a folder for each value of ``parts``."""
-    w = df.write.option("parquet.block.size", ROW_GROUP)
-    if "term" in df.columns:
+    """A writer of sorted lists: small row groups, a Bloom filter on the words of word lists, a folder for each value of ``parts``.
+
+    Context lists are parted by type and sorted by word, so that the statistics of their row groups are enough."""
+    w = df.write.option("parquet.block.size", ROW_GROUP) if "tokens" not in df.columns else df.write
+    if "term" in df.columns and not parts:
         w = w.option("parquet.bloom.filter.enabled#term", "true").option("parquet.bloom.filter.expected.ndv#term", str(GROUP_WORDS))
     return w.partitionBy(*parts) if parts else w
 
@@ -57,6 +62,22 @@ def write_bucketed(df: DataFrame, table: str, p: int, key: str, mode: str = "ove
     df.repartition(p, key).write.bucketBy(p, key).sortBy(key).mode(mode).saveAsTable(table)
 
 
+def scratch_root(spark: SparkSession) -> str:
+    """The shared folder that the session names for intermediate tables; a temporary one only where the session is local and names none."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("a cluster needs spark.checkpoint.dir, a folder that all its machines share")
+        root = tempfile.mkdtemp(prefix="ctxseek-")
+        spark.sparkContext.setCheckpointDir(root)
+    return root.rstrip("/")
+
+
+def scratch(spark: SparkSession, label: str) -> str:
+    """A new path in the shared folder."""
+    return f"{scratch_root(spark)}/ctxseek-{label}-{uuid.uuid4().hex}"
+
+
 CATALOG = T.StructType(
     [T.StructField(n, t) for n, t in (("name", T.StringType()), ("kind", T.StringType()), ("location", T.StringType()), ("half_window", T.IntegerType()), ("nodes", T.IntegerType()), ("version", T.StringType()))]
 )

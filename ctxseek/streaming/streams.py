@@ -28,16 +28,37 @@ def stream_table(spark: SparkSession, path: str, schema, files_per_trigger: int
     return reader.parquet(path)
 
 
-def run_available(df: DataFrame, path: str, checkpoint: str, mode: str = "append") -> None:
-    """Process what has arrived into Parquet, and stop."""
+def run_available(df: DataFrame, path: str, checkpoint: str, mode: str = "append") -> DataFrame:
+    """Process what has arrived into Parquet, stop, and read it."""
     df.writeStream.format("parquet").outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start(path).awaitTermination()
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def run_to_memory(df: DataFrame, name: str, mode: str, checkpoint: str | None = None) -> DataFrame:
-    """Process what has arrived into a table in memory, for tests and small results."""
-    w = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    (w.option("checkpointLocation", checkpoint) if checkpoint else w).start().awaitTermination()
-    return df.sparkSession.table(name)
+def run_complete(df: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """Process what has arrived; a stream whose whole result is kept up to date is written as a version for each batch, the last is read."""
+    w = df.writeStream.outputMode("complete").foreachBatch(lambda batch, i: batch.write.mode("overwrite").parquet(f"{path}/{VERSION}{i}"))
+    w.option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    return read_answers(df.sparkSession, path)
+
+
+#: Beginning of the folder that one batch's version of a table is in.
+VERSION = "version="
+
+
+def versions(spark: SparkSession, path: str) -> list[int]:
+    """The numbers of the whole versions at a path, in order; a version counts once its writer has marked it."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(at):
+        return []
+    names = [s.getPath() for s in fs.listStatus(at) if s.getPath().getName().startswith(VERSION)]
+    done = [p for p in names if fs.exists(spark._jvm.org.apache.hadoop.fs.Path(p, "_SUCCESS"))]
+    return sorted(int(p.getName()[len(VERSION) :]) for p in done)
+
+
+def read_answers(spark: SparkSession, path: str) -> DataFrame:
+    """The last whole version of a table that a stream writes."""
+    return spark.read.parquet(f"{path}/{VERSION}{versions(spark, path)[-1]}")
 
 
 def index_stream(docs: DataFrame, key: str = "doc_id", text: str = "text") -> dict[str, DataFrame]:
@@ -111,14 +132,20 @@ def stream_match(events: DataFrame, words: tuple[str, ...], window: int = 20) ->
     return rows.groupBy("user_id").applyInPandasWithState(run, "user_id bigint, entity string, n bigint", "past array<string>", "append", GroupStateTimeout.NoTimeout)
 
 
-def upsert_answers(batch: DataFrame, path: str, scratch: str) -> None:
-    """For foreachBatch: fold a batch's (entity, n) into the answer table at a path."""
+def upsert_answers(batch: DataFrame, batch_id: int, path: str, keep: int = 3) -> None:
+    """For foreachBatch: fold a batch's (entity, n) into the answer table at a path, as a new version named by the batch.
+
+    A batch that comes again finds its version and changes nothing; a crash leaves a version without its mark, which readers pass over
+    and the next try writes anew. The last ``keep`` versions stay.
+    """
     spark = batch.sparkSession
-    jvm = spark._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    fs = target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
-    new = batch.groupBy("entity").agg(F.sum("n").alias("n"))
-    if fs.exists(target):
-        new = spark.read.parquet(path).unionByName(new).groupBy("entity").agg(F.sum("n").alias("n"))
-    new.write.mode("overwrite").parquet(scratch)
-    spark.read.parquet(scratch).write.mode("overwrite").parquet(path)
+    done = versions(spark, path)
+    if batch_id in done:
+        return
+    new, before = batch.groupBy("entity").agg(F.sum("n").alias("n")), [v for v in done if v < batch_id]
+    if before:
+        new = spark.read.parquet(f"{path}/{VERSION}{before[-1]}").unionByName(new).groupBy("entity").agg(F.sum("n").alias("n"))
+    new.write.mode("overwrite").parquet(f"{path}/{VERSION}{batch_id}")
+    for old in [*before, batch_id][:-keep]:
+        gone = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/{VERSION}{old}")
+        gone.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(gone, True)

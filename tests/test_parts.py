@@ -111,8 +111,47 @@ def test_evidence(spark):
 
 
 def test_event_log_figures():
-    lines = [json.dumps({"Event": "SparkListenerTaskEnd", "Task Metrics": {"Executor Run Time": t, "Shuffle Write Metrics": {"Shuffle Bytes Written": b}}}) for t, b in ((1000, 5), (500, 7))]
-    assert metrics.from_event_log([*lines, json.dumps({"Event": "other"})]) == {"local_total_s": 1.5, "local_max_s": 1.0, "ship_total_bytes": 12, "ship_max_bytes": 7}
+    task = lambda stage, ms, sent, read: json.dumps({"Event": "SparkListenerTaskEnd", "Stage ID": stage, "Task Metrics": {"Executor Run Time": ms, "Shuffle Write Metrics": {"Shuffle Bytes Written": sent}, "Shuffle Read Metrics": {"Local Bytes Read": read}}})
+    start = json.dumps({"Event": "SparkListenerJobStart", "Stage IDs": [1, 2], "Properties": {"spark.jobGroup.id": "a"}})
+    got = metrics.from_event_log([start, task(1, 1000, 5, 0), task(1, 500, 7, 0), task(2, 250, 0, 12), task(3, 100, 0, 0), json.dumps({"Event": "other"})])
+    assert got["a"] == {"local_total_s": 1.5, "local_max_s": 1.0, "ship_total_bytes": 12, "ship_max_bytes": 7, "global_s": 0.25}
+    assert got[""]["local_total_s"] == 0.1
+
+
+def test_upserts_of_a_batch_that_comes_again(spark, tmp_path):
+    path = str(tmp_path / "answers")
+    batch = lambda *rows: spark.createDataFrame(list(rows), "entity string, n bigint")
+    now = lambda: {r["entity"]: r["n"] for r in streams.read_answers(spark, path).collect()}
+    streams.upsert_answers(batch(("a", 1), ("a", 1), ("b", 5)), 0, path)
+    for _ in range(2):
+        streams.upsert_answers(batch(("a", 3)), 1, path)
+        assert now() == {"a": 5, "b": 5}
+    # a crash: files without a mark are passed over, and written anew
+    batch(("a", 99)).write.parquet(f"{path}/{streams.VERSION}2")
+    (tmp_path / "answers" / f"{streams.VERSION}2" / "_SUCCESS").unlink()
+    assert now() == {"a": 5, "b": 5}
+    streams.upsert_answers(batch(("b", 1)), 2, path)
+    assert now() == {"a": 5, "b": 6}
+    for i in range(3, 7):
+        streams.upsert_answers(batch(("b", 1)), i, path)
+    assert now() == {"a": 5, "b": 10} and streams.versions(spark, path) == [4, 5, 6]
+
+
+def test_list_lengths_and_bytes(spark):
+    ctx = Engine(golden.store(spark)).save("lengths", {"phone": 100}, 2)
+    assert ctx.lengths(("amazon", "service", "nowhere")) == {"amazon": 7, "service": 7, "nowhere": 0}
+    assert ctx.stored_lengths(("amazon",)) == {} and all(v > 0 for v in metrics.index_bytes(ctx).values())
+
+
+def test_stray_words_and_phrases_by_brute_force(spark, data):
+    """Phrases of any length, with a first word that most of them share."""
+    from ctxseek.operators.extract import extract_phrases
+
+    store = spark.createDataFrame([(1, "the a b c the a b d the".split()), (2, ["the"]), (3, [])], "doc bigint, tokens array<string>")
+    entries = [("p", e, e.split()) for e in ("the", "the a", "the a b c the", "the a b d", "c the a b d the", "x", "b c")] + [("p", "none", [])]
+    got = sorted((r["doc"], r["pos"], r["entity"]) for r in extract_phrases(store, spark.createDataFrame(entries, "etype string, entity string, words array<string>")).collect())
+    want = sorted((r["doc"], i, e) for r in store.collect() for _, e, w in entries if w for i in range(len(r["tokens"])) if r["tokens"][i : i + len(w)] == w)
+    assert got == want
 
 
 def test_late_rows_are_dropped(spark, tmp_path):

@@ -188,7 +188,14 @@ def test_parser():
 
 def test_aggregates_below_joins(spark, data):
     assert aggjoin.can_push_aggregate(aggjoin.BANK) and not aggjoin.can_push_aggregate(aggjoin.SEARCH)
-    rows = [sorted(map(tuple, f(spark, data, 2_000_000).collect())) for f in (aggjoin.bank_late, aggjoin.bank_early, aggjoin.bank_copartitioned)]
+    rows = [sorted(map(tuple, f(spark, data, 2_000_000).collect())) for f in (aggjoin.bank_late, aggjoin.bank_early)]
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        stored = aggjoin.bank_copartitioned(*aggjoin.bank_stored(spark, data, "banktest", 3), 2_000_000)
+        assert "Exchange" not in stored._jdf.queryExecution().executedPlan().toString()
+        rows.append(sorted(map(tuple, stored.collect())))
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
     assert rows[0] == rows[1] == rows[2] and rows[0]
 
 
