@@ -1,11 +1,12 @@
 """URL filters: longest-match rules first, then segmented words and multinomial naive Bayes.
 
-Host labels are parted into words by a unigram Viterbi search over a lexicon whose counts come
-from the hosts of all pages. A naive Bayes model over segmented host and path tokens, with counts from all pages,
-gives the verdict where no rule fits; its classes are labelled by words of a given list.
+Host names are parted into words by a unigram Viterbi search over a lexicon that counts the hosts of each word.
+A naive Bayes model over segmented host and path tokens, counted over all pages, gives the verdict where no rule
+fits. A page's class while it is trained is that of its rule; else a listed word makes it one to block; else it has
+the mean of its host's pages that have a class so far, and none to block where there are none.
 
-Lexicon and token table hold at most ``LEXICON_WORDS`` and ``MODEL_TOKENS`` entries, the size of
-the models; their counts cover every page.
+Lexicon, splits and token counts are tables that names and pages are joined with, so that nothing is cut off at
+any size. Pages with equal host and path are one row until the end.
 
 Defined cases: a null url or one without ``://`` has an empty host and path and gets the verdict
 of the class priors; repeated rows are judged each for itself; empty tables give an empty table;
@@ -20,7 +21,7 @@ import re
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import ascii_lower, read, stream_rows, type_of
+from ctxseek.llm.common import ascii_lower, forget, materialise, read, stream_rows
 
 #: Fixed values: (host, path, verdict) of the rules.
 RULES = (
@@ -32,16 +33,14 @@ RULES = (
 )
 #: Words that label a page as one to block while the model is trained.
 BLOCK_WORDS = frozenset(
-    "casino pills spam viagra cialis porn xxx sex adult escort betting bet gambling poker slots jackpot loan loans payday replica warez crack torrent pharmacy hack scam phish malware".split()
+    "casino pills spam viagra cialis porn xxx sex adult escort betting bet bets gambling poker slots jackpot loan loans payday replica warez crack torrent pharmacy hack scam phish malware ads adserver tracker track".split()
 )
 #: Further words of names, so that joined names can be parted before any is seen alone.
 COMMON_WORDS = frozenset(
     "cheap free win best online buy shop store farm news blog mail home page site web world money cash credit bank deal deals sale click link top hot new my the get go now live game games play video photo music book travel hotel health food tech data cloud code dev app mobile car auto home".split()
 )
-#: Hosts that a word of the lexicon needs.
-MIN_HOSTS = 3
-#: Entries of the lexicon and of the token table, counts that given words start with, letters of a word.
-LEXICON_WORDS, MODEL_TOKENS, GIVEN_COUNT, LONGEST = 50_000, 100_000, 50, 24
+#: Hosts that a word of the lexicon needs, counts that given words start with, and parts of one that log odds are rounded to.
+MIN_HOSTS, GIVEN_COUNT, MICRO = 3, 50, 1_000_000
 _TOKEN = re.compile(r"[^\W\d_]+")
 
 
@@ -66,142 +65,147 @@ def ruled(pages: DataFrame, url: str = "url") -> DataFrame:
     return out.withColumn("rule", rule).withColumn("_ruled", verdict)
 
 
-class Segmenter:
-    """Unigram Viterbi over a lexicon; unknown words cost more with every letter."""
-
-    def __init__(self, counts: dict[str, int]):
-        total = sum(counts.values()) or 1
-        self.log = {w: math.log(c / total) for w, c in counts.items()}
-        self.unknown = math.log(1.0 / total)
-        self.longest = min(LONGEST, max(map(len, counts), default=1))
-        self.memo: dict[str, list[str]] = {}
-
-    def split(self, name: str) -> list[str]:
-        got = self.memo.get(name)
-        if got is None:
-            if len(self.memo) > 100_000:
-                self.memo.clear()
-            self.memo[name] = got = self._viterbi(name)
-        return got
-
-    def _viterbi(self, name: str) -> list[str]:
-        best, back = [0.0], [0]
-        for i in range(1, len(name) + 1):
-            x, at = -math.inf, i - 1
-            for j in range(max(0, i - self.longest), i):
-                w = name[j:i]
-                y = best[j] + self.log.get(w, self.unknown - 2.3 * len(w))
-                if y > x:
-                    x, at = y, j
-            best.append(x)
-            back.append(at)
-        out, i = [], len(name)
-        while i:
-            out.append(name[back[i] : i])
-            i = back[i]
-        merged: list[str] = []
-        for w in reversed(out):  # neighbouring unknown letters make one unknown word
-            if merged and w not in self.log and merged[-1] not in self.log:
-                merged[-1] += w
-            else:
-                merged.append(w)
-        return merged
-
-
-def name_tokens(host: str, path: str) -> tuple[list[str], list[str]]:
-    """Runs of letters of the host and of the path."""
-    return _TOKEN.findall(host.lower()), _TOKEN.findall(path.lower())
+GIVEN = BLOCK_WORDS | COMMON_WORDS
 
 
-def tokens(segmenter: Segmenter, host: str | None, path: str | None) -> list[str]:
-    h, p = name_tokens(host or "", path or "")
-    out = [f"h:{w}" for name in h for w in (segmenter.split(name) if len(name) <= 256 else [name])]
-    return out + [f"p:{w}" for w in p]
+def split_name(name: str, counts: dict[str, int], total: int) -> list[str]:
+    """The likeliest split of a name into words, by the counts of those that it holds; unknown words cost more with every letter."""
+    total = max(total, 1)
+    log = {w: math.log(c / total) for w, c in counts.items()}
+    unknown, lengths = math.log(1.0 / total), sorted({len(w) for w in counts} | {1})
+    best, back = [0.0], [0]
+    for i in range(1, len(name) + 1):
+        x, at = -math.inf, i - 1
+        for n in lengths:
+            if n > i:
+                break
+            w = name[i - n : i]
+            if n == 1 or w in log:
+                y = best[i - n] + log.get(w, unknown - 2.3 * n)
+                if y > x:
+                    x, at = y, i - n
+        best.append(x)
+        back.append(at)
+    out, i = [], len(name)
+    while i:
+        out.append(name[back[i] : i])
+        i = back[i]
+    merged: list[str] = []
+    for w in reversed(out):  # neighbouring unknown letters make one unknown word
+        if merged and w not in log and merged[-1] not in log:
+            merged[-1] += w
+        else:
+            merged.append(w)
+    return merged
+
+
+def runs(text: str | None) -> list[str]:
+    """Runs of letters."""
+    return _TOKEN.findall((text or "").lower())
 
 
 def joins_given(name: str) -> bool:
     """Whether a name is nothing but two or more given words of three letters or more."""
-    given = {w for w in BLOCK_WORDS | COMMON_WORDS if len(w) >= 3}
     whole = [True] + [False] * len(name)
     for i in range(1, len(name) + 1):
-        whole[i] = any(whole[j] and name[j:i] in given for j in range(max(0, i - LONGEST), i) if not (j == 0 and i == len(name)))
+        whole[i] = any(whole[i - n] and name[i - n : i] in _LONG_GIVEN for n in _GIVEN_LENGTHS if n <= i and not (n == i == len(name)))
     return whole[-1]
 
 
-def count_names(parsed: DataFrame) -> dict[str, int]:
-    """The lexicon: in how many hosts each letter run occurs, the most frequent first.
+_LONG_GIVEN = frozenset(w for w in GIVEN if len(w) >= 3)
+_GIVEN_LENGTHS = sorted({len(w) for w in _LONG_GIVEN})
 
-    Hosts count once, whatever their pages; a word of fewer than ``MIN_HOSTS`` hosts and one that given
-    words make up are no entries, so that a joined name is not taken for a word of its own.
-    """
 
-    def make():
-        return lambda host: [(w,) for w in set(name_tokens(host, "")[0]) if len(w) <= LONGEST]
+def distinct_urls(parsed: DataFrame) -> DataFrame:
+    """(host, path, n, ruled): pages of equal host and path as one row."""
+    return parsed.groupBy("host", "path").agg(F.count("*").alias("n"), F.max("_ruled").alias("ruled"))
+
 
-    hosts = parsed.select("host").distinct()
-    words = stream_rows(hosts, [F.col("host")], make, "word string").groupBy("word").count().where(F.col("count") >= MIN_HOSTS)
-    counts = {r["word"]: r["count"] for r in words.orderBy(F.desc("count"), "word").limit(LEXICON_WORDS).collect()}
-    total = sum(counts.values())
-    counts = {w: c for w, c in counts.items() if not joins_given(w)}
-    for w in BLOCK_WORDS | COMMON_WORDS:
-        counts[w] = counts.get(w, 0) + max(GIVEN_COUNT, total // 2000)
-    return counts
+def lexicon(urls: DataFrame) -> DataFrame:
+    """(word, c): in how many hosts each letter run occurs, and given words.
+
+    A word of fewer than ``MIN_HOSTS`` hosts and one that given words make up are no entries, so that a joined name is not taken
+    for a word of its own.
+    """
 
+    def make():
+        return lambda host: [(w, joins_given(w)) for w in set(runs(host))]
 
-class Model:
-    """Segmenter, token log ratios and prior log odds of block against allow."""
+    words = stream_rows(urls.select("host").distinct(), [F.col("host")], make, "word string, joined boolean")
+    counts = words.groupBy("word", "joined").agg(F.count("*").alias("c")).where((F.col("c") >= MIN_HOSTS) & ~F.col("joined")).select("word", "c")
+    total = counts.agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
+    given = urls.sparkSession.createDataFrame([(w, max(GIVEN_COUNT, total // 2000)) for w in sorted(GIVEN)], "word string, c bigint")
+    return counts.unionByName(given).groupBy("word").agg(F.sum("c").alias("c"))
 
-    def __init__(self, segmenter: Segmenter, ratio: dict[str, float], prior: float):
-        self.segmenter, self.ratio, self.prior = segmenter, ratio, prior
 
-    def odds(self, host: str, path: str) -> float:
-        return self.prior + sum(self.ratio.get(t, 0.0) for t in tokens(self.segmenter, host, path))
+def splits(urls: DataFrame, words: DataFrame) -> DataFrame:
+    """(name, parts): every letter run of a host, parted; ``words`` is a written lexicon.
 
+    A name's substrings of the lengths that words have meet the lexicon; each name then needs only the words that it holds.
+    """
+    facts = words.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("total"), F.sort_array(F.collect_set(F.length("word"))).alias("lengths")).first()
+    total, lengths = facts["total"], list(facts["lengths"])  # one number for each length of a word
 
-def fit(parsed: DataFrame) -> Model:
-    """Token counts by class over all pages; a page's class is whether its host has a listed word."""
-    shipped = parsed.sparkSession.sparkContext.broadcast(Segmenter(count_names(parsed)))
+    names = stream_rows(urls.select("host").distinct(), [F.col("host")], lambda: lambda host: [(w,) for w in set(runs(host))], "name string").distinct()
 
     def make():
-        segmenter = shipped.value
+        return lambda name: ((name, s) for s in {name[i : i + n] for n in lengths if n <= len(name) for i in range(len(name) - n + 1)} | {""})
 
-        def step(host, path):
-            ts = tokens(segmenter, host, path)
-            bad = any(t[2:] in BLOCK_WORDS for t in ts)
-            yield "", bad
-            for t in ts:
-                yield t, bad
+    subs = stream_rows(names, [F.col("name")], make, "name string, word string")
+    held = subs.join(words, "word", "left").groupBy("name").agg(F.collect_list(F.when(F.col("c").isNotNull(), F.struct("word", "c"))).alias("held"))
 
-        return step
+    def cut():
+        return lambda name, found: [(name, split_name(name, {x["word"]: x["c"] for x in found}, total))]
 
-    counted = stream_rows(parsed, [F.col("host"), F.col("path")], make, "token string, bad boolean").groupBy("token").agg(
-        F.count_if("bad").alias("bad"), F.count_if(~F.col("bad")).alias("good")
-    )
-    top = counted.orderBy(F.desc(F.col("bad") + F.col("good")), "token").limit(MODEL_TOKENS).collect()
-    counts = {r["token"]: (r["bad"], r["good"]) for r in top}
-    n_bad, n_good = counts.pop("", (0, 0))
-    all_bad, all_good, v = sum(b for b, _ in counts.values()), sum(g for _, g in counts.values()), len(counts) + 1
-    ratio = {t: math.log((b + 1) / (all_bad + v)) - math.log((g + 1) / (all_good + v)) for t, (b, g) in counts.items()}
-    return Model(shipped.value, ratio, math.log((n_bad + 1) / (n_good + 1)))
+    return stream_rows(held, [F.col("name"), F.col("held")], cut, "name string, parts array<string>")
 
 
-def judge(pages: DataFrame, model: Model | None = None, key: str = "page_id", url: str = "url") -> DataFrame:
-    """(key, host, path, rule, verdict, odds) of every page."""
-    parsed = ruled(pages.select(key, url), url)
-    model = model or fit(parsed)
-    shipped = pages.sparkSession.sparkContext.broadcast(model)
+def tokens(urls: DataFrame, parted: DataFrame) -> DataFrame:
+    """(host, path, token) with repeats: the words of a host's names and the letter runs of a path."""
 
     def make():
-        m = shipped.value
+        return lambda host, path: [*((host, path, "h", w) for w in runs(host)), *((host, path, "p", w) for w in runs(path))]
+
+    rows = stream_rows(urls, [F.col("host"), F.col("path")], make, "host string, path string, side string, name string")
+    words = rows.where("side = 'h'").join(parted, "name").select("host", "path", F.explode(F.transform("parts", lambda w: F.concat(F.lit("h:"), w))).alias("token"))
+    return words.unionByName(rows.where("side = 'p'").select("host", "path", F.concat(F.lit("p:"), "name").alias("token")))
 
-        def step(k, host, path, rule, verdict):
-            odds = m.odds(host, path)
-            yield k, host, path, rule, verdict or ("block" if odds > 0 else "allow"), odds
 
-        return step
+def classes(urls: DataFrame, found: DataFrame) -> DataFrame:
+    """(host, path, n, bad): the share of each row's pages that count as ones to block, from 0 to 1."""
+    listed = found.where(F.substring("token", 3, 1 << 30).isin(*sorted(BLOCK_WORDS))).select("host", "path", F.lit(1.0).alias("listed")).distinct()
+    own = F.when(F.col("ruled") == "block", 1.0).when(F.col("ruled") == "allow", 0.0).otherwise(F.col("listed"))
+    known = urls.join(listed, ["host", "path"], "left").select("host", "path", "n", own.alias("own"))
+    hosts = known.where(F.col("own").isNotNull()).groupBy("host").agg(F.round(F.sum(F.col("own") * F.col("n")) / F.sum("n"), 6).alias("mean"))
+    return known.join(hosts, "host", "left").select("host", "path", "n", F.coalesce("own", "mean", F.lit(0.0)).alias("bad"))
 
-    schema = f"{key} {type_of(pages, key)}, host string, path string, rule string, verdict string, odds double"
-    return stream_rows(parsed, [F.col(key), F.col("host"), F.col("path"), F.col("rule"), F.col("_ruled")], make, schema)
+
+def log_odds(classed: DataFrame, found: DataFrame) -> DataFrame:
+    """(host, path, odds): log odds of block against allow in millionths, by counts of all pages' tokens with one added."""
+    pages = classed.agg(F.coalesce(F.sum(F.col("n") * F.col("bad")), F.lit(0.0)).alias("b"), F.coalesce(F.sum(F.col("n") * (1 - F.col("bad"))), F.lit(0.0)).alias("g")).first()
+    prior = round(MICRO * math.log((pages["b"] + 1) / (pages["g"] + 1)))
+    weighed = found.join(classed, ["host", "path"])
+    counts = weighed.groupBy("token").agg(F.round(F.sum(F.col("n") * F.col("bad")), 4).alias("b"), F.round(F.sum(F.col("n") * (1 - F.col("bad"))), 4).alias("g"))
+    counts = materialise(counts, "tokens")
+    sums = counts.agg(F.coalesce(F.sum("b"), F.lit(0.0)).alias("b"), F.coalesce(F.sum("g"), F.lit(0.0)).alias("g"), F.count("*").alias("v")).first()
+    of = lambda c: F.log((F.col(c) + 1) / F.lit(sums[c] + sums["v"] + 1))
+    ratio = counts.select("token", F.round(MICRO * (of("b") - of("g"))).cast("bigint").alias("ratio"))
+    summed = found.join(ratio, "token").groupBy("host", "path").agg(F.sum("ratio").alias("ratio"))
+    return classed.select("host", "path").join(summed, ["host", "path"], "left").select("host", "path", (F.lit(prior) + F.coalesce("ratio", F.lit(0))).alias("odds"))
+
+
+def judge(pages: DataFrame, key: str = "page_id", url: str = "url") -> DataFrame:
+    """(key, host, path, rule, verdict, odds) of every page."""
+    parsed = ruled(pages.select(key, url), url)
+    urls = materialise(distinct_urls(parsed), "urls")
+    words = materialise(lexicon(urls), "lexicon")
+    found = materialise(tokens(urls, splits(urls, words)), "url-tokens")
+    classed = materialise(classes(urls, found), "url-classes")
+    odds = materialise(log_odds(classed, found), "url-odds")
+    for table in (urls, words, found, classed):
+        forget(table)
+    verdict = F.coalesce("_ruled", F.when(F.col("odds") > 0, "block").otherwise("allow"))
+    return parsed.join(odds, ["host", "path"]).select(key, "host", "path", "rule", verdict.alias("verdict"), (F.col("odds") / MICRO).alias("odds"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,5 +1,7 @@
 import html
+import math
 import re
+from collections import Counter
 
 from ctxseek.llm import maintext, urls
 from ctxseek.llm.common import read
@@ -45,8 +47,49 @@ def test_joined_names_are_parted_and_blocked(spark):
     df = spark.createDataFrame(list(enumerate(names)), "page_id bigint, url string")
     rows = sorted(urls.judge(df).collect(), key=lambda r: r["page_id"])
     assert all(r["verdict"] == "allow" for r in rows[:200]) and all(r["verdict"] == "block" for r in rows[200:])
-    s = urls.Segmenter({"cheap": 50, "pills": 50, "a": 1})
-    assert s.split("cheappills") == ["cheap", "pills"] and s.split("zzq") == ["zzq"] and s.split("") == []
+    assert urls.split_name("cheappills", {"cheap": 50, "pills": 50, "a": 1}, 101) == ["cheap", "pills"]
+    assert urls.split_name("zzq", {}, 0) == ["zzq"] and urls.split_name("", {}, 5) == []
+
+
+def plain_verdicts(pages):
+    """Lexicon, splits, classes and naive Bayes over all pages, in plain Python."""
+    parsed = [plain_url(u) for u in pages]
+    seen = Counter(w for h in {h for h, _, _ in parsed} for w in set(urls.runs(h)))
+    counts = {w: c for w, c in seen.items() if c >= urls.MIN_HOSTS and not urls.joins_given(w)}
+    given = max(urls.GIVEN_COUNT, sum(counts.values()) // 2000)
+    for w in urls.GIVEN:
+        counts[w] = counts.get(w, 0) + given
+    total = sum(counts.values())
+    split = {w: urls.split_name(w, {s: counts[s] for i in range(len(w)) for j in range(i + 1, len(w) + 1) if (s := w[i:j]) in counts}, total) for w in seen}
+    tokens = [[f"h:{w}" for n in urls.runs(h) for w in split[n]] + [f"p:{w}" for w in urls.runs(p)] for h, p, _ in parsed]
+    own = [float(RULES[r] == "block") if r else 1.0 if any(t[2:] in urls.BLOCK_WORDS for t in ts) else None for (_, _, r), ts in zip(parsed, tokens)]
+    per = {}
+    for (h, _, _), o in zip(parsed, own):
+        if o is not None:
+            per.setdefault(h, []).append(o)
+    bad = [o if o is not None else round(sum(per[h]) / len(per[h]), 6) if h in per else 0.0 for (h, _, _), o in zip(parsed, own)]
+    b, g = Counter(), Counter()
+    for ts, x in zip(tokens, bad):
+        for t in ts:
+            b[t] += x
+            g[t] += 1 - x
+    kinds = set(b) | set(g)
+    all_b, all_g = sum(b.values()) + len(kinds) + 1, sum(g.values()) + len(kinds) + 1
+    prior = math.log((sum(bad) + 1) / (len(bad) - sum(bad) + 1))
+    return [prior + sum(math.log((b[t] + 1) / all_b) - math.log((g[t] + 1) / all_g) for t in ts) for ts in tokens]
+
+
+def test_verdicts_equal_plain_naive_bayes(spark, data):
+    rows = read(spark, data, "pages").select("page_id", "url").collect()
+    more = [(10**6 + i, u) for i, u in enumerate(["https://buycheappillsnow.example.net/x", "https://" + "longname" * 60 + ".example.net/casino", None, "no url", "http://example.com", "https://ads-track.example.net/en/1"] * 2)]
+    pages = [*((r["page_id"], r["url"]) for r in rows), *more]
+    want = dict(zip((k for k, _ in pages), plain_verdicts([u for _, u in pages])))
+    got = {r["page_id"]: r for r in urls.judge(spark.createDataFrame(pages, "page_id bigint, url string")).collect()}
+    assert len(got) == len(pages)
+    for k, u in pages:
+        assert abs(got[k]["odds"] - want[k]) < 1e-3, (u, got[k]["odds"], want[k])
+        rule = plain_url(u)[2]
+        assert got[k]["verdict"] == (RULES[rule] if rule else "block" if want[k] > 0 else "allow") or abs(want[k]) < 1e-3
 
 
 def test_main_text_of_given_pages(spark, data):
@@ -66,6 +109,11 @@ def test_furniture_goes():
     assert maintext.main_text(page) == "A & B First é line second bold of it one two 5 < 6"
 
 
+def test_nothing_of_an_article_is_dropped():
+    page = "<body><nav>Menu</nav><article><p>Solve <math><mi>x</mi> = 2</math> here</p><p><a href=a>a linked paragraph without common words</a></p><select><option>one</option></select></article></body>"
+    assert maintext.main_text(page) == "Solve x = 2 here a linked paragraph without common words one"
+
+
 def test_pages_without_an_article():
     text = "This is the story of the town and of the people that live in it, as it was told to us by the oldest of them."
     page = f"<body><div><a href=x>One</a> <a href=y>Two</a></div><p>{text}</p><p>Short one.</p><p>{text}</p><div class=footer>{text}</div></body>"
