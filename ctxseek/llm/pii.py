@@ -3,7 +3,8 @@
 Base rules give spans that always stay. Further kinds of candidates are judged: labelers (shape,
 gazetteer, context, embedding, variety) vote for, against or not at all on every candidate, base ones
 included; expectation-maximisation over the counts of vote patterns, a table of fixed size, estimates
-how reliable each labeler is; and a logistic span classifier is trained on the posteriors. Its weights
+how reliable each labeler is. Names, addresses and dates of birth come from wide patterns (two capitalised
+words, any date) that gazetteers and the words before them speak for or against; and a logistic span classifier is trained on the posteriors. Its weights
 go back into the plan as plain expressions.
 
 Defined cases: null and empty texts have no spans; repeated rows are judged each for itself; null ids
@@ -29,16 +30,34 @@ PATTERNS = {
     "card": r"[0-9](?:[\x20-]?[0-9]){13,}+",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
-#: Further candidates of the method.
+#: Gazetteers of titles, given names and street words, and what a capitalised word looks like.
+_TITLES = "Mr|Mrs|Ms|Miss|Dr|Prof|Herr|Frau|Mme|Mlle|Sr|Sra|Srta|Don"
+GIVEN_NAMES = (
+    "James|Mary|John|Patricia|Robert|Jennifer|Michael|Linda|William|Elizabeth|David|Barbara|Richard|Susan|Joseph|Jessica|Thomas|Sarah|Charles|Karen|"
+    "Daniel|Nancy|Matthew|Lisa|Anthony|Betty|Mark|Margaret|Paul|Sandra|Andrew|Ashley|Anna|Peter|Laura|Emma|Jean|Marie|Pierre|Claire|Hans|Klaus|Petra|"
+    "Ursula|Stefan|Carlos|Carmen|Juan|Pedro|Alice|Bob|Jane|George|Helen|Henry|Julia|Lucas|Sofia"
+)
+_STREETS = "Street|St|Avenue|Ave|Road|Rd|Lane|Ln|Boulevard|Blvd|Drive|Court|Ct|Way|Square|Terrace"
+_CAPITAL = r"[A-Z][a-z\xDF-\x{24F}]{1,}+"
+#: Further candidates of the method: many more places than are personal data; the votes decide.
 EXTRA = {
     "tel": r"(?<![0-9+])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[.-][0-9]{4}(?![0-9])",
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
-    "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){3,7}(?![A-Za-z0-9])",
-    "mail": r"(?<![A-Za-z0-9._-])[A-Za-z0-9._-]{2,40}\x20?[\[(]at[\])]\x20?[A-Za-z0-9.-]{4,60}(?![A-Za-z0-9])",
+    "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
+    "mail": r"(?<![A-Za-z0-9._-])[A-Za-z0-9._-]{2,}+\x20?[\[(]at[\])]\x20?[A-Za-z0-9.-]{4,}+",
+    "name": rf"(?<![A-Za-z\xC0-\x{{24F}}])(?:(?:{_TITLES})\.?\x20(?:{_CAPITAL}\x20)?{_CAPITAL}|{_CAPITAL}\x20{_CAPITAL})(?![a-z\xDF-\x{{24F}}])",
+    "address": rf"(?<![A-Za-z0-9])(?:[0-9]{{1,5}}\x20(?:{_CAPITAL}\x20){{1,3}}(?:{_STREETS})|[0-9]{{1,4}},?\x20(?:rue|avenue|boulevard|place|calle)\x20(?:d[eu]s?\x20)?(?:la\x20)?{_CAPITAL}|{_CAPITAL}(?:stra\xDFe|strasse|weg|platz|allee)\x20[0-9]{{1,4}})(?![A-Za-z0-9])",
+    "date": r"(?<![0-9./-])(?:[0-9]{1,2}[./-][0-9]{1,2}[./-](?:19|20)[0-9]{2}|(?:19|20)[0-9]{2}-[0-9]{2}-[0-9]{2})(?![0-9./-]?[0-9])",
 }
 KINDS = (*PATTERNS, *EXTRA)
 #: A character without which a kind can't match; texts without it skip the pattern.
 NEEDS = {"email": "@", "ip": ".", "phone": "+", "ssn": "-", "mail": "at"}
+#: Words before a name, an address or a date that speak for it; elsewhere such words say nothing.
+NEAR_WORDS = {
+    "name": r"(?i)\b(name|named|contact|dear|signed|sincerely|regards|patient|customer|employee|born|by|from|met|mit|herr|frau|nombre|nom)\b[^.!?]*$",
+    "address": r"(?i)\b(address|adresse|live|lives|living|ship|deliver|visit|wohnt|resid\w*|direcci\xF3n|located|at)\b[^.!?]*$",
+    "date": r"(?i)(born|birth|dob|geboren|geburts|naissance|n\xE9e?\b|nacid|nacimiento)",
+}
 #: Gazetteers of domain ends, calling codes and account countries.
 DOMAINS = "com org net edu gov io info de fr es uk eu it nl".split()
 CALLING = "1 33 34 39 44 49 31 41 43".split()
@@ -108,7 +127,10 @@ def _votes(kind: str, text: str, s):
         "ssn": F.when(value.rlike("^(000|666|9)|-00-|-0000$"), no).otherwise(yes),
         "tel": F.when(value.rlike(r"^\([0-9]{3}\)|^([0-9]{3})([.-])[0-9]{3}\2"), yes).otherwise(no),
         "iban": F.when(F.length(F.regexp_replace(value, " ", "")).between(15, 34), yes).otherwise(no),
-        "mail": F.when(value.rlike(r"\.[A-Za-z]{2,6}$"), yes).otherwise(no),
+        "mail": F.when(value.rlike(r"\.[A-Za-z]{2,}$"), yes).otherwise(no),
+        "name": F.when(value.rlike(rf"^(?:{_TITLES})\b"), yes).otherwise(none),
+        "address": F.when(value.rlike(r"^[0-9]+|[0-9]+$"), yes).otherwise(no),
+        "date": F.when(value.rlike(r"^[0-9]{4}-(0[1-9]|1[0-2])-(0[1-9]|[12][0-9]|3[01])$|^(0?[1-9]|[12][0-9]|3[01])[./-](0?[1-9]|[12][0-9]|3[01])[./-]"), none).otherwise(no),
     }.get(kind, F.when(_valid(kind, value), yes).otherwise(no))
     ends = "|".join(DOMAINS)
     gazetteer = {
@@ -118,8 +140,13 @@ def _votes(kind: str, text: str, s):
         "tel": F.when(value.rlike(r"^\(?[2-9]"), none).otherwise(no),
         "iban": F.when(F.substring(value, 1, 2).isin(COUNTRIES), yes).otherwise(no),
         "card": F.when(value.rlike("^(4|5[1-5]|3[47]|6)"), yes).otherwise(none),
+        "name": F.when(value.rlike(rf"\b(?:{GIVEN_NAMES})\b"), yes).otherwise(no),
+        "address": F.when(value.rlike(rf"(?:{_STREETS})$|stra\xDFe|strasse|allee|^[0-9]+,? ?(?:rue|calle|avenue|boulevard)"), yes).otherwise(none),
+        "date": F.when(value.rlike("(19[0-9]{2}|200[0-9])"), none).otherwise(no),
     }.get(kind, none)
-    context = F.when(before.rlike(FOR_WORDS), yes).when(before.rlike(AGAINST_WORDS), no).otherwise(none)
+    speaks = F.when(before.rlike(NEAR_WORDS.get(kind, FOR_WORDS)), yes)
+    # a name, an address or a date has no context of its own kind more often than not, which speaks against it
+    context = speaks.otherwise(no) if kind in NEAR_WORDS else speaks.when(before.rlike(AGAINST_WORDS), no).otherwise(none)
     embedded = F.when(F.substring(before, -1, 1).rlike("[A-Za-z0-9]") | after.rlike("[A-Za-z0-9]"), no).otherwise(none)
     variety = F.when(F.size(F.array_distinct(F.split(F.when(F.length(digits) > 0, digits).otherwise(value), ""))) <= 2, no).otherwise(none)
     return [v.cast("int").alias(n) for v, n in zip((shape, gazetteer, context, embedded, variety), LABELERS)]
@@ -229,12 +256,14 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def scan(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, n_email, n_ip, n_card, n_phone, base_sha256, spans) of every whole text."""
+    """(key, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_base, n_spans) of every whole text."""
     found = materialise(candidates(docs, key, text), "pii")
     weights = fit(found)
+    found = found.withColumnRenamed("spans", "_found")  # the result has a column of that name
     verified = lambda s: (s["kind"] < len(PATTERNS)) & (s["shape"] == 1)
-    base = F.filter("spans", verified)
+    base = F.filter("_found", verified)
     inside = lambda s: F.exists(base, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
-    final = F.filter("spans", lambda s: verified(s) | ((s["kind"] >= len(PATTERNS)) & _accepted(s, weights) & ~inside(s)))
-    count = lambda k: F.size(F.filter("spans", lambda s: verified(s) & (s["kind"] == KINDS.index(k)))).cast("bigint").alias(f"n_{k}")
-    return found.select(key, *(count(k) for k in PATTERNS), F.sha2(_joined(base), 256).alias("base_sha256"), _joined(final).alias("spans"))
+    final = F.filter("_found", lambda s: verified(s) | ((s["kind"] >= len(PATTERNS)) & _accepted(s, weights) & ~inside(s)))
+    count = lambda k: F.size(F.filter("_found", lambda s: verified(s) & (s["kind"] == KINDS.index(k)))).cast("bigint").alias(f"n_{k}")
+    totals = [F.size(base).cast("bigint").alias("n_base"), F.size(final).cast("bigint").alias("n_spans")]
+    return found.select(key, *(count(k) for k in PATTERNS), F.sha2(_joined(base), 256).alias("base_sha256"), _joined(final).alias("spans"), *totals)
