@@ -1,7 +1,9 @@
 """The two operators that run without Python on the executors, against plain Python."""
 
 import hashlib
+import random
 import re
+from collections import Counter
 
 from ctxseek.llm import licenses, pii
 from ctxseek.llm.common import read
@@ -72,6 +74,45 @@ def test_license_query(spark, data):
         assert set(filter(None, r["base_labels"].split(","))) <= set(r["labels"].split(","))
 
 
+def plain_spans(text):
+    """{label: best score} by the plain method: gram hits, diagonals, merged neighbours, covered words."""
+    w, out, k = words(text), {}, licenses.K
+    for label, body in licenses.TEMPLATES:
+        t = body.split()
+        hits = [(i, j) for i in range(len(w) - k + 1) for j in range(len(t) - k + 1) if w[i : i + k] == t[j : j + k]]
+        per = {}
+        for i, j in hits:
+            per.setdefault(i - j, []).append((i, j))
+        groups, last, before = [], None, None
+        for d in sorted(per, key=lambda d: (d, min(per[d]))):
+            first = min(i for i, _ in per[d])
+            if last is None or d - before > licenses.DRIFT or first - last > licenses.GAP:
+                groups.append([])
+            groups[-1] += per[d]
+            before, last = d, max(i for i, _ in per[d]) if last is None else max(last, max(i for i, _ in per[d]))
+        for g in groups:
+            score = len({j + x for _, j in g for x in range(k)}) / len(t)
+            if score >= licenses.COVER and max(i for i, _ in g) + k - min(i for i, _ in g) <= 1.5 * len(t) + licenses.GAP:
+                out[label] = max(score, out.get(label, 0.0))
+    return out
+
+
+def test_labels_and_scores_equal_brute_force(spark, data):
+    """Every label beyond the base ones and every score, of the given texts and of whole, edited, cut and doubled templates."""
+    rnd = random.Random(6)
+    texts = [r["text"] for r in read(spark, data, "documents").collect()]
+    for _, body in licenses.TEMPLATES:
+        t = body.split()
+        edited = [x if rnd.random() > 0.03 else "zz" for x in t]
+        texts += [body.title(), "start " + " ".join(edited) + " end", " ".join(t[: len(t) * 3 // 4]), f"{body}. {body}", " ".join(t[:4] + ["new", "words"] + t[4:])]
+    rows = licenses.scan(spark.createDataFrame([*enumerate(texts)], "doc_id bigint, text string")).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        found, base = plain_spans(texts[r["doc_id"]]), plain_license(texts[r["doc_id"]])
+        assert set(filter(None, r["labels"].split(","))) == set(found) | set(filter(None, base[4].split(","))), texts[r["doc_id"]][:200]
+        assert abs(r["score"] - max([*found.values(), 1.0 if base[1] else 0.0])) < 1e-9
+
+
 def test_license_spans(spark, edges, empty):
     mit = licenses.TEMPLATES[1][1]
     broken = mit.split()
@@ -96,6 +137,72 @@ def test_no_python_in_the_plans(spark, data):
         assert not re.search("Python|Pandas|Arrow", plan)
 
 
+def plain_votes(kind, text, start, end):
+    """The labelers' votes on a candidate, by the tables of the module and plain Python."""
+    value = text[start:end]
+    digits = re.sub("[^0-9]", "", value)
+    hit = lambda p, x=value: re.search(re.sub(r"\\x\{(\w+)\}", lambda m: chr(int(m[1], 16)), p), x) is not None
+    before = text[max(0, start - pii.CONTEXT) : start]
+    base = {
+        "email": True, "ip": all(int(p) <= 255 for p in value.split(".")) if kind == "ip" else True,
+        "card": 14 <= len(digits) <= 19 and luhn(digits), "phone": 10 <= len(digits) <= 15,
+    }
+    shape = {
+        "ssn": -1 if hit("^(000|666|9)|-00-|-0000$") else 1, "tel": 1 if hit(r"^\([0-9]{3}\)|^([0-9]{3})([.-])[0-9]{3}\2") else -1,
+        "iban": 1 if 15 <= len(value.replace(" ", "")) <= 34 else -1, "mail": 1 if hit(r"\.[A-Za-z]{2,}$") else -1,
+        "name": 1 if hit(rf"^(?:{pii._TITLES})\b") else 0, "address": 1 if hit("^[0-9]+|[0-9]+$") else -1,
+        "date": 0 if hit(r"^[0-9]{4}-(0[1-9]|1[0-2])-(0[1-9]|[12][0-9]|3[01])$|^(0?[1-9]|[12][0-9]|3[01])[./-](0?[1-9]|[12][0-9]|3[01])[./-]") else -1,
+    }.get(kind) if kind not in base else (1 if base[kind] else -1)
+    ends = "|".join(pii.DOMAINS)
+    gazetteer = {
+        "email": 1 if hit(rf"(?i)\.({ends})$") else 0, "mail": 1 if hit(rf"(?i)\.({ends})$") else -1, "phone": 1 if hit(rf"^\+({'|'.join(pii.CALLING)})") else 0,
+        "tel": 0 if hit(r"^\(?[2-9]") else -1, "iban": 1 if value[:2] in pii.COUNTRIES else -1, "card": 1 if hit("^(4|5[1-5]|3[47]|6)") else 0,
+        "name": 1 if hit(rf"\b(?:{pii.GIVEN_NAMES})\b") else -1, "date": 0 if hit("(19[0-9]{2}|200[0-9])") else -1,
+        "address": 1 if hit(rf"(?:{pii._STREETS})$|straße|strasse|allee|^[0-9]+,? ?(?:rue|calle|avenue|boulevard)") else 0,
+    }.get(kind, 0)
+    if kind in pii.NEAR_WORDS:
+        context = 1 if hit(pii.NEAR_WORDS[kind], before) else -1
+    else:
+        context = 1 if hit(pii.FOR_WORDS, before) else -1 if hit(pii.AGAINST_WORDS, before) else 0
+    alnum = lambda c: bool(c) and c.isascii() and c.isalnum()
+    embedded = -1 if alnum(before[-1:]) or alnum(text[end : end + 1]) else 0
+    variety = -1 if len(set(digits or value)) <= 2 else 0
+    return shape, gazetteer, context, embedded, variety
+
+
+PERSONAL = (
+    ["Please contact Mr James Miller at 12 Oak Street, born 12/05/1984."] * 6 + ["Signed by Anna Weber, Hauptstraße 12, IBAN DE89370400440532013000, tel 212-555-0187."] * 5
+    + ["Invoice order 123-45-6789 from version 212 555-0000", "Released 2021-03-04 and again on 2022-05-06 by New York and Big Apple.", "write to john [at] example.com or (212) 555-0199"] * 4
+    + ["The Red House and the Blue Door stood there on 01.02.2023."] * 8 + ["mail a.b@c.org from 10.0.0.1 or 999.1.1.1, card 4111 1111 1111 1111 or 4111 1111 1111 1112, +1 (212) 555-0100"] * 6
+)
+
+
+def test_added_spans_equal_plain_model(spark):
+    """Candidates, votes, label model and classifier by plain Python give the added spans; names with a title and context are among them."""
+    df = spark.createDataFrame([*enumerate(PERSONAL)], "doc_id bigint, text string")
+    found = {r["doc_id"]: [(s["start"], s["kind"], s["end"], tuple(s[n] for n in pii.LABELERS)) for s in r["spans"]] for r in pii.candidates(df).collect()}
+    for k, spans in found.items():
+        for start, kind, end, votes in spans:
+            assert votes == plain_votes(pii.KINDS[kind], PERSONAL[k], start, end), (PERSONAL[k][start:end], pii.KINDS[kind])
+    counts = Counter((kind, votes) for spans in found.values() for _, kind, _, votes in spans)
+    patterns = sorted((kind, votes, n) for (kind, votes), n in counts.items())
+    weights = pii.train(patterns, pii.label_model(patterns))
+    got = {r["doc_id"]: r for r in pii.scan(df).collect()}
+    added = 0
+    for k, spans in found.items():
+        base = [(a, b) for a, kind, b, v in spans if kind < len(pii.PATTERNS) and v[0] == 1]
+        want = []
+        for a, kind, b, v in spans:
+            z = weights["bias"] + weights.get(("kind", kind), 0.0) + sum(weights.get((j, x), 0.0) for j, x in enumerate(v) if x)
+            if (a, b) in base and kind < len(pii.PATTERNS) or kind >= len(pii.PATTERNS) and z >= 0 and not any(x < b and a < y for x, y in base):
+                want.append(f"{pii.KINDS[kind]}:{a}:{b}")
+        assert got[k]["spans"] == ",".join(want) and got[k]["n_spans"] == len(want) and got[k]["n_base"] == len(base)
+        added += len(want) - len(base)
+    kinds = {s.split(":")[0] for r in got.values() for s in r["spans"].split(",") if s}
+    assert added and {"name", "address", "iban", "tel"} <= kinds
+    assert not any("name" in got[k]["spans"] for k, t in enumerate(PERSONAL) if t.startswith("The Red House"))
+
+
 def test_pii_dotted_numbers(spark):
     """A number needs no hyphen, in its text or elsewhere, to be a candidate."""
     texts = ["call 212.555.0187 now", "call (212) 555.0187 now", "call 212 555.0187 now"]

@@ -1,6 +1,8 @@
 import re
 from collections import Counter
 
+import numpy as np
+
 from ctxseek.llm import quality
 from ctxseek.llm.common import read
 
@@ -43,7 +45,26 @@ def test_edges(spark, edges, empty):
 
 
 def test_cut():
-    import numpy as np
+    assert 1.0 < quality.STEPS * quality.best_cut([(0, 0, 1), (1, 0, 1), (3, 1, 0), (4, 1, 0)]) < 3.0
+    assert quality.best_cut([(1, 0, 5)]) == float("-inf") == quality.best_cut([])
+
+
+def test_model_equals_plain_counts(spark, data):
+    """Ratios and verdicts over all documents and all labels, counted plainly."""
+    docs, labels = read(spark, data, "documents"), read(spark, data, "labels")
+    model, hasher = quality.fit(docs, labels), quality.Hasher()
+    good = {r["doc_id"]: r["quality"] for r in labels.collect()}
+    raw, target = np.ones(quality.BUCKETS), np.ones(quality.BUCKETS)
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    for k, t in texts.items():
+        for b in quality.ngram_buckets((t or "").encode().split(), hasher):
+            raw[b] += 1
+            target[b] += good.get(k) == 1
+    ratio = np.log(target / target.sum()) - np.log(raw / raw.sum())
+    assert np.allclose(model.ratio, ratio)
+    for r in quality.judge(docs, model).collect():
+        b = quality.ngram_buckets((texts[r["doc_id"]] or "").encode().split(), hasher)
+        s = ratio[b].mean() if len(b) else -99.0
+        assert r["kept"] == (not r["base_failed"] and s >= model.threshold) or abs(s - model.threshold) < 1e-9
+
 
-    assert 1.0 < quality.best_cut(np.array([3.0, 4.0]), np.array([0.0, 1.0])) < 3.0
-    assert quality.best_cut(np.array([]), np.array([1.0])) == float("-inf")

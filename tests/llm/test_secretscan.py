@@ -1,4 +1,5 @@
 import hashlib
+import random
 import re
 
 from pyspark.sql import functions as F
@@ -66,3 +67,12 @@ def test_edges_and_redaction(spark, edges, wide, empty):
     for r in done.collect():
         assert not [s for s in base(r["text"])]
     assert done.where(F.col("text").contains("[SECRET]")).count() == 6
+
+
+def test_long_own_kinds():
+    """Kinds of the method have no length beyond which they are missed."""
+    rnd = random.Random(2)
+    long = "".join(rnd.choice("abcdefghijkmnpqrstuvwxyzABCDEFGHJKLMNPQRSTUVWXYZ23456789") for _ in range(700))
+    assert ("random", 4, 4 + len(long)) in secretscan.scan_text(f"key {long} end")
+    head = f"-----BEGIN {'VERY ' * 20}PRIVATE KEY-----"
+    assert ("pem", 0, len(head) + 27) in secretscan.scan_text(f"{head}ab-----END PRIVATE KEY-----")
