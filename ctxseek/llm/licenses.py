@@ -28,14 +28,18 @@ PHRASES = (
 TEMPLATES = (
     ("mit", "released under the mit license"),
     ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction"),
+    ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular purpose and noninfringement in no event shall the authors or copyright holders be liable for any claim damages or other liability whether in an action of contract tort or otherwise arising from out of or in connection with the software or the use or other dealings in the software"),
     ("apache-2", "licensed under the apache license version 2 0"),
     ("apache-2", "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license"),
     ("gpl-3", "licensed under the gnu general public license version 3"),
     ("gpl-3", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
     ("cc-by-nc", "licensed under cc by nc 4 0"),
     ("cc-by-nc", "this work is licensed under a creative commons attribution noncommercial 4 0 international license"),
-    ("bsd-3", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
+    ("bsd", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies"),
+    ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies the software is provided as is and the author disclaims all warranties with regard to this software including all implied warranties of merchantability and fitness in no event shall the author be liable for any special direct indirect or consequential damages or any damages whatsoever resulting from loss of use data or profits whether in an action of contract negligence or other tortious action arising out of or in connection with the use or performance of this software"),
+    ("bsd-2", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution this software is provided by the copyright holders and contributors as is"),
+    ("bsd-3", "neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission"),
     ("mpl-2", "this source code form is subject to the terms of the mozilla public license v 2 0"),
     ("unlicense", "this is free and unencumbered software released into the public domain"),
 )
@@ -50,23 +54,22 @@ def words_column(text: str):
 
 
 def _grams(words: str):
-    """array<struct<w, h>>: first word and hash of every k-gram."""
+    """array<struct<w, h>>: the words and the hash of every k-gram."""
     n = F.size(words)
-    return F.when(
-        n >= K,
-        F.transform(
-            F.slice(words, 1, n - (K - 1)),
-            lambda w, i: F.struct(w.alias("w"), F.xxhash64(w, *(F.get(F.col(words), i + j) for j in range(1, K))).alias("h")),
-        ),
-    )
+
+    def gram(w, i):
+        joined = F.concat_ws(" ", w, *(F.get(F.col(words), i + j) for j in range(1, K)))
+        return F.struct(joined.alias("w"), F.xxhash64(joined).alias("h"))
+
+    return F.when(n >= K, F.transform(F.slice(words, 1, n - (K - 1)), gram))
 
 
 def template_grams(spark: SparkSession, templates=TEMPLATES) -> DataFrame:
-    """(template, label, t_words, t_pos, t_word, h): the grams of the templates, some hundred rows."""
+    """(template, label, t_words, t_pos, t_gram, h): the grams of the templates, some hundred rows."""
     rows = ", ".join(f"({i}, '{label}', '{words}')" for i, (label, words) in enumerate(templates))
     table = spark.sql(f"SELECT * FROM VALUES {rows} AS t(template, label, body)").withColumn("words", F.split("body", " "))
     return table.select("template", "label", F.size("words").alias("t_words"), F.posexplode(_grams("words")).alias("t_pos", "g")).select(
-        "template", "label", "t_words", "t_pos", F.col("g.w").alias("t_word"), F.col("g.h").alias("h")
+        "template", "label", "t_words", "t_pos", F.col("g.w").alias("t_gram"), F.col("g.h").alias("h")
     )
 
 
@@ -74,7 +77,7 @@ def matched_spans(docs: DataFrame, key: str = "doc_id", text: str = "text", temp
     """(key, _th, label, start, end, score): accepted spans of templates, in words, end exclusive."""
     keyed = docs.select(key, F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("_th"), words_column(text).alias("_words"))
     grams = keyed.select(key, "_th", F.posexplode(_grams("_words")).alias("pos", "g")).select(key, "_th", "pos", F.col("g.w").alias("w"), F.col("g.h").alias("h"))
-    hits = grams.join(F.broadcast(template_grams(docs.sparkSession, templates)), "h").where(F.col("w") == F.col("t_word"))
+    hits = grams.join(F.broadcast(template_grams(docs.sparkSession, templates)), "h").where(F.col("w") == F.col("t_gram"))  # all words of the gram
     place = [key, "_th", "template", "label", "t_words"]
     # sets, so that repeated rows of a document don't count twice
     diagonals = hits.groupBy(*place, (F.col("pos") - F.col("t_pos")).alias("diagonal")).agg(
