@@ -1,9 +1,9 @@
 """Quality rules: repetition rules and a hashed n-gram log-likelihood ratio.
 
 Counts of hashed unigrams and bigrams, over words and over word shapes, are gathered from every
-document (the raw corpus) and from a bounded sample of trusted documents (the target). A document's
+document (the raw corpus) and from every document labelled good (the target). A document's
 score is the mean log ratio of the two multinomials over its n-grams; it is kept if the score
-reaches a threshold, which is set once from labelled rows and applied to every document alike.
+reaches a threshold, which is set once from a histogram over all labelled rows and applied to every document alike.
 
 Defined cases: null and wordless texts have zero counts and fail the base rules; repeated rows are
 judged each for itself; with no labelled rows the threshold passes all; empty tables give an empty
@@ -21,10 +21,10 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ctxseek.llm.common import read, stream_rows, type_of
+from ctxseek.llm.common import few, materialise, read, stream_rows, type_of
 
-#: Buckets of the hashed n-grams, and labelled rows used for target and threshold at most.
-BUCKETS, FIT_ROWS = 1 << 14, 6000
+#: Buckets of the hashed n-grams, and steps of a score of one in the histogram that the threshold is read from.
+BUCKETS, STEPS = 1 << 14, 10_000
 #: Fixed values of the base rules.
 MIN_WORDS, REPEAT_SHARE = 50, 50
 SPACE = "\x20\x09\x0a\x0b\x0c\x0d"
@@ -105,13 +105,19 @@ class Model:
         return float(self.ratio[buckets].mean()) if len(buckets) else -99.0
 
 
-def labelled(labels: DataFrame, rows: int = FIT_ROWS) -> DataFrame:
-    """(doc_id, quality): at most so many labelled rows, by a hash of the id."""
+def labelled(labels: DataFrame) -> DataFrame:
+    """(doc_id, quality): one row for each labelled id, its worst label."""
     usable = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull())
-    return usable.groupBy("doc_id").agg(F.min("quality").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
+    return usable.groupBy("doc_id").agg(F.min("quality").cast("int").alias("quality"))
 
 
-def count_buckets(docs: DataFrame, chosen: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+def with_quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """(text, quality) of every document; labels are few numbers a row and are sent only if there are few of them."""
+    written = materialise(labelled(labels), "labels")
+    return docs.select("doc_id", "text").join(few(written), "doc_id", "left").select("text", "quality")
+
+
+def count_buckets(marked: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Counts of all documents and of the trusted ones, each an array of the fixed number of buckets."""
 
     def make():
@@ -126,42 +132,44 @@ def count_buckets(docs: DataFrame, chosen: DataFrame) -> tuple[np.ndarray, np.nd
         step.finish = lambda: ((int(i), int(raw[i]), int(target[i])) for i in np.flatnonzero(raw))
         return step
 
-    joined = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id", "left")  # bounded by ``rows``
-    parts = stream_rows(joined, [F.col("text"), F.col("quality")], make, "bucket int, raw bigint, target bigint")
+    parts = stream_rows(marked, [F.col("text"), F.col("quality")], make, "bucket int, raw bigint, target bigint")
     raw, target = np.zeros(BUCKETS), np.zeros(BUCKETS)
     for r in parts.groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).collect():
         raw[r["bucket"]], target[r["bucket"]] = r["raw"], r["target"]
     return raw, target
 
 
-def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Model:
-    chosen = labelled(labels, rows)
-    raw, target = count_buckets(docs, chosen)
+def fit(docs: DataFrame, labels: DataFrame) -> Model:
+    marked = with_quality(docs, labels)
+    raw, target = count_buckets(marked)
     smooth = lambda c: np.log((c + 1.0) / (c.sum() + BUCKETS))
     ratio = smooth(target) - smooth(raw)
     shipped = docs.sparkSession.sparkContext.broadcast(Model(ratio, 0.0))
 
     def make():
         model, hasher = shipped.value, Hasher()
-        return lambda text, quality: [(int(quality), model.score((text or "").encode("utf-8", "surrogatepass").split(), hasher))]
+        return lambda text, quality: [(int(quality), math.floor(STEPS * model.score((text or "").encode("utf-8", "surrogatepass").split(), hasher)))]
 
-    sampled = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    got = stream_rows(sampled, [F.col("text"), F.col("quality")], make, "quality int, score double").collect()
-    good = np.sort([r["score"] for r in got if r["quality"] == 1])
-    bad = np.sort([r["score"] for r in got if r["quality"] == 0])
-    return Model(ratio, best_cut(good, bad))
+    steps = stream_rows(marked.where(F.col("quality").isin(0, 1)), [F.col("text"), F.col("quality")], make, "quality int, step bigint")
+    # log ratios lie between bounds that the number of buckets sets, so that there are so many steps at most
+    per = steps.groupBy("step").agg(F.count_if(F.col("quality") == 1).alias("good"), F.count_if(F.col("quality") == 0).alias("bad")).orderBy("step").collect()
+    return Model(ratio, best_cut([(r["step"], r["good"], r["bad"]) for r in per]))
 
 
-def best_cut(good: np.ndarray, bad: np.ndarray) -> float:
-    """The score that parts labelled good from bad best, half-way to the next bad one below; good ones weigh double."""
-    if not len(good) or not len(bad):
+def best_cut(steps: list[tuple[int, int, int]]) -> float:
+    """The step that parts labelled good from bad best, half-way to the next step with bad ones below; good ones weigh double."""
+    all_good, all_bad = sum(g for _, g, _ in steps), sum(b for *_, b in steps)
+    if not all_good or not all_bad:
         return -math.inf
-    cuts = np.unique(np.concatenate((good, bad)))
-    lost = np.searchsorted(good, cuts, side="left") / len(good)
-    caught = np.searchsorted(bad, cuts, side="left") / len(bad)
-    i = int(np.argmax(caught - 2 * lost))
-    below = bad[bad < cuts[i]]
-    return float((cuts[i] + below[-1]) / 2) if len(below) else float(cuts[i])
+    lost = caught = 0
+    best, cut, below, last_bad = -math.inf, steps[0][0], None, None
+    for step, good, bad in steps:
+        gain = caught / all_bad - 2 * lost / all_good
+        if gain > best:
+            best, cut, below = gain, step, last_bad
+        lost, caught = lost + good, caught + bad
+        last_bad = step if bad else last_bad
+    return ((cut + below + 1) / 2 if below is not None else cut) / STEPS
 
 
 SCHEMA = "n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint, base_failed boolean, kept boolean, score double"
