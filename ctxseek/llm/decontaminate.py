@@ -4,14 +4,15 @@ The items are cut into segments and indexed once; every passage of every trainin
 a query. Impacts are divided by a segment's own full score, so that a score of 1 means that the
 passage has all of its words. A passage is scored only where the sum of block maxima of its words
 can reach the threshold, which skips blocks and never a hit. Hits are then verified: words of the
-question and of the answer must be covered by shared shingles.
+question and of the answer must be covered by shared shingles. Passages are taken many at a time: the bound that WAND checks
+at a pivot is summed here for every (passage, block) at once, and only blocks that reach the threshold are opened.
 
 The index covers one block of items of bounded size at a time; more items mean more passes over
 the documents, never a larger broadcast. Every passage that hits an item is a place to verify, the best first,
 until one holds.
 
-Defined cases: null and empty texts and items match nothing; repeated rows are reported once for
-each (id, item); long texts are cut into overlapping passages and lose nothing; empty tables give
+Defined cases: null and empty texts and items match nothing; repeated rows, and texts that share an id, are reported
+once for each (id, item), with the best place of any; long texts are cut into overlapping passages and lose nothing; empty tables give
 an empty result; further columns are ignored.
 """
 
@@ -34,7 +35,7 @@ K1, B, SEGMENT, THRESHOLD = 1.2, 0.75, 64, 0.5
 #: Words in a shingle and part of the words that shared shingles must cover.
 SHINGLE, COVER = 5, 0.8
 #: Segments in a block of the postings' maxima, scores held at once, and characters of items in one index.
-BLOCK_ITEMS, DENSE, INDEX_CHARS = 64, 1 << 20, 32 << 20
+BLOCK_ITEMS, DENSE, INDEX_CHARS = 64, 1 << 20, 4 << 20
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -99,7 +100,6 @@ class Index:
             for w, x in own.items():
                 postings.setdefault(w, []).append((s, x / full))
         self.term = {w: i for i, w in enumerate(postings)}
-        self.lists = [(np.array([s for s, _ in p], dtype=np.int64), np.array([x for _, x in p])) for p in postings.values()]
         lists = list(postings.values())
         self.n_segments = max(1, len(segments))
         self.length = np.array([len(p) for p in lists], dtype=np.int64)
@@ -208,7 +208,9 @@ def leaks(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "t
 
         found = stream_rows(docs, [F.col(key), F.col(text)], make, schema)
         out = found if out is None else out.unionByName(found)
-    return out.dropDuplicates([key, item])
+    # one id on several texts: the best place of any, ties by the measures and then the earliest
+    best = F.max(F.struct("score", "question_overlap", "answer_overlap", (-F.col("first_word")).alias("at"))).alias("b")
+    return out.groupBy(key, item).agg(best).select(key, item, "b.score", "b.question_overlap", "b.answer_overlap", (-F.col("b.at")).alias("first_word"))
 
 
 def clean(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
