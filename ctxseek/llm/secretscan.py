@@ -26,17 +26,17 @@ ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]+"
 KINDS = ("assign", "access", "hex", "pem", "jwt", "bearer", "random")
 #: A change of any rule changes this name, and with it what counts as scanned.
-RULE_VERSION = "rules-1"
+RULE_VERSION = "rules-2"
 
 _ASSIGN = re.compile(ASSIGN, re.ASCII | re.IGNORECASE)
 _ASSIGN_CUE = re.compile(r"passw|secret|token|api_?key", re.ASCII | re.IGNORECASE)
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{32,}")
-_PEM = re.compile(r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----")
-_PEM_END = re.compile(r"-----END [A-Z ]{0,40}PRIVATE KEY-----")
+_PEM = re.compile(r"-----BEGIN [A-Z ]*PRIVATE KEY-----")
+_PEM_END = re.compile(r"-----END [A-Z ]*PRIVATE KEY-----")
 _JWT = re.compile(r"(?<![A-Za-z0-9_-])eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}")
 _BEARER = re.compile(r"[Bb]earer ([A-Za-z0-9+/_.=-]{20,})")
-_RANDOM = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{32,200}(?![A-Za-z0-9+/_=-])")
+_RANDOM = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{32,}+")
 #: Bits per character from which a mixed token of letters and digits counts as random.
 RANDOM_BITS = 4.2
 
