@@ -34,7 +34,7 @@ STOP_WORDS = frozenset(
         "el los las y del se por con su para al lo como más pero sus no"
     ).split()
 )
-RAW_TAGS = frozenset("script style noscript template svg iframe object textarea title select math canvas audio video".split())
+RAW_TAGS = frozenset("script style noscript template svg iframe object textarea canvas audio video".split())
 BLOCK_TAGS = frozenset(
     "address article aside blockquote body br caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html legend li main menu nav ol option p pre section summary table tbody td tfoot th thead tr ul".split()
 )
@@ -155,7 +155,7 @@ def classify(blocks: list[Block]) -> None:
         stops = sum(w.strip(".,;:!?") in STOP_WORDS for w in words) / len(words)
         if b.furniture or marked and not b.article:
             b.label = "bad"
-        elif b.linked > LINK_SHARE * len(b.text) and not (b.article and stops >= STOP_HIGH):
+        elif b.linked > LINK_SHARE * len(b.text) and not b.article:
             b.label = "bad"
         elif b.heading:
             b.label = "short"
