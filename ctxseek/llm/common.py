@@ -2,10 +2,7 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
 import uuid
-import zipfile
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
@@ -14,6 +11,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from ctxseek.functions.shipping import ship_package
+from ctxseek.sources.tables import scratch_root
+
 #: Rows that one Arrow batch carries into a Python worker; bounds the worker's memory for long texts.
 ROWS_PER_BATCH = 512
 #: Bytes of strings and binaries after which an output batch is handed over.
@@ -26,23 +26,6 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def ship_code(spark: SparkSession) -> None:
-    """Send this package's modules to the executors once, so that they need no installed copy."""
-    context = spark.sparkContext
-    if getattr(context, "_ctxseek_shipped", False):
-        return
-    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    path = os.path.join(os.path.realpath(tempfile.mkdtemp(prefix="ctxseek-")), "ctxseek_code.zip")
-    with zipfile.ZipFile(path, "w") as z:
-        for folder, _, names in os.walk(top):
-            for name in names:
-                if name.endswith(".py"):
-                    full = os.path.join(folder, name)
-                    z.write(full, os.path.join("ctxseek", os.path.relpath(full, top)))
-    context.addPyFile(path)
-    context._ctxseek_shipped = True
-
-
 def stream_rows(
     df: DataFrame, columns: list, make: Callable[[], Callable[..., Iterable[tuple] | None]], schema: str | T.StructType
 ) -> DataFrame:
@@ -57,7 +40,7 @@ def stream_rows(
     spark = df.sparkSession
     if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > ROWS_PER_BATCH:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ROWS_PER_BATCH))
-    ship_code(spark)
+    ship_package(spark)
     struct = schema if isinstance(schema, T.StructType) else T._parse_datatype_string(schema)
     arrow = to_arrow_schema(struct)
 
@@ -108,15 +91,6 @@ def type_of(df: DataFrame, column: str) -> str:
     return df.schema[column].dataType.simpleString()
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The shared folder that the cluster names; a temporary one only where none is named."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not root:
-        root = tempfile.mkdtemp(prefix="ctxseek-")
-        spark.sparkContext.setCheckpointDir(root)
-    return root.rstrip("/")
-
-
 def materialise(df: DataFrame, label: str) -> DataFrame:
     """Write a DataFrame to the shared scratch folder and read it back, which cuts its lineage."""
     path = f"{scratch_root(df.sparkSession)}/ctxseek-{label}-{uuid.uuid4().hex}"
