@@ -3,9 +3,9 @@
 Base rules give spans that always stay. Further kinds of candidates are judged: labelers (shape,
 gazetteer, context, embedding, variety) vote for, against or not at all on every candidate, base ones
 included; expectation-maximisation over the counts of vote patterns, a table of fixed size, estimates
-how reliable each labeler is. Names, addresses and dates of birth come from wide patterns (two capitalised
-words, any date) that gazetteers and the words before them speak for or against; and a logistic span classifier is trained on the posteriors. Its weights
-go back into the plan as plain expressions.
+how reliable each labeler is. Names, addresses, dates of birth and access keys come from wide patterns (two capitalised
+words, any date, any long run of key letters with a digit) that gazetteers and the words before them speak for or against;
+and a logistic span classifier is trained on the posteriors. Its weights go back into the plan as plain expressions.
 
 Defined cases: null and empty texts have no spans; repeated rows are judged each for itself; null ids
 are kept; empty tables give an empty table; further columns are ignored.
@@ -48,6 +48,7 @@ EXTRA = {
     "name": rf"(?<![A-Za-z\xC0-\x{{24F}}])(?:(?:{_TITLES})\.?\x20(?:{_CAPITAL}\x20)?{_CAPITAL}|{_CAPITAL}\x20{_CAPITAL})(?![a-z\xDF-\x{{24F}}])",
     "address": rf"(?<![A-Za-z0-9])(?:[0-9]{{1,5}}\x20(?:{_CAPITAL}\x20){{1,3}}(?:{_STREETS})|[0-9]{{1,4}},?\x20(?:rue|avenue|boulevard|place|calle)\x20(?:d[eu]s?\x20)?(?:la\x20)?{_CAPITAL}|{_CAPITAL}(?:stra\xDFe|strasse|weg|platz|allee)\x20[0-9]{{1,4}})(?![A-Za-z0-9])",
     "date": r"(?<![0-9./-])(?:[0-9]{1,2}[./-][0-9]{1,2}[./-](?:19|20)[0-9]{2}|(?:19|20)[0-9]{2}-[0-9]{2}-[0-9]{2})(?![0-9./-]?[0-9])",
+    "key": r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]*+[0-9])[A-Za-z0-9+/_-]{20,}+={0,2}",
 }
 KINDS = (*PATTERNS, *EXTRA)
 #: A character without which a kind can't match; texts without it skip the pattern.
@@ -57,7 +58,10 @@ NEAR_WORDS = {
     "name": r"(?i)\b(name|named|contact|dear|signed|sincerely|regards|patient|customer|employee|born|by|from|met|mit|herr|frau|nombre|nom)\b[^.!?]*$",
     "address": r"(?i)\b(address|adresse|live|lives|living|ship|deliver|visit|wohnt|resid\w*|direcci\xF3n|located|at)\b[^.!?]*$",
     "date": r"(?i)(born|birth|dob|geboren|geburts|naissance|n\xE9e?\b|nacid|nacimiento)",
+    "key": r"(?i)(passw(or)?d|secret|token|api_?key|access|bearer|credential|private)[^.!?]*$",
 }
+#: How access keys of known issuers begin.
+KEY_STARTS = "AKIA|ASIA|AIza|ghp_|gho_|glpat-|xox[abp]-|sk-|eyJ"
 #: Gazetteers of domain ends, calling codes and account countries.
 DOMAINS = "com org net edu gov io info de fr es uk eu it nl".split()
 CALLING = "1 33 34 39 44 49 31 41 43".split()
@@ -130,6 +134,7 @@ def _votes(kind: str, text: str, s):
         "mail": F.when(value.rlike(r"\.[A-Za-z]{2,}$"), yes).otherwise(no),
         "name": F.when(value.rlike(rf"^(?:{_TITLES})\b"), yes).otherwise(none),
         "address": F.when(value.rlike(r"^[0-9]+|[0-9]+$"), yes).otherwise(no),
+        "key": F.when(value.rlike("[A-Za-z]"), none).otherwise(no),
         "date": F.when(value.rlike(r"^[0-9]{4}-(0[1-9]|1[0-2])-(0[1-9]|[12][0-9]|3[01])$|^(0?[1-9]|[12][0-9]|3[01])[./-](0?[1-9]|[12][0-9]|3[01])[./-]"), none).otherwise(no),
     }.get(kind, F.when(_valid(kind, value), yes).otherwise(no))
     ends = "|".join(DOMAINS)
@@ -142,10 +147,11 @@ def _votes(kind: str, text: str, s):
         "card": F.when(value.rlike("^(4|5[1-5]|3[47]|6)"), yes).otherwise(none),
         "name": F.when(value.rlike(rf"\b(?:{GIVEN_NAMES})\b"), yes).otherwise(no),
         "address": F.when(value.rlike(rf"(?:{_STREETS})$|stra\xDFe|strasse|allee|^[0-9]+,? ?(?:rue|calle|avenue|boulevard)"), yes).otherwise(none),
+        "key": F.when(value.rlike(f"^({KEY_STARTS})"), yes).otherwise(none),
         "date": F.when(value.rlike("(19[0-9]{2}|200[0-9])"), none).otherwise(no),
     }.get(kind, none)
     speaks = F.when(before.rlike(NEAR_WORDS.get(kind, FOR_WORDS)), yes)
-    # a name, an address or a date has no context of its own kind more often than not, which speaks against it
+    # a name, an address, a date or a key has no context of its own kind more often than not, which speaks against it
     context = speaks.otherwise(no) if kind in NEAR_WORDS else speaks.when(before.rlike(AGAINST_WORDS), no).otherwise(none)
     embedded = F.when(F.substring(before, -1, 1).rlike("[A-Za-z0-9]") | after.rlike("[A-Za-z0-9]"), no).otherwise(none)
     variety = F.when(F.size(F.array_distinct(F.split(F.when(F.length(digits) > 0, digits).otherwise(value), ""))) <= 2, no).otherwise(none)

@@ -5,6 +5,8 @@ import random
 import re
 from collections import Counter
 
+from pyspark.sql import functions as F
+
 from ctxseek.llm import licenses, pii
 from ctxseek.llm.common import read
 
@@ -151,6 +153,7 @@ def plain_votes(kind, text, start, end):
         "ssn": -1 if hit("^(000|666|9)|-00-|-0000$") else 1, "tel": 1 if hit(r"^\([0-9]{3}\)|^([0-9]{3})([.-])[0-9]{3}\2") else -1,
         "iban": 1 if 15 <= len(value.replace(" ", "")) <= 34 else -1, "mail": 1 if hit(r"\.[A-Za-z]{2,}$") else -1,
         "name": 1 if hit(rf"^(?:{pii._TITLES})\b") else 0, "address": 1 if hit("^[0-9]+|[0-9]+$") else -1,
+        "key": 0 if hit("[A-Za-z]") else -1,
         "date": 0 if hit(r"^[0-9]{4}-(0[1-9]|1[0-2])-(0[1-9]|[12][0-9]|3[01])$|^(0?[1-9]|[12][0-9]|3[01])[./-](0?[1-9]|[12][0-9]|3[01])[./-]") else -1,
     }.get(kind) if kind not in base else (1 if base[kind] else -1)
     ends = "|".join(pii.DOMAINS)
@@ -159,6 +162,7 @@ def plain_votes(kind, text, start, end):
         "tel": 0 if hit(r"^\(?[2-9]") else -1, "iban": 1 if value[:2] in pii.COUNTRIES else -1, "card": 1 if hit("^(4|5[1-5]|3[47]|6)") else 0,
         "name": 1 if hit(rf"\b(?:{pii.GIVEN_NAMES})\b") else -1, "date": 0 if hit("(19[0-9]{2}|200[0-9])") else -1,
         "address": 1 if hit(rf"(?:{pii._STREETS})$|straße|strasse|allee|^[0-9]+,? ?(?:rue|calle|avenue|boulevard)") else 0,
+        "key": 1 if hit(f"^({pii.KEY_STARTS})") else 0,
     }.get(kind, 0)
     if kind in pii.NEAR_WORDS:
         context = 1 if hit(pii.NEAR_WORDS[kind], before) else -1
@@ -211,3 +215,18 @@ def test_pii_dotted_numbers(spark):
     assert found == {0: [("tel", 5, 17)], 1: [("tel", 5, 19)], 2: [("tel", 5, 17)]}
     got = {r["doc_id"]: r["spans"] for r in pii.scan(df).collect()}
     assert got[0] == "tel:5:17" and got[1] == "tel:5:19"
+
+
+def test_pii_access_keys(spark):
+    """Long runs with a digit are candidates as wholes; with a corpus to learn from, the words before them decide."""
+    run, long = "9b0b3c6a43eb78aa99cbd7049c572391524f37a1", "".join(hashlib.sha256(bytes([i])).hexdigest() for i in range(100))
+    texts = [f'token = "{run}" end', f"see commit {run} there", "secret=" + long, "number 12345678901234567890123 there", "password: abc", f"a/{run}/b and x{run[:18]}"]
+    texts = texts * 4
+    df = spark.createDataFrame([*enumerate(texts)], "doc_id bigint, text string")
+    found = {r["doc_id"]: [(s["start"], s["end"]) for s in r["spans"] if pii.KINDS[s["kind"]] == "key"] for r in pii.candidates(df).collect()}
+    for k, t in enumerate(texts):
+        want = [(m.start(), m.end()) for m in re.finditer(r"[A-Za-z0-9+/_-]+={0,2}", t) if len(m[0].rstrip("=")) >= 20 and re.search("[0-9]", m[0])]
+        assert found[k] == want, t[:60]
+    corpus = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select((-1 - F.col("doc_id")).alias("doc_id"), "text")
+    got = {r["doc_id"]: r["spans"] for r in pii.scan(corpus.union(df)).where("doc_id >= 0").collect()}
+    assert [got[k] for k in range(6)] == ["key:9:49", "", f"key:7:{7 + len(long)}", "", "", ""]
