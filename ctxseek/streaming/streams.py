@@ -28,6 +28,14 @@ def stream_table(spark: SparkSession, path: str, schema, files_per_trigger: int
     return reader.parquet(path)
 
 
+def table_stream(spark: SparkSession, folder: str, name: str, schema, files_per_trigger: int | None = None) -> DataFrame:
+    """A stream of a table ``name``.parquet, which may be one file or a folder of files."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/{name}.parquet")
+    if at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(at).isDirectory():
+        return stream_table(spark, f"{folder}/{name}.parquet", schema, files_per_trigger)
+    return stream_table(spark, folder, schema, files_per_trigger, f"{name}.parquet")
+
+
 def run_available(df: DataFrame, path: str, checkpoint: str, mode: str = "append") -> DataFrame:
     """Process what has arrived into Parquet, stop, and read it."""
     df.writeStream.format("parquet").outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start(path).awaitTermination()
@@ -38,7 +46,7 @@ def run_complete(df: DataFrame, path: str, checkpoint: str) -> DataFrame:
     """Process what has arrived; a stream whose whole result is kept up to date is written as a version for each batch, the last is read."""
     w = df.writeStream.outputMode("complete").foreachBatch(lambda batch, i: batch.write.mode("overwrite").parquet(f"{path}/{VERSION}{i}"))
     w.option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
-    return read_answers(df.sparkSession, path)
+    return read_answers(df.sparkSession, path, df.schema)
 
 
 #: Beginning of the folder that one batch's version of a table is in.
@@ -56,9 +64,12 @@ def versions(spark: SparkSession, path: str) -> list[int]:
     return sorted(int(p.getName()[len(VERSION) :]) for p in done)
 
 
-def read_answers(spark: SparkSession, path: str) -> DataFrame:
-    """The last whole version of a table that a stream writes."""
-    return spark.read.parquet(f"{path}/{VERSION}{versions(spark, path)[-1]}")
+def read_answers(spark: SparkSession, path: str, schema=None) -> DataFrame:
+    """The last whole version of a table that a stream writes; with a schema, no rows while no batch has come."""
+    done = versions(spark, path)
+    if not done and schema is not None:
+        return spark.createDataFrame([], schema)
+    return spark.read.parquet(f"{path}/{VERSION}{done[-1]}")
 
 
 def index_stream(docs: DataFrame, key: str = "doc_id", text: str = "text") -> dict[str, DataFrame]:
@@ -73,6 +84,12 @@ def standing_counts(docs: DataFrame, etype: str, key: str = "doc_id", text: str
     return types.where(F.col("etype") == etype).groupBy("entity").agg(F.count("*").alias("n"))
 
 
+def list_totals(contexts: DataFrame) -> DataFrame:
+    """(etype, term, n, total): length of every context list and sum of its positions, kept up to date. The state has a row for each
+    list; the postings themselves, far more than the text, are not stored."""
+    return contexts.groupBy("etype", "term").agg(F.count("*").alias("n"), F.sum("pos").alias("total"))
+
+
 def timed(events: DataFrame, lateness: str = "1 hour") -> DataFrame:
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", lateness)
 

@@ -163,3 +163,28 @@ def test_late_rows_are_dropped(spark, tmp_path):
         streams.run_available(streams.event_windows(streams.stream_table(spark, src, spark.read.schema(schema).parquet(src).schema)), out, chk)
     got = {str(r["start"])[:10]: r["n"] for r in spark.read.parquet(out).collect()}
     assert got["2024-01-01"] == 1  # the row of 11:00 came after its window had closed
+
+
+@pytest.mark.parametrize("name", ["z1_stream_index", "z1_stream_terms", "z1_stream_contexts", "z2_standing", "z8_upsert"])
+def test_streams_read_tables_that_are_folders(spark, data, duck, tmp_path, name):
+    from ctxseek import catalogue, catalogue_more  # noqa: F401
+
+    spark.read.parquet(f"{data}/documents.parquet").repartition(3, "doc_id").write.parquet(str(tmp_path / "documents.parquet"))
+    df = catalogue.QUERIES[name](spark, str(tmp_path))
+    want = duck.execute(f"SELECT {', '.join(df.columns)} FROM ({catalogue.SQL[name]})").fetchall()
+    assert want and sorted(map(str, map(tuple, df.collect()))) == sorted(map(str, want))
+
+
+def test_no_batch_yet_is_no_answer(spark, tmp_path):
+    (tmp_path / "t.parquet").mkdir()
+    docs = streams.table_stream(spark, str(tmp_path), "t", "doc_id bigint, text string")
+    got = streams.run_complete(streams.standing_counts(docs, "insult"), str(tmp_path / "out"), str(tmp_path / "state"))
+    assert got.columns == ["entity", "n"] and got.count() == 0
+
+
+def test_hints_pass_all_that_patterns_match(spark):
+    words = ["a@b.c", "+1 (212) 555-0100", "10.0.0.1", "4" * 16, "4" * 15, 'token = "ab"', "nation", "nción", "xtion", "abtion\n", "slowly", "only", "Zeit", "klugheit", "", "of", "1" * 17]
+    df = spark.createDataFrame([(w,) for w in words], "t string")
+    for r in extract.RULES:
+        assert df.where(F.col("t").rlike(r.pattern) & ~r.hint(F.col("t"))).count() == 0, r.etype
+        assert df.where(F.col("t").rlike(r.pattern)).count() == df.where(r.matches(F.col("t"))).count() > 0, r.etype
