@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ctxseek.functions.pattern import Query
+from ctxseek.operators.relational import small
 from ctxseek.plans.engine import Engine
 from ctxseek.plans.batch import search_batch
 
@@ -19,10 +20,25 @@ def _numbered(top: DataFrame, order: list, terms, etype: str, truth=None) -> Dat
     return top.select(n.cast("bigint").alias("qid"), terms.alias("terms"), F.lit(etype).alias("etype"), (F.lit(None).cast("string") if truth is None else truth).alias("truth"))
 
 
+#: Frequent words whose pairs are counted first.
+SEEDS = 64
+
+
 def workload_1a(store: DataFrame, n: int = 30, etype: str = "phone") -> DataFrame:
-    """The most frequent neighbouring pairs of words, each sought near a type."""
+    """The most frequent neighbouring pairs of words, each sought near a type.
+
+    A pair is no more frequent than either of its words. The pairs of the most frequent words are counted first; words rarer than the
+    last of the best of those can be in no answer, so that by far most pairs are neither shuffled nor counted. The answers are exact, ties too.
+    """
     w = F.transform(F.slice("tokens", 1, F.greatest(F.size("tokens") - 1, F.lit(0))), lambda t, i: F.struct(t.alias("a"), F.get("tokens", i + 1).alias("b")))
-    pairs = store.select(F.explode(w).alias("p")).groupBy("p.a", "p.b").count()
+    every, words = store.select(F.explode(w).alias("p")).select("p.a", "p.b"), word_ranks(store)
+    top = [r["term"] for r in words.orderBy(F.desc("count"), "term").limit(SEEDS).collect()]
+    best = every.where(F.col("a").isin(top) & F.col("b").isin(top)).groupBy("a", "b").count().orderBy(F.desc("count")).limit(n).collect()
+    if len(best) == n and best[-1]["count"] > 1:
+        kept = words.where(F.col("count") >= best[-1]["count"]).select(F.col("term").alias("a"))
+        kept = small(kept)
+        every = every.join(kept, "a", "left_semi").join(kept.withColumnRenamed("a", "b"), "b", "left_semi")
+    pairs = every.groupBy("a", "b").count()
     order = [F.desc("count"), F.concat_ws(" ", "a", "b")]
     return _numbered(pairs.orderBy(*order).limit(n), order, F.array("a", "b"), etype)
 

@@ -205,3 +205,33 @@ def test_advice_stays_in_budget(spark):
     for budget in (0, 200, 10**6):
         got = mixed.advise(store, freq, budget, 5).collect()
         assert sum(r["cost"] for r in got if r["chosen"]) <= budget
+
+
+def test_stored_lists_take_no_multiple_of_the_documents(spark, data):
+    """Context lists of the frequent type are made when asked for; answers stay those of the document-keyed plan."""
+    import os
+
+    from ctxseek import catalogue, metrics
+
+    ctx = catalogue._lists(spark, data)
+    assert sum(metrics.index_bytes(ctx).values()) < 4 * os.path.getsize(f"{data}/documents.parquet")
+    got = [sorted(map(tuple, search(ctx, catalogue.Q, p).collect())) for p in ("entity_keyed", "document_keyed")]
+    assert got[0] == got[1] and got[0]
+    lists = {r["etype"] for r in ctx.context_postings().select("etype").distinct().collect()}
+    assert lists == set(catalogue.LISTED) | set(catalogue.DERIVED)
+
+
+@pytest.mark.parametrize("n", [1, 3, 30])
+def test_frequent_pairs_are_those_of_all_pairs(spark, monkeypatch, n):
+    import random
+    from collections import Counter
+
+    from ctxseek import workloads
+
+    monkeypatch.setattr(workloads, "SEEDS", 4)
+    rng = random.Random(5)
+    docs = [[rng.choice("aaabbbccdefghij") for _ in range(rng.randrange(0, 40))] for _ in range(60)] + [["x", "y"] * 30, [], ["q"]]
+    store = spark.createDataFrame(list(enumerate(docs)), "doc bigint, tokens array<string>")
+    count = Counter(p for t in docs for p in zip(t, t[1:]))
+    want = sorted(count, key=lambda p: (-count[p], " ".join(p)))[:n]
+    assert [tuple(r["terms"]) for r in workloads.workload_1a(store, n).orderBy("qid").collect()] == want
