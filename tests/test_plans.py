@@ -214,7 +214,7 @@ def test_stored_lists_take_no_multiple_of_the_documents(spark, data):
     from ctxseek import catalogue, metrics
 
     ctx = catalogue._lists(spark, data)
-    assert sum(metrics.index_bytes(ctx).values()) < 4 * os.path.getsize(f"{data}/documents.parquet")
+    assert metrics.index_bytes(ctx)["contexts"] < os.path.getsize(f"{data}/documents.parquet")
     got = [sorted(map(tuple, search(ctx, catalogue.Q, p).collect())) for p in ("entity_keyed", "document_keyed")]
     assert got[0] == got[1] and got[0]
     lists = {r["etype"] for r in ctx.context_postings().select("etype").distinct().collect()}
