@@ -12,6 +12,7 @@ from pyspark.sql.window import Window
 from ctxseek.functions.pattern import Query
 from ctxseek.operators import index
 from ctxseek.operators.index import doc_node, entity_node
+from ctxseek.operators.relational import small
 from ctxseek.plans.engine import Engine
 from ctxseek.plans.batch import batch_matches
 from ctxseek.plans.search import matches, ps_candidates
@@ -118,7 +119,7 @@ def batch_costs(ctx: Engine, queries: DataFrame, base: Query | None = None) -> D
 
     The page scan's reading counts the tokens of every document that holds all words.
     """
-    slots = queries.select("qid", "etype", F.size(F.array_distinct("terms")).alias("_m"), F.explode(F.array_distinct("terms")).alias("term"))
+    slots = small(queries.select("qid", "etype", F.size(F.array_distinct("terms")).alias("_m"), F.explode(F.array_distinct("terms")).alias("term")))
     hits = ctx.term_postings().join(slots, "term").groupBy("qid", "_m", "doc", "term").agg(F.count("*").alias("n"))
     lists = hits.groupBy("qid").agg(F.sum("n").alias("terms"))
     holding = hits.groupBy("qid", "_m", "doc").agg(F.count("*").alias("w")).where(F.col("w") == F.col("_m"))
@@ -184,5 +185,6 @@ TIMES = ("local_total_s", "local_max_s", "ship_total_bytes", "ship_max_bytes", "
 
 def index_bytes(ctx: Engine) -> dict[str, int]:
     """Bytes of an engine's stored tables: documents with their token arrays, word lists, type lists, context lists, lengths."""
+    ctx.store_contexts()
     kinds = ("store", "terms", "types", "lengths", *(("contexts",) if ctx.contexts else ()))
     return {k: stored_bytes(ctx.spark, f"{ctx.prefix}_{k}") for k in kinds}

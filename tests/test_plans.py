@@ -235,3 +235,27 @@ def test_frequent_pairs_are_those_of_all_pairs(spark, monkeypatch, n):
     count = Counter(p for t in docs for p in zip(t, t[1:]))
     want = sorted(count, key=lambda p: (-count[p], " ".join(p)))[:n]
     assert [tuple(r["terms"]) for r in workloads.workload_1a(store, n).orderBy("qid").collect()] == want
+
+
+def test_buckets_grow_with_the_documents_and_contexts_are_written_when_asked_for(spark, data, monkeypatch):
+    from ctxseek import catalogue, workloads
+    from ctxseek.plans.engine import stored_documents
+    from ctxseek.sources import tables
+
+    monkeypatch.setattr(tables, "BUCKET_BYTES", 32_000)
+    ctx = stored_documents(spark, data, catalogue.LISTED, 5, catalogue.DERIVED)
+    assert ctx.nodes == 5 and ctx.buckets > 5
+    spec = spark.sql(f"DESCRIBE FORMATTED {ctx.prefix}_terms").where("col_name = 'Num Buckets'").first()["data_type"]
+    assert int(spec) == ctx.buckets
+    want = catalogue._lists(spark, data)
+    sets = [fn(ctx.store, words=ctx.word_counts()).collect() for fn in (workloads.workload_1a, workloads.workload_1b, workloads.workload_2a, workloads.workload_2b)]
+    assert sets == [q.collect() for q in workloads.workloads(want.store).values()]
+    asked = workloads.workload_1a(ctx.store, words=ctx.word_counts()).localCheckpoint()
+    runs = [sorted(map(tuple, workloads.run_workload(c, asked, p).collect())) for c, p in ((want, "document_keyed"), (ctx, "document_keyed"), (ctx, "page_scan"), (ctx, "term_broadcast"))]
+    assert runs[0] and all(r == runs[0] for r in runs)
+    assert not spark.catalog.tableExists(f"{ctx.prefix}_contexts") and set(ctx.pending) == set(catalogue.LISTED)
+    assert sorted(map(tuple, workloads.run_workload(ctx, asked, "entity_keyed").collect())) == runs[0]
+    assert {r["etype"] for r in spark.table(f"{ctx.prefix}_contexts").select("etype").distinct().collect()} == {"phone"}
+    ctx.store_contexts()
+    same = lambda c: sorted(map(tuple, c.context_postings(etypes=list(catalogue.LISTED)).select("etype", "term", "doc", "epos", "entity", "pos").collect()))
+    assert same(ctx) == same(want) and not ctx.pending
