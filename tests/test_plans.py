@@ -259,3 +259,16 @@ def test_buckets_grow_with_the_documents_and_contexts_are_written_when_asked_for
     ctx.store_contexts()
     same = lambda c: sorted(map(tuple, c.context_postings(etypes=list(catalogue.LISTED)).select("etype", "term", "doc", "epos", "entity", "pos").collect()))
     assert same(ctx) == same(want) and not ctx.pending
+
+
+def test_long_word_lists_are_cut_before_they_are_shuffled(spark, monkeypatch):
+    """Where word lists are too long to be sent, only those of documents with a thing of the type are."""
+    from ctxseek.plans import batch
+
+    ctx = Engine(spark.createDataFrame(corpus(4), SCHEMA))
+    asked = spark.createDataFrame([(1, ["a", "b"], "x"), (2, ["b", "b"], "y")], "qid bigint, terms array<string>, etype string")
+    want = sorted(map(tuple, search_batch(ctx, asked, "document_keyed").collect()))
+    monkeypatch.setattr(batch, "BROADCAST_BYTES", 0)
+    got = search_batch(ctx, asked, "term_broadcast")
+    assert sorted(map(tuple, got.collect())) == want and want
+    assert "LeftSemi" in got._jdf.queryExecution().optimizedPlan().toString()
