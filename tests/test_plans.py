@@ -272,3 +272,12 @@ def test_long_word_lists_are_cut_before_they_are_shuffled(spark, monkeypatch):
     got = search_batch(ctx, asked, "term_broadcast")
     assert sorted(map(tuple, got.collect())) == want and want
     assert "LeftSemi" in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_costs_write_context_lists_of_their_own_type_only(spark, data):
+    from ctxseek import catalogue, metrics, workloads
+    from ctxseek.plans.engine import stored_documents
+
+    ctx = stored_documents(spark, data, catalogue.LISTED, 6, catalogue.DERIVED)
+    metrics.batch_costs(ctx, workloads.workload_2b(ctx.store, words=ctx.word_counts())).limit(0).collect()
+    assert set(ctx.pending) == set(catalogue.LISTED) - {"card"}
