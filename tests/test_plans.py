@@ -281,3 +281,12 @@ def test_costs_write_context_lists_of_their_own_type_only(spark, data):
     ctx = stored_documents(spark, data, catalogue.LISTED, 6, catalogue.DERIVED)
     metrics.batch_costs(ctx, workloads.workload_2b(ctx.store, words=ctx.word_counts())).limit(0).collect()
     assert set(ctx.pending) == set(catalogue.LISTED) - {"card"}
+
+
+def test_curves_write_no_context_lists(spark, data):
+    from ctxseek import catalogue, evaluate, workloads
+    from ctxseek.plans.engine import stored_documents
+
+    ctx = stored_documents(spark, data, catalogue.LISTED, 7, catalogue.DERIVED)
+    evaluate.topk_curves(ctx, workloads.workload_1a(ctx.store, words=ctx.word_counts()), 1).limit(0).collect()
+    assert set(ctx.pending) == set(catalogue.LISTED) and not spark.catalog.tableExists(f"{ctx.prefix}_contexts")
