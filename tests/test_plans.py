@@ -289,4 +289,6 @@ def test_curves_write_no_context_lists(spark, data):
 
     ctx = stored_documents(spark, data, catalogue.LISTED, 7, catalogue.DERIVED)
     evaluate.topk_curves(ctx, workloads.workload_1a(ctx.store, words=ctx.word_counts()), 1).limit(0).collect()
+    with pytest.raises(ReachError):
+        ctx.half_window("secret")
     assert set(ctx.pending) == set(catalogue.LISTED) and not spark.catalog.tableExists(f"{ctx.prefix}_contexts")
