@@ -1,6 +1,7 @@
 """All plans against a plain brute force on small random corpora, and what must always hold."""
 
 import random
+import re
 from itertools import product
 
 import pytest
@@ -292,3 +293,19 @@ def test_curves_write_no_context_lists(spark, data):
     with pytest.raises(ReachError):
         ctx.half_window("secret")
     assert set(ctx.pending) == set(catalogue.LISTED) and not spark.catalog.tableExists(f"{ctx.prefix}_contexts")
+
+
+def _plan(df):
+    return df._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_page_scans_copy_only_documents_with_a_thing(spark):
+    """Words are looked up once in a document before queries meet them, and of the documents only those with a thing of the types are joined."""
+    rows = corpus(11) + [(100 + i, list("ab" * 40), []) for i in range(5)] + [(200, list("ab" * 40), [("x", 3, "e1", 1.0), ("z", 4, "e2", 1.0)])]
+    ctx = Engine(spark.createDataFrame(rows, SCHEMA))
+    qs = [(1, ["a", "b"], "x"), (2, ["b", "a"], "y"), (3, ["b", "b"], "x")]
+    asked = spark.createDataFrame(qs, "qid bigint, terms array<string>, etype string")
+    found = search_batch(ctx, asked, "page_scan")
+    want = {(i, e): n for i, terms, etype in qs for e, n in brute(rows, Query(tuple(terms), etype)).items()}
+    assert {(r["qid"], r["entity"]): r["score"] for r in found.collect()} == want
+    assert re.search(r"Aggregate \[doc#\d+L?, term#\d+\]", _plan(found)) and "etype IN (x,y)" in _plan(found)
