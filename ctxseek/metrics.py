@@ -120,7 +120,9 @@ def batch_costs(ctx: Engine, queries: DataFrame, base: Query | None = None) -> D
     The page scan's reading counts the tokens of every document that holds all words.
     """
     slots = small(queries.select("qid", "etype", F.size(F.array_distinct("terms")).alias("_m"), F.explode(F.array_distinct("terms")).alias("term")))
-    hits = ctx.term_postings().join(slots, "term").groupBy("qid", "_m", "doc", "term").agg(F.count("*").alias("n"))
+    # words are counted once in each document, before they meet the queries that ask for them
+    counted = ctx.term_postings().join(small(slots.select("term").distinct()), "term", "left_semi").groupBy("doc", "term").agg(F.count("*").alias("n"))
+    hits = counted.join(slots, "term").groupBy("qid", "_m", "doc", "term").agg(F.sum("n").alias("n"))
     lists = hits.groupBy("qid").agg(F.sum("n").alias("terms"))
     holding = hits.groupBy("qid", "_m", "doc").agg(F.count("*").alias("w")).where(F.col("w") == F.col("_m"))
     scanned = holding.join(ctx.store.select("doc", F.size("tokens").alias("len")), "doc").groupBy("qid").agg(F.sum("len").alias("scanned"))

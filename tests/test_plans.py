@@ -309,3 +309,18 @@ def test_page_scans_copy_only_documents_with_a_thing(spark):
     want = {(i, e): n for i, terms, etype in qs for e, n in brute(rows, Query(tuple(terms), etype)).items()}
     assert {(r["qid"], r["entity"]): r["score"] for r in found.collect()} == want
     assert re.search(r"Aggregate \[doc#\d+L?, term#\d+\]", _plan(found)) and "etype IN (x,y)" in _plan(found)
+
+
+def test_costs_count_words_once_in_a_document(spark, monkeypatch):
+    from ctxseek import metrics
+
+    ctx = Engine(spark.createDataFrame(corpus(12), SCHEMA), contexts={"x": 30})
+    asked = spark.createDataFrame([(1, ["a", "b"], "x"), (2, ["a", "a"], "x"), (3, ["a"], "x")], "qid bigint, terms array<string>, etype string")
+    costs = metrics.batch_costs(ctx, asked)
+    read = {(r["qid"], r["plan"]): r["value"] for r in costs.where("metric = 'rows_read'").collect()}
+    for qid, terms in ((1, "ab"), (2, "a"), (3, "a")):
+        n = sum(t in terms for _, tokens, _ in corpus(12) for t in tokens)
+        whole = sum(len(tokens) for _, tokens, _ in corpus(12) if set(terms) <= set(tokens))
+        assert read[qid, "page_scan"] == n + whole
+    monkeypatch.setattr(metrics, "PLANS", ("document_keyed", "entity_keyed"))  # without the page scan's own look-up
+    assert re.search(r"Aggregate \[doc#\d+L?, term#\d+\]", _plan(metrics.batch_costs(ctx, asked)))
