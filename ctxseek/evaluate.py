@@ -28,8 +28,8 @@ def topk_curve(ctx: Engine, q: Query, percents: tuple[int, ...] = PERCENTS, numb
     rows = [("percent", p) for p in percents] + [("number", n) for n in numbers]
     cuts = ctx.spark.range(1).select(F.explode(F.array(*(F.struct(F.lit(k).alias("kind"), F.lit(c).alias("cut")) for k, c in rows))).alias("x")).select("x.kind", "x.cut")
     most = F.when(F.col("kind") == "percent", F.ceil(F.col("_n") * F.col("cut") / 100)).otherwise(F.col("cut"))
-    kept = ranked.join(F.broadcast(cuts), F.col("_r") <= most).select("kind", "cut", "doc")  # a dozen cuts
-    hits = dk_local(ctx, q).join(kept, "doc")
+    # pages meet the matches once each, and only those with a match are copied for the dozen cuts
+    hits = dk_local(ctx, q).join(ranked.select("doc", "_r", "_n"), "doc").join(F.broadcast(cuts), F.col("_r") <= most)
     best = rank(fold(hits, q.agg, q.unit, ("kind", "cut", "entity")), top, ("kind", "cut")).select("kind", "cut", "entity")
     full = rank(fold(dk_local(ctx, q), q.agg, q.unit), top).select("entity")
     n = full.agg(F.count("*").alias("_full"))

@@ -324,3 +324,21 @@ def test_costs_count_words_once_in_a_document(spark, monkeypatch):
         assert read[qid, "page_scan"] == n + whole
     monkeypatch.setattr(metrics, "PLANS", ("document_keyed", "entity_keyed"))  # without the page scan's own look-up
     assert re.search(r"Aggregate \[doc#\d+L?, term#\d+\]", _plan(metrics.batch_costs(ctx, asked)))
+
+
+def test_curves_copy_only_pages_with_a_match(spark):
+    """The cuts are joined to the matches, not to all pages found."""
+    from ctxseek import evaluate
+
+    ctx = Engine(spark.createDataFrame(corpus(13), SCHEMA))
+    curve = evaluate.topk_curve(ctx, Query(("a", "b"), "x"), (50, 100), (1, 100))
+    assert {(r["kind"], r["cut"]): r["overlap"] for r in curve.collect() if r["cut"] == 100} == {("percent", 100): 1.0, ("number", 100): 1.0}
+    lines = _plan(curve).splitlines()
+    depth = lambda line: re.search(r"[A-Za-z]", line).start()
+    at = next(i for i, line in enumerate(lines) if "Join Inner" in line and "percent" in line)
+    below = []
+    for line in lines[at + 1 :]:
+        if depth(line) <= depth(lines[at]):
+            break
+        below.append(line)
+    assert any("epos" in line for line in below)
